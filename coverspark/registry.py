@@ -335,7 +335,7 @@ def q_accuracy(spec, sampler, rates, taus, spark, sf_dir):
         if sampler == "correlated":
             leaves = q_correlated_leaves(spec, rate, spark, sf_dir)
         elif sampler == "distinct":
-            leaves = distinct_leaves(spec, W8_COARSE, rate, spark, sf_dir)
+            leaves = distinct_leaves(spec, W8_STRATA, rate, spark, sf_dir)
         else:
             keys = {"w4": {"events": "event_id", "orders": "o_orderkey"}, "w8": {"lineitem": "l_orderkey"}}[spec.name]
             leaves = samplers.sample_then_join(spec, load(spark, sf_dir, spec), keys, rate)
