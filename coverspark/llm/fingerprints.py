@@ -54,17 +54,17 @@ def bin_minima(texts: list[bytes], width: int = WIDTH) -> tuple[np.ndarray, np.n
 
 def densified(low: np.ndarray, filled: np.ndarray) -> np.ndarray:
     """Empty bins take the value of a full bin chosen by a hash of (bin, attempt)."""
-    low, bins = low.copy(), np.arange(BINS, dtype=np.uint64)
-    some = filled.any(axis=1)
-    want = ~filled & some[:, None]
+    low = low.copy()
+    row, empty = np.nonzero(~filled & filled.any(axis=1)[:, None])
+    bins = np.arange(BINS, dtype=np.uint64)
     attempt = 0
-    while want.any():
+    while len(row):
         attempt += 1
         with np.errstate(over="ignore"):
-            donor = (mixed(bins * np.uint64(0xD6E8FEB86659FD93) + np.uint64(attempt)) % np.uint64(BINS)).astype(np.int64)
-        got = want & filled[:, donor]
-        low[got] = low[:, donor][got]
-        want &= ~got
+            donor = (mixed(bins * np.uint64(0xD6E8FEB86659FD93) + np.uint64(attempt)) % np.uint64(BINS)).astype(np.int64)[empty]
+        got = filled[row, donor]
+        low[row[got], empty[got]] = low[row[got], donor[got]]
+        row, empty = row[~got], empty[~got]
     return low
 
 
