@@ -127,9 +127,9 @@ def fit(rows: Iterable[tuple[str, str]], max_contexts: int = 24_000) -> PpmModel
         found = at < len(kept)
         found[found] = kept[at[found]] == context[found]
         p3 = _blend(counts(at, len(kept), found), p2[np.searchsorted(pairs, kept % (c * c))])
-        bits[:, :, j] = -np.log2(np.concatenate((p0, p1, p2, p3)))
-    bits[:, 0, :] += np.log2(257 - c)  # which of the bytes never seen it is
-    return PpmModel(languages, symbol, row.ravel(), bits.reshape(-1, len(languages)), c)
+        bits[:, :, j] = -np.log2(np.maximum(np.concatenate((p0, p1, p2, p3)), 1e-300))
+    bits[:, 0, :] += np.log2(max(1, 257 - c))  # which of the bytes never seen it is
+    return PpmModel(languages, symbol, row.ravel(), bits.reshape(bits.shape[0] * c, len(languages)), c)
 
 
 def training_rows(docs: DataFrame, id_col: str, text_col: str, lang_col: str, per_language: int, max_bytes: int) -> list[tuple[str, str]]:
