@@ -14,6 +14,7 @@ from __future__ import annotations
 import hashlib
 import heapq
 from collections.abc import Iterator
+from operator import add
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -32,7 +33,7 @@ class MergePieces:
     by a mark, put a mark before the text and fall back to bytes; others are refused.
     """
 
-    def __init__(self, path: str, limit: int = 200_000, check: bool = True):
+    def __init__(self, path: str, words: int = 300_000, parts: int = 150_000, check: bool = True):
         import sentencepiece
         from sentencepiece import sentencepiece_model_pb2 as proto
 
@@ -54,16 +55,19 @@ class MergePieces:
         self.joined = {p[k : k + 2] for p in self.piece for k in range(len(p) - 1)}
         self.worded = not any(MARK in p.lstrip(MARK) for p in self.piece)
         self.check = check
-        self.part = Bounded(self._part, limit)
-        self.word = Bounded(self._word, limit)
-        self.seen: list[str] = []
+        self.plain = [None if k in self.byte_of or k == self.unknown else "" if k in self.silent else p.replace(MARK, " ") for k, p in enumerate(self.back)]
+        self.part = Bounded(self._part, parts)
+        self.word = Bounded(self._word, words)
+        self.seen: list[tuple[str, list[int]]] = []
 
     def merge(self, text: str) -> list[str]:
-        """The agenda over one part; returns its symbols."""
+        """The agenda over one part; returns its symbols.  Up to 48 characters
+        the agenda is a list of the pairs' scores in order of place, whose
+        first maximum is the best pair; beyond that it is a heap."""
+        if len(text) <= 48:
+            return self._merge_short(text)
         symbol: list[str | None] = list(text)
         n = len(symbol)
-        if n < 2:
-            return list(text)
         score, before, after, agenda = self.score, list(range(-1, n - 1)), [*range(1, n), -1], []
         for k in range(n - 1):
             s = score.get(text[k : k + 2])
@@ -89,6 +93,21 @@ class MergePieces:
                     heapq.heappush(agenda, (-s, h, i, new))
         return [s for s in symbol if s is not None]
 
+    def _merge_short(self, text: str) -> list[str]:
+        score, none = self.score.get, float("-inf")
+        symbol = list(text)
+        pair = [score(a + b, none) for a, b in zip(symbol, symbol[1:])]
+        while pair and (best := max(pair)) != none:
+            i = pair.index(best)
+            both = symbol[i] + symbol[i + 1]
+            symbol[i : i + 2] = [both]
+            del pair[i]
+            if i < len(pair):
+                pair[i] = score(both + symbol[i + 1], none)
+            if i:
+                pair[i - 1] = score(symbol[i - 1] + both, none)
+        return symbol
+
     def _part(self, part: str) -> list[int]:
         out: list[int] = []
         for s in self.merge(part):
@@ -98,22 +117,27 @@ class MergePieces:
 
     def _ids(self, text: str) -> list[int]:
         """Ids of escaped text, cut where no piece can reach across."""
+        joined = self.joined
+        cuts = [k for k, two in enumerate(map(add, text, text[1:]), 1) if two not in joined]
+        if not cuts:
+            return self.part[text] if text else []
         out: list[int] = []
-        a, joined = 0, self.joined
-        for k in range(1, len(text)):
-            if text[k - 1 : k + 1] not in joined:
-                out += self.part[text[a:k]]
-                a = k
-        return out + self.part[text[a:]] if text else out
+        for a, z in zip([0, *cuts], [*cuts, len(text)]):
+            out += self.part[text[a:z]]
+        return out
 
     def _word(self, word: str) -> tuple[str, int, str]:
         """(decimal ids, how many, decoded) of a word with its mark."""
         ids = self._ids(MARK + word)
-        self.seen.append(word)
+        self.seen.append((word, ids))
         return " ".join(map(str, ids)), len(ids), self.decoded(ids)
 
     def decoded(self, ids: list[int]) -> str:
         """Pieces with marks turned to spaces, runs of byte pieces read as UTF-8."""
+        try:
+            return "".join(map(self.plain.__getitem__, ids))
+        except TypeError:  # a byte among them
+            pass
         out: list[str] = []
         run = bytearray()
         for k in [*ids, None]:
@@ -150,13 +174,12 @@ class MergePieces:
 
     def verify(self) -> None:
         """Holds the words that were new since the last call against the library."""
-        words, self.seen = self.seen, []
+        seen, self.seen = self.seen, []
         if not self.check:
             return
-        for w, theirs in zip(words, self.library.encode(words, num_threads=1)):
-            ours = self._ids(MARK + w) if w else [self.piece[MARK]]
-            if w and ours != theirs:
-                raise AssertionError(f"differs from the library: {w!r}")
+        for (word, ours), theirs in zip(seen, self.library.encode([w for w, _ in seen], num_threads=1)):
+            if ours != theirs:
+                raise AssertionError(f"differs from the library: {word!r}")
 
 
 def _utf8(raw: bytes) -> str:
