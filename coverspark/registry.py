@@ -300,6 +300,23 @@ def q_distinct(strata, rate, spark, sf_dir):
     return got.groupBy("regime").agg(F.count("*").alias("rows"), F.round(F.sum("w"), 6).alias("weight"), F.sum(F.col("l_orderkey")).alias("keys"))
 
 
+def q_distinct_own(spec, rate, spark, sf_dir):
+    """The sampler on the strata that the spec itself defines."""
+    t = samplers.distinct_tables(spec, load(spark, sf_dir, spec), F.col("l_orderkey") * 10 + F.col("l_linenumber"), rate, F_, S_)
+    return t[spec.root].groupBy("regime").agg(F.count("*").alias("rows"), F.round(F.sum("w"), 6).alias("weight"), F.sum("l_orderkey").alias("keys"))
+
+
+def q_cost(spec, tau, spark, sf_dir):
+    """Spark jobs and stages of a search on the leaf table, by batch size."""
+    c = summary(spark, sf_dir, spec)
+    rows = []
+    for batch in (64, 1024):
+        with measures.SparkCost(spark) as cost:
+            r = find_mups(LeafCounter(spark, c.words, c.leaves), tau, "priority", batch=batch)
+        rows.append((batch, cost.jobs, cost.stages, cost.millis, r.stats.rounds, r.stats.count_ops))
+    return spark.createDataFrame(rows, "batch int, jobs int, stages int, millis long, rounds long, count_ops long")
+
+
 def q_regimes(strata, rate, spark, sf_dir):
     li = spark.read.parquet(f"{sf_dir}/lineitem.parquet")
     return samplers.regimes(samplers.strata_frequencies(li, strata), rate, F_, S_)
@@ -463,6 +480,8 @@ def _fill() -> None:
     register("priority_weights_w6", partial(q_weights, W["w6"], 1))
     for w in ("w6", "w7", "w8", "w3"):
         register(f"ops_grid_{w}", partial(q_ops_grid, W[w], (0.1, 0.01, 0.001), ["topdown", "bottomup", "dive", "priority"]))
+    register("search_incomplete_w6", partial(q_search, W["w6"], 1, "priority_incomplete"))
+    register("spark_cost_w6", partial(q_cost, W["w6"], 30))
     register("time_counts_w1", partial(q_time_counts, W["w1"], (1, 2), ("universal", "scan", "join", "materialized", "leafsum")))
     register("time_grid_w6", partial(q_grid_time, W["w6"], 30))
     # sampling
@@ -474,6 +493,8 @@ def _fill() -> None:
         register(f"sample_distinct_{n}", partial(q_distinct, st, r), f"{ctes} SELECT CAST(regime AS INTEGER) AS regime, count(*) AS rows, round(sum(w), 6) AS weight, CAST(sum(l_orderkey) AS BIGINT) AS keys FROM kept GROUP BY regime")
         by = ", ".join(st)
         register(f"strata_regimes_{n}", partial(q_regimes, st, r), f"WITH f AS (SELECT count(*) AS freq FROM lineitem GROUP BY {by}) SELECT CAST(CASE WHEN freq <= {F_} THEN 1 WHEN freq <= {F_ + S_ / r} THEN 2 ELSE 3 END AS INTEGER) AS regime, count(*) AS strata, CAST(sum(freq) AS BIGINT) AS rows FROM f GROUP BY 1")
+    own = oracles.distinct_sample(["l_suppkey", "l_returnflag", "l_linestatus", "year(l_shipdate)"], _KEY, "lineitem", _LI, 0.1, F_, S_)
+    register("sample_distinct_w8_own_strata", partial(q_distinct_own, W["w8"], 0.1), f"{own} SELECT CAST(regime AS INTEGER) AS regime, count(*) AS rows, round(sum(w), 6) AS weight, CAST(sum(l_orderkey) AS BIGINT) AS keys FROM kept GROUP BY regime")
     ctes = oracles.distinct_sample(W8_COARSE, _KEY, "lineitem", _LI, 0.1, F_, S_)
     register("ht_count_w8", q_ht, f"{ctes}, e AS (SELECT l_returnflag, l_linestatus, sum(w) AS estimate, sum(w * (w - 1)) AS variance FROM kept GROUP BY ALL) SELECT l_returnflag, l_linestatus, round(estimate, 4) AS estimate, round(variance, 4) AS variance, round(greatest(0.0, estimate - 1.96 * sqrt(variance)), 4) AS low, round(estimate + 1.96 * sqrt(variance), 4) AS high FROM e")
     for r in (0.1, 0.01):

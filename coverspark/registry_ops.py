@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -405,3 +406,47 @@ def _stream_pairs(spark, sf_dir):
 
 QUERIES["stream_interval_join"] = _stream_pairs
 SQL["stream_interval_join"] = "SELECT a.event_id AS a_id, b.event_id AS b_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE"
+
+
+def _parameterized(spark, sf_dir):
+    return spark.sql("SELECT o_orderstatus, count(*) AS n FROM {o} WHERE o_totalprice > :lo GROUP BY o_orderstatus", args={"lo": 250000}, o=_table(spark, sf_dir, "orders"))
+
+
+QUERIES["sql_parameterized"] = _parameterized
+SQL["sql_parameterized"] = "SELECT o_orderstatus, count(*) AS n FROM orders WHERE o_totalprice > 250000 GROUP BY 1"
+
+
+@op("functions_math", "lineitem", "SELECT l_orderkey, floor(l_extendedprice)::BIGINT AS f, ceil(l_extendedprice)::BIGINT AS c, round(sqrt(l_quantity), 6) AS r, l_orderkey % 7 AS m, bit_count(l_orderkey)::INTEGER AS b FROM lineitem")
+def _(li):
+    return li.select("l_orderkey", F.floor("l_extendedprice").alias("f"), F.ceil("l_extendedprice").alias("c"), F.round(F.sqrt("l_quantity"), 6).alias("r"), F.pmod("l_orderkey", F.lit(7)).alias("m"), F.bit_count("l_orderkey").alias("b"))
+
+
+@op("functions_conditional", "events", "SELECT event_id, CASE WHEN value > 50 THEN 'high' ELSE 'low' END AS band, nullif(event_type, 'click') AS other, coalesce(nullif(event_type, 'click'), 'none') AS filled, greatest(value, 10.0) AS g FROM events")
+def _(e):
+    other = F.nullif("event_type", F.lit("click"))
+    return e.select("event_id", F.when(F.col("value") > 50, "high").otherwise("low").alias("band"), other.alias("other"), F.coalesce(other, F.lit("none")).alias("filled"), F.greatest("value", F.lit(10.0)).alias("g"))
+
+
+@op("functions_maps", "nation", "SELECT n_regionkey, count(*) AS n, string_agg(n_name, ',' ORDER BY n_name) AS names FROM nation GROUP BY 1")
+def _(n):
+    pairs = n.groupBy("n_regionkey").agg(F.map_from_entries(F.collect_list(F.struct("n_name", "n_nationkey"))).alias("m"))
+    return pairs.select("n_regionkey", F.size("m").cast("long").alias("n"), F.array_join(F.sort_array(F.map_keys("m")), ",").alias("names"))
+
+
+@op("window_range_frame", "orders", "SELECT o_orderkey, count(*) OVER (PARTITION BY o_orderpriority ORDER BY o_totalprice RANGE BETWEEN 1000 PRECEDING AND 1000 FOLLOWING) AS near FROM orders")
+def _(o):
+    w = Window.partitionBy("o_orderpriority").orderBy("o_totalprice").rangeBetween(-1000, 1000)
+    return o.select("o_orderkey", F.count("*").over(w).alias("near"))
+
+
+def _bucketed(spark, sf_dir):
+    """Two catalog tables bucketed on the join key; their join has no exchange."""
+    own = uuid.uuid4().hex  # a fresh name: an earlier session may have left its files
+    for t, k in (("orders", "o_custkey"), ("customer", "c_custkey")):
+        formats.save_bucketed(_table(spark, sf_dir, t), f"bucketed_{t}_{own}", k, 8, k)
+    o, c = spark.table(f"bucketed_orders_{own}"), spark.table(f"bucketed_customer_{own}")
+    return o.hint("merge").join(c, o.o_custkey == c.c_custkey).groupBy("c_mktsegment").agg(F.count("*").alias("n"))
+
+
+QUERIES["join_bucketed"] = _bucketed
+SQL["join_bucketed"] = _CO

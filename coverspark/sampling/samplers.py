@@ -147,9 +147,19 @@ def distinct_sample(df: DataFrame, strata: Sequence[str], key: Column, rate: flo
     return kept.withColumn("w", w).drop("__h", "__tail", "__rank", "__safe", "__rankable")
 
 
-def strata_for(spec: CoverageSpec, fact: str) -> list[str]:
-    """Join columns of the referencing table and its own attributes' columns."""
-    return sorted({e.left_key for e in spec.edges if e.left == fact})
+def strata_for(spec: CoverageSpec) -> list[Column]:
+    """Join columns of the referencing table and its own attributes, as __s0, __s1, ..."""
+    keys = sorted({e.left_key for e in spec.edges if e.left == spec.root})
+    cols = [F.col(k) for k in keys] + [a.column(spec.null_policy) for a in spec.attributes if a.table == spec.root]
+    return [c.alias(f"__s{k}") for k, c in enumerate(cols)]
+
+
+def distinct_tables(spec: CoverageSpec, tables: Tables, key: Column, rate: float = 0.1, f: int = 15, s: int = 15, **options) -> Tables:
+    """The spec's tables with the root sampled (weights in w), all others whole."""
+    marks = strata_for(spec)
+    names = [f"__s{k}" for k in range(len(marks))]
+    got = distinct_sample(tables[spec.root].select("*", *marks), names, key, rate, f, s, **options)
+    return dict(tables) | {spec.root: got.drop(*names)}
 
 
 def strata_frequencies(df: DataFrame, strata: Sequence[str]) -> DataFrame:
@@ -186,8 +196,6 @@ def choose_sampler(spec: CoverageSpec, tables: Tables, f: int = 15, s: int = 15)
     key would keep most rows; 'distinct' otherwise.  Uses one sketch pass."""
     if any(e.many for e in spec.edges):
         return "correlated", {}
-    fact, strata = spec.root, strata_for(spec, spec.root)
-    attrs = [a.column(spec.null_policy) for a in spec.attributes if a.table == fact]
-    row = tables[fact].agg(F.approx_count_distinct(F.struct(*[F.col(c) for c in strata], *attrs)).alias("k"), F.count("*").alias("n")).first()
+    row = tables[spec.root].agg(F.approx_count_distinct(F.struct(*strata_for(spec))).alias("k"), F.count("*").alias("n")).first()
     kept = min(1.0, row["k"] * (f + s) / max(1, row["n"]))
     return ("distinct" if kept < 0.5 else "correlated"), {"strata": row["k"], "rows": row["n"], "kept_share": kept}

@@ -104,9 +104,9 @@ def dive(a: _Asked, max_layer: int) -> dict[Pattern, float]:
     return found
 
 
-def _climb(a: _Asked, start: Pattern, found: dict[Pattern, float], known_up: set[Pattern]) -> list[Pattern]:
-    """Adds every maximal uncovered pattern over ``start``, itself included;
-    returns the covered nodes met.  Parents known to be covered are not asked."""
+def _climb(a: _Asked, start: Pattern, found: dict[Pattern, float], known_up: set[Pattern], itself: bool = True) -> list[Pattern]:
+    """Adds every maximal uncovered pattern over ``start``, itself included if
+    ``itself``; returns the covered nodes met.  Parents known to be covered are not asked."""
     stack, seen, met = [start], {start}, []
     while stack:
         p = stack.pop()
@@ -119,7 +119,7 @@ def _climb(a: _Asked, start: Pattern, found: dict[Pattern, float], known_up: set
                 met.append(q)
             else:
                 low.append(q)
-        if not low:
+        if not low and (itself or p != start):
             found[p] = a.known[p]
         for q in low:
             if q not in seen:
@@ -128,12 +128,14 @@ def _climb(a: _Asked, start: Pattern, found: dict[Pattern, float], known_up: set
     return met
 
 
-def priority(a: _Asked, max_layer: int, wp: float, wc: float, batch: int) -> dict[Pattern, float]:
+def priority(a: _Asked, max_layer: int, wp: float, wc: float, batch: int, complete: bool = True) -> dict[Pattern, float]:
     """Best score first, ``batch`` patterns to a round.
 
     Patterns that a known covered pattern implies are expanded without being
     counted; patterns under a found maximal one are dropped.  A batch holds no
     pattern that dominates another of it, since one answer could settle both.
+    ``complete=False`` drops implied patterns unexpanded and starts a climb at
+    the parents, which loses answers; it is there to measure how many.
     """
     lat, found, up = a.counter.lattice, {}, set()
     order = count()
@@ -166,7 +168,8 @@ def priority(a: _Asked, max_layer: int, wp: float, wc: float, batch: int) -> dic
             elif p in up:
                 if p not in a.known:
                     a.stats.inferred += 1
-                expand(p)
+                if complete:
+                    expand(p)
             elif batch > 1 and any(_related(p, q) for q in now[-64:]):
                 aside.append((s, k, p))
             else:
@@ -180,7 +183,7 @@ def priority(a: _Asked, max_layer: int, wp: float, wc: float, batch: int) -> dic
                 expand(p)
         for p in now:
             if not a.covered(p) and not dominated_by(p, found.keys()):
-                for q in _climb(a, p, found, up):
+                for q in _climb(a, p, found, up, complete):
                     settle(q)
     return found
 
@@ -207,8 +210,8 @@ def find_mups(counter: PatternCounter, tau: float | dict[int, int], method: str
         raise ValueError("thresholds that fall with depth break pruning: use method='exhaustive'")
     a = _Asked(counter, tau)
     depth = len(counter.lattice.cards) if max_layer is None else max_layer
-    if method == "priority":
-        found = priority(a, depth, wp, wc, batch)
+    if method in ("priority", "priority_incomplete"):
+        found = priority(a, depth, wp, wc, batch, method == "priority")
     else:
         found = {"topdown": topdown, "bottomup": bottomup, "dive": dive, "exhaustive": exhaustive}[method](a, depth)
     return Result(found, counter, a.stats)

@@ -90,3 +90,7 @@ def test_falling_thresholds_need_the_definition():
 def test_accuracy_measure():
     m = mup_accuracy({(0,), (1,)}, {(1,), (2,)}, 4)
     assert m["agree"] == 2 and m["accuracy"] == 0.5 and m["precision"] == 0.5 and m["jaccard"] == pytest.approx(1 / 3)
+
+
+def test_the_incomplete_variant_loses_answers():
+    assert not find_mups(Rows([2], [(0,)]), 1, "priority_incomplete").mups
