@@ -9,6 +9,7 @@ metadata of the id.
 from __future__ import annotations
 
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -19,6 +20,7 @@ from pyspark.sql import functions as F
 
 from .wordcache import Bounded
 
+SCHEMA = "doc_id long, place long, n_tokens int, ids array<int>"
 _ENCODERS: dict[str, "ByteBpe"] = {}
 # fixed value: how byte-level BPE of this vocabulary cuts a text into pieces
 _PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
@@ -33,7 +35,7 @@ class ByteBpe:
     with other white space around its spaces goes to the library as a whole.
     """
 
-    def __init__(self, path: str, limit: int = 250_000):
+    def __init__(self, path: str, parts: int = 400_000, pieces: int = 150_000):
         from tokenizers import Tokenizer
 
         self.whole = Tokenizer.from_file(path)
@@ -42,23 +44,26 @@ class ByteBpe:
         signs = [*range(33, 127), *range(161, 173), *range(174, 256)]
         rest = [b for b in range(256) if b not in set(signs)]
         self.byte = {b: chr(b) for b in signs} | {b: chr(256 + k) for k, b in enumerate(rest)}
-        self.piece = Bounded(self._piece, limit)
-        self.part = Bounded(self._part, limit)
+        self.space = self.byte[32]
+        self.piece = Bounded(self._piece, pieces)
+        self.part = Bounded(self._part, parts)
 
     def _piece(self, piece: str) -> bytes:
         spelled = piece.encode("utf-8").decode("latin-1").translate(self.byte)
-        return np.array([t.id for t in self.model.tokenize(spelled)], "<u4").tobytes()
+        return array("I", [t.id for t in self.model.tokenize(spelled)]).tobytes()
 
     def _part(self, part: str) -> bytes | None:
         """Ids of a part that stands after a space; none if white space at its ends makes the cut unsafe."""
         if not part or part[0].isspace() or part[-1].isspace():
             return None
         if part.isalpha():
+            if part.isascii():
+                return array("I", [t.id for t in self.model.tokenize(self.space + part)]).tobytes()
             return self._piece(" " + part)
         return b"".join(map(self.piece.__getitem__, _PIECES.findall(" " + part)))
 
     def ids(self, text: str) -> bytes:
-        """Ids as little-endian 32-bit integers."""
+        """Ids as 32-bit integers (little-endian, as all that Spark runs on)."""
         parts = text.split(" ")
         first = parts[0]
         if first and not first[0].isspace() and not first[-1].isspace():
@@ -75,15 +80,16 @@ def encoder(path: str) -> ByteBpe:
 
 
 def write_ids(docs: DataFrame, out: str, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text", end_id: int | None = 2) -> None:
-    """Writes (doc_id, n_tokens, ids) to ORC files in ascending doc_id order.
+    """Writes (doc_id, place, n_tokens, ids) to ORC files in ascending doc_id order.
 
-    Files are ordered by their part number.  A null text is empty; rows of one
+    ``place`` numbers the rows of a file.  Files are ordered by their part number.  A null text is empty; rows of one
     id are ordered by their text; rows without an id come first.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         e = encoder(tokenizer_path)
         end = b"" if end_id is None else np.array([end_id], "<u4").tobytes()
+        place = 0
         for b in batches:
             texts, a = b.column("text").to_pylist(), 0
             while a < len(texts):
@@ -95,18 +101,19 @@ def write_ids(docs: DataFrame, out: str, tokenizer_path: str, id_col: str = "doc
                 n = np.array([len(g) // 4 for g in got], np.int32)
                 values = pa.array(np.frombuffer(b"".join(got), "<i4"))
                 lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(n))), pa.int32()), values)
-                yield pa.RecordBatch.from_arrays([b.column("doc_id").slice(a, z - a), pa.array(n), lists], names=["doc_id", "n_tokens", "ids"])
-                a = z
+                at = pa.array(np.arange(place, place + z - a))
+                yield pa.RecordBatch.from_arrays([b.column("doc_id").slice(a, z - a), at, pa.array(n), lists], names=["doc_id", "place", "n_tokens", "ids"])
+                a, place = z, place + z - a
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     ranged = rows.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
     options = {"orc.bloom.filter.columns": "doc_id", "orc.bloom.filter.fpp": "0.01", "orc.create.index": "true", "orc.row.index.stride": "2000", "orc.stripe.size": str(16 << 20), "compression": "zstd"}
-    ranged.mapInArrow(run, "doc_id long, n_tokens int, ids array<int>").write.options(**options).orc(out)
+    ranged.mapInArrow(run, SCHEMA).write.options(**options).orc(out)
 
 
 def read_ids(spark: SparkSession, path: str, where: Column | None = None) -> DataFrame:
-    """(doc_id, n_tokens, ids); a condition on doc_id skips stripes by their metadata."""
-    rows = spark.read.schema("doc_id long, n_tokens int, ids array<int>").orc(path)
+    """(doc_id, place, n_tokens, ids); a condition on doc_id skips stripes by their metadata."""
+    rows = spark.read.schema(SCHEMA).orc(path)
     return rows if where is None else rows.filter(where)
 
 
@@ -119,11 +126,12 @@ def ledger(spark: SparkSession, path: str) -> DataFrame:
             flat = np.asarray(lists.flatten(), "<u4")
             stop = np.cumsum(b.column("n_tokens").to_numpy())
             crc = [zlib.crc32(flat[s:e].tobytes()) for s, e in zip(stop - b.column("n_tokens").to_numpy(), stop)]
-            yield pa.RecordBatch.from_arrays([b.column("part"), b.column("doc_id"), b.column("n_tokens").cast(pa.int64()), pa.array(crc, pa.int64())], names=["part", "doc_id", "n_tokens", "ids_crc32"])
+            yield pa.RecordBatch.from_arrays([b.column("part"), b.column("place"), b.column("doc_id"), b.column("n_tokens").cast(pa.int64()), pa.array(crc, pa.int64())], names=["part", "place", "doc_id", "n_tokens", "ids_crc32"])
 
     part = F.regexp_extract(F.col("_metadata.file_name"), r"^part-(\d+)", 1).cast("int")
-    rows = read_ids(spark, path).select(part.alias("part"), "doc_id", "n_tokens", "ids").mapInArrow(run, "part int, doc_id long, n_tokens long, ids_crc32 long")
-    sums = rows.groupBy("part").agg(F.sum("n_tokens").alias("words"))
+    files = read_ids(spark, path).select(part.alias("part"), "place", "doc_id", "n_tokens", "ids")
+    rows = files.mapInArrow(run, "part int, place long, doc_id long, n_tokens long, ids_crc32 long")
+    sums = files.groupBy("part").agg(F.sum("n_tokens").alias("words"))
     before = sums.select("part", F.coalesce(F.sum("words").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("base"))  # a row a file
-    inside = Window.partitionBy("part").orderBy("doc_id", "ids_crc32", "n_tokens").rowsBetween(Window.unboundedPreceding, -1)
+    inside = Window.partitionBy("part").orderBy("place").rowsBetween(Window.unboundedPreceding, -1)
     return rows.join(before, "part").select("doc_id", (F.col("base") + F.coalesce(F.sum("n_tokens").over(inside), F.lit(0))).alias("start"), "n_tokens", "ids_crc32")
