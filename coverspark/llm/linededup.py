@@ -35,8 +35,7 @@ def shared_lines(docs: DataFrame, id_col: str, text_col: str, min_docs: int, min
     k1, k2 = row_keys(id_col, text_col)
     keyed = F.transform(_lines(F.col(text_col)), line_key)
     hashed = F.transform(keyed, lambda k: F.when(F.length(k) >= min_chars, F.struct(F.xxhash64(k).alias("h1"), F.xxhash64(F.lit(1), k).alias("h2"))))
-    doc = F.coalesce(F.xxhash64(F.lit(3), F.col(id_col).cast("string")), F.lit(0)) if id_col else F.lit(0)
-    doc = F.when(F.col(id_col).isNull(), k1).otherwise(doc)
+    doc = F.when(F.col(id_col).isNull(), k1).otherwise(F.xxhash64(F.lit(3), F.col(id_col).cast("string")))
     rows = docs.select(k1.alias("k1"), k2.alias("k2"), doc.alias("doc"), F.posexplode(hashed).alias("place", "h"))
     lines = written(rows.filter("h IS NOT NULL").select("k1", "k2", "doc", "place", "h.h1", "h.h2"), "lines")
     counts = lines.select("doc", "h1", "h2").distinct().groupBy("h1", "h2").agg(F.count("*").alias("docs"))
