@@ -10,12 +10,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from coverspark.llm import langid, linededup, mixing, pieces, simhash
-from coverspark.llm.common import table, written
+from coverspark.llm.common import small_batches, table, written
 from coverspark.llm.queries import tokenizer_path
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without a known language go; the language models are fitted to ``docs``."""
+    small_batches(spark)
     return langid.accepted(docs, langid.train(docs))
 
 
@@ -26,6 +27,7 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near duplicates stays."""
+    small_batches(spark)
     return simhash.keep_one(docs)
 
 
@@ -36,6 +38,7 @@ def source_mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def sentencepiece_coding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """(doc_id, n_tokens, ids_sha256, decoded_sha256) of each text of the mix."""
+    small_batches(spark)
     return pieces.digests(docs, tokenizer_path("piece_bpe_32k.model"))
 
 

@@ -12,6 +12,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def small_batches(spark: SparkSession, rows: int = 2000) -> None:
+    """Bounds the texts that a Python worker holds at a time.  The setting is of
+    the session and read when a query runs."""
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+
+
 def remove(df: DataFrame) -> None:
     """Deletes a table made by :func:`written`; no later plan may read it."""
     spark = df.sparkSession

@@ -33,7 +33,7 @@ class MergePieces:
     by a mark, put a mark before the text and fall back to bytes; others are refused.
     """
 
-    def __init__(self, path: str, words: int = 300_000, parts: int = 150_000, check: bool = True):
+    def __init__(self, path: str, words: int = 250_000, parts: int = 100_000, check: bool = True):
         import sentencepiece
         from sentencepiece import sentencepiece_model_pb2 as proto
 
@@ -126,11 +126,11 @@ class MergePieces:
             out += self.part[text[a:z]]
         return out
 
-    def _word(self, word: str) -> tuple[str, int, str]:
-        """(decimal ids, how many, decoded) of a word with its mark."""
+    def _word(self, word: str) -> str | None:
+        """Decimal ids of a word with its mark; none if they do not decode to a space and the word."""
         ids = self._ids(MARK + word)
         self.seen.append((word, ids))
-        return " ".join(map(str, ids)), len(ids), self.decoded(ids)
+        return " ".join(map(str, ids)) if self.decoded(ids) == " " + word else None
 
     def decoded(self, ids: list[int]) -> str:
         """Pieces with marks turned to spaces, runs of byte pieces read as UTF-8."""
@@ -169,8 +169,11 @@ class MergePieces:
             ids = self.encode(text)
             return len(ids), " ".join(map(str, ids)), self.decode(ids)
         got = [*map(self.word.__getitem__, text.split(" "))]
-        ids, n, back = zip(*got)
-        return sum(n) + 1, f"{' '.join(ids)} {self.end}", "".join(back)[1:]
+        if None in got:
+            ids = self.encode(text)
+            return len(ids), " ".join(map(str, ids)), self.decode(ids)
+        ids = f"{' '.join(got)} {self.end}"
+        return ids.count(" ") + 1, ids, text  # each word decodes to itself behind its space
 
     def verify(self) -> None:
         """Holds the words that were new since the last call against the library."""
