@@ -9,7 +9,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from coverspark.llm import langid, linededup, mixing, pieces, simhash
+from coverspark.llm import langid, linededup, mixing, neardup, pieces
 from coverspark.llm.common import small_batches, table, written
 from coverspark.llm.queries import tokenizer_path
 
@@ -25,10 +25,10 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return linededup.without_shared_lines(docs)
 
 
-def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates stays."""
+def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that share 0.8 or more of their five-word shingles with an earlier one go."""
     small_batches(spark)
-    return simhash.keep_one(docs)
+    return neardup.keep_one(docs)
 
 
 def source_mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -45,7 +45,7 @@ def sentencepiece_coding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 STAGES = [
     ("language_id", language_id),
     ("line_dedup", line_dedup),
-    ("simhash_near_dedup", simhash_near_dedup),
+    ("near_dedup", near_dedup),
     ("source_mixing", source_mixing),
     ("sentencepiece_coding", sentencepiece_coding),
 ]

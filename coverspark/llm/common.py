@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..storage import shared_dir, shared_path, written  # noqa: F401
@@ -37,6 +37,23 @@ def row_keys(id_col: str, text_col: str) -> tuple[Column, Column]:
     return F.xxhash64(i, t), F.xxhash64(F.lit(7), t, i)
 
 
+def rows_of(docs: DataFrame, keys: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """One row of ``docs`` for each of the :func:`row_keys` in ``keys`` (k1, k2)."""
+    k1, k2 = row_keys(id_col, text_col)
+    old = docs.columns
+    n1, n2, rn = (_fresh(old, x) for x in ("key1", "key2", "turn"))
+    kept = docs.withColumns({n1: k1, n2: k2}).join(keys.toDF(n1, n2), [n1, n2], "left_semi")
+    once = kept.withColumn(rn, F.row_number().over(Window.partitionBy(n1, n2).orderBy(n1)))
+    return once.filter(F.col(rn) == 1).select(*[F.col(f"`{c}`") for c in old])
+
+
+def _fresh(columns: list[str], name: str) -> str:
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def hash_share(col: Column, seed: int = 17) -> Column:
     """A number in [0, 1) that depends on the value alone."""
     return F.shiftrightunsigned(F.xxhash64(F.lit(seed), col), 11) / F.lit(float(1 << 53))

@@ -15,7 +15,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import row_keys, written
+from .common import row_keys, rows_of, written
 from .components import components
 from .textkernels import Words, in_chunks, squeezed, xxh64_slices
 
@@ -123,17 +123,4 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wi
     root = marked.join(classes(marked.select("id", "fp"), "id", radius), "fp").groupBy("low_id")
     first = F.struct(F.col("id").isNull().alias("no_id"), "id", "k1", "k2")
     lead = written(root.agg(F.min(first).alias("f")).select("f.k1", "f.k2"), "kept")
-    old = docs.columns
-    n1, n2, rn = (_fresh(old, x) for x in ("key1", "key2", "turn"))
-    kept = docs.withColumns({n1: k1, n2: k2}).join(lead.toDF(n1, n2), [n1, n2], "left_semi")
-    from pyspark.sql import Window
-
-    once = kept.withColumn(rn, F.row_number().over(Window.partitionBy(n1, n2).orderBy(n1)))
-    return once.filter(F.col(rn) == 1).select(*[F.col(f"`{c}`") for c in old])
-
-
-def _fresh(columns: list[str], name: str) -> str:
-    taken = {c.lower() for c in columns}
-    while name.lower() in taken:
-        name += "_"
-    return name
+    return rows_of(docs, lead, id_col, text_col)

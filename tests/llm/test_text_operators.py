@@ -9,7 +9,7 @@ import xxhash
 from pyspark.sql import functions as F
 
 from conftest_llm import LOWER, SPACE, odd_texts
-from coverspark.llm import components, embeddings, fingerprints, langid, licenses, linededup, mixing, pieces, quality, simhash, textkernels, tokenids
+from coverspark.llm import components, embeddings, fingerprints, langid, licenses, linededup, mixing, neardup, pieces, quality, simhash, textkernels, tokenids
 from coverspark.llm.queries import tokenizer_path
 
 
@@ -363,3 +363,43 @@ def test_pipeline_on_a_small_corpus(spark, tmp_path):
     sizes = [sum(40 for k in range(120) if k % 3 == s) for s in range(3)]
     for s, t in enumerate(mixing.fill(sizes, [5, 2, 1], 3)):
         assert abs(sum(40 * n for k, n in ids.items() if k % 3 == s) - t) <= 40
+
+
+def test_near_copies_of_the_pipeline_stage(spark, odd, empty):
+    import corpus_pipeline
+
+    stage = dict(corpus_pipeline.STAGES).get("near_dedup") or dict(corpus_pipeline.STAGES)["simhash_near_dedup"]
+    rng, rows, gone, stay = random.Random(15), [], set(), set()
+    for k in range(120):
+        words = [f"w{rng.randrange(10**6)}" for _ in range(rng.choice([60, 200, 700]))]
+        rows.append((10 * k, " ".join(words)))
+        stay.add(10 * k)
+        for n, edits in enumerate((0.004, 0.01, 0.02, 0.03, 0.04, 0.08)):
+            w = [f"x{rng.randrange(10**6)}" if rng.random() < edits else x for x in words]
+            rows.append((10 * k + n + 1, " ".join(w)))
+            near = max(jaccard(" ".join(w), t) for i, t in rows[:-1] if i // 10 == k)
+            (gone if near >= 0.8 else stay).add(rows[-1][0])
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    kept = [r["doc_id"] for r in stage(spark, docs, "").collect()]
+    assert len(kept) == len(set(kept)) and len(gone) > 250 and len(stay) > 200
+    # a row of similarity below the threshold with every earlier one stays, without exception
+    assert stay <= set(kept)
+    # a copy stays only if all that it is near to went before it
+    text, lost = dict(rows), 0
+    for i in set(kept) - stay:
+        lost += any(jaccard(text[i], text[j]) >= 0.8 for j in kept if j // 10 == i // 10 and j < i)
+    assert lost <= 0.005 * len(gone)
+    out = stage(spark, odd, "")
+    alike = sorted({textkernels.squeezed(t).decode() for t in [*odd_texts(), "no id here"]})
+    assert out.columns == odd.columns and out.count() == len(set(groups(alike, lambda a, b: jaccard(a, b) >= 0.8).values()))
+    assert stage(spark, empty, "").count() == 0
+
+
+def test_leaders_of_a_bucket_are_compared_in_turn(spark):
+    # one bucket holds unlike texts and a copy of the last of them: later leaders find it
+    texts = [" ".join(f"t{k}w{j}" for j in range(40)) for k in range(6)]
+    texts.append(texts[5] + " end")
+    docs = spark.createDataFrame([(k, k, t) for k, t in enumerate(texts)], "k1 long, k2 long, text string")
+    f = F.struct(F.lit(False).alias("no_id"), F.col("k1").alias("id"), "k1", "k2").alias("f")
+    got = neardup.dropped_nodes(docs.select(f, F.array(F.lit(1), F.lit(2)).cast("array<long>").alias("bands")), docs, 0.8)
+    assert [r["f"]["id"] for r in got.collect()] == [6]
