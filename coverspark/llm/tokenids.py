@@ -32,14 +32,15 @@ class ByteBpe:
     A single space between two characters that are not white space always
     begins a piece, so the text is cut there and each distinct part, with its
     space, is encoded once; parts are cut into pieces the same way.  A text
-    with other white space around its spaces goes to the library as a whole.
+    with other white space around its spaces, or with the string of an added
+    token, goes to the library as a whole.
     """
 
     def __init__(self, path: str, parts: int = 400_000, pieces: int = 150_000):
         from tokenizers import Tokenizer
 
         self.whole = Tokenizer.from_file(path)
-        self.whole.encode_special_tokens = True  # their strings in a text are ordinary text
+        self.added = [t.content for t in self.whole.get_added_tokens_decoder().values()]
         self.model = self.whole.model
         signs = [*range(33, 127), *range(161, 173), *range(174, 256)]
         rest = [b for b in range(256) if b not in set(signs)]
@@ -66,7 +67,7 @@ class ByteBpe:
         """Ids as 32-bit integers (little-endian, as all that Spark runs on)."""
         parts = text.split(" ")
         first = parts[0]
-        if first and not first[0].isspace() and not first[-1].isspace():
+        if not any(t in text for t in self.added) and first and not first[0].isspace() and not first[-1].isspace():
             got = [*map(self.part.__getitem__, parts[1:])]
             if None not in got:
                 return b"".join([*map(self.piece.__getitem__, _PIECES.findall(first)), *got])

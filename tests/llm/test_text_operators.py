@@ -403,3 +403,22 @@ def test_leaders_of_a_bucket_are_compared_in_turn(spark):
     f = F.struct(F.lit(False).alias("no_id"), F.col("k1").alias("id"), "k1", "k2").alias("f")
     got = neardup.dropped_nodes(docs.select(f, F.array(F.lit(1), F.lit(2)).cast("array<long>").alias("bands")), docs, 0.8)
     assert [r["f"]["id"] for r in got.collect()] == [6]
+
+
+def test_added_tokens_are_cut_as_the_library_cuts_them(spark, tmp_path):
+    from tokenizers import Tokenizer
+
+    path = tokenizer_path("byte_bpe_50k.json")
+    untouched = Tokenizer.from_file(path)
+    rng, e = random.Random(16), tokenids.ByteBpe(path, 50, 50)
+    signs = ["a", "b ", " ", "\n", "é", "<|endoftext|>", " <|endoftext|> ", "<|endoftext|", "|>", "日", "1", "'s"]
+    texts = ["a<|endoftext|>b", *("".join(rng.choices(signs, k=rng.randrange(10))) for _ in range(3000))]
+    for t in texts:
+        assert np.frombuffer(e.ids(t), "<u4").tolist() == untouched.encode(t, add_special_tokens=False).ids, repr(t)
+    tokenids.write_ids(spark.createDataFrame([*enumerate(texts[:50])], "doc_id long, text string"), f"file://{tmp_path}/ids", path)
+    got = {r["doc_id"]: r for r in tokenids.ledger(spark, f"file://{tmp_path}/ids").collect()}
+    at = 0
+    for k, t in enumerate(texts[:50]):
+        ids = untouched.encode(t, add_special_tokens=False).ids + [2]
+        assert (got[k]["start"], got[k]["n_tokens"], got[k]["ids_crc32"]) == (at, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes()))
+        at += len(ids)
