@@ -456,6 +456,7 @@ def _fill() -> None:
     for w in ("w1", "w6", "w4"):
         register(f"search_levels_{w}", partial(q_level_search, W[w], TENTH[w]), oracles.mups(W[w], TENTH[w]))
     register("search_wide_w2x_two_layers", partial(q_search, W["w2x"], 6000, "topdown", max_layer=2), None)
+    register("search_wide_w2x", partial(q_search, W["w2x"], 6000, "topdown"))
     register("pattern_graph_w1", partial(q_graph, W["w1"], 6000), oracles.pattern_graph(W["w1"], 6000))
     register("pattern_edges_w1", partial(q_edges, W["w1"], 6000), f"{oracles.grid_ctes(W['w1'])} SELECT 'oy' AS slot, count(*) AS edges FROM g WHERE oy <> 'X' UNION ALL SELECT 'ls', count(*) FROM g WHERE ls <> 'X'")
     register("cube_w3", partial(q_count, W["w3"], "cube", 6), oracles.pattern_coverage(W["w3"]))
@@ -464,6 +465,8 @@ def _fill() -> None:
         for w in ws:
             bound = 1 if kind in ("enter", "probe", "scan") and w != "w1" else 2
             register(f"count_{kind}_{w}", partial(q_count, W[w], kind, bound), oracles.patterns_up_to(W[w], bound))
+    # all layers, so patterns that bind attributes of both sides of the many-to-many join
+    register("count_scan_w7_all_layers", partial(q_count, W["w7"], "scan", 4), oracles.patterns_up_to(W["w7"], 4))
     register("early_stop_w3", partial(q_early_stop, W["w3"], 3, 600), oracles.status_up_to(W["w3"], 3, 600))
     for w in ("w1", "w3", "w4", "w5"):
         register(f"join_index_{w}", partial(q_join_index, W[w]), _join_index_sql(W[w]) if w in ("w1",) else None)

@@ -94,3 +94,35 @@ def test_accuracy_measure():
 
 def test_the_incomplete_variant_loses_answers():
     assert not find_mups(Rows([2], [(0,)]), 1, "priority_incomplete").mups
+
+
+def test_wide_search_has_no_layer_bound(spark):
+    import itertools
+    import os
+
+    from coverspark import registry
+    from coverspark.plans.joins import leaf_rows
+    from coverspark.workloads import WORKLOADS, load
+
+    sf = "/root/testdata/sf0.001"
+    if not os.path.isdir(sf):
+        pytest.skip("needs the given tables")
+    spec, tau = WORKLOADS["w2x"], 600
+    names = [a.name for a in spec.attributes]
+    leaves = leaf_rows(spec, load(spark, sf, spec)).toPandas().astype({n: str for n in names})
+    values = {n: sorted(leaves[n].unique()) for n in names}
+    covered, want = {()}, set()
+    for k in range(1, len(names) + 1):
+        now = set()
+        for some in itertools.combinations(names, k):
+            counts = leaves.groupby([*some])["n"].sum().to_dict()
+            for vs in itertools.product(*(values[n] for n in some)):
+                p = tuple(zip(some, vs))
+                if all(p[:i] + p[i + 1 :] in covered for i in range(k)):
+                    (now if counts.get(vs if k > 1 else vs[0], 0) >= tau else want).add(p)
+        covered = now
+        if not covered:
+            break
+    got = registry.q_search(spec, tau, "topdown", spark, sf).collect()
+    assert {tuple((n, r[n]) for n in names if r[n] != "X") for r in got} == want
+    assert max(map(len, want)) >= 3 and "search_wide_w2x" in registry.QUERIES
