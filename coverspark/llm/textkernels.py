@@ -10,6 +10,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
 
 CHUNK_BYTES = 1 << 20
 _U = np.uint64
@@ -143,3 +144,44 @@ class Words:
         k = np.arange(int(n.sum())) - np.repeat(base, n) + np.repeat(self.first, n)
         span = np.repeat(np.minimum(self.count, width), n)
         return self.start[k], self.end[k + span - 1], n
+
+
+def text_bytes(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """The UTF-8 bytes of an Arrow column of strings and the n + 1 bounds of its texts; null is empty."""
+    if texts.null_count:
+        texts = texts.fill_null("")
+    wide = np.int64 if pa.types.is_large_string(texts.type) else np.int32
+    _, bounds, data = texts.buffers()
+    if not len(texts) or data is None:
+        return np.zeros(0, np.uint8), np.zeros(len(texts) + 1, np.int64)
+    bounds = np.frombuffer(bounds, wide)[texts.offset : texts.offset + len(texts) + 1].astype(np.int64)
+    return np.frombuffer(data, np.uint8)[bounds[0] : bounds[-1]], bounds - bounds[0]
+
+
+def arrow_chunks(texts: pa.Array, limit: int = 2 * CHUNK_BYTES) -> Iterator[tuple[int, int]]:
+    """Ranges of consecutive texts of about ``limit`` bytes together."""
+    _, bounds = text_bytes(texts)
+    a = 0
+    while a < len(texts):
+        z = max(a + 1, int(np.searchsorted(bounds, bounds[a] + limit, side="right")) - 1)
+        yield a, z
+        a = z
+
+
+def wide_characters(buf: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(place, code point, bytes) of each character of two bytes or more."""
+    at = np.flatnonzero(buf >= 0xC0)
+    if not len(at):
+        return at, at, at
+    pad = np.concatenate((buf, np.zeros(3, np.uint8)))
+    b0, b1, b2, b3 = (pad[at + k].astype(np.int64) for k in range(4))
+    two = (b0 & 0x1F) << 6 | b1 & 0x3F
+    three = (b0 & 0x0F) << 12 | (b1 & 0x3F) << 6 | b2 & 0x3F
+    four = (b0 & 0x07) << 18 | (b1 & 0x3F) << 12 | (b2 & 0x3F) << 6 | b3 & 0x3F
+    size = 2 + (b0 >= 0xE0) + (b0 >= 0xF0)
+    return at, np.where(size == 2, two, np.where(size == 3, three, four)), size
+
+
+def slices(buf: np.ndarray, bounds: np.ndarray) -> pa.Array:
+    """The parts of a buffer between consecutive bounds as an Arrow column."""
+    return pa.StringArray.from_buffers(len(bounds) - 1, pa.py_buffer(bounds.astype(np.int32)), pa.py_buffer(buf))

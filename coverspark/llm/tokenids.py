@@ -9,7 +9,6 @@ metadata of the id.
 from __future__ import annotations
 
 import zlib
-from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -18,60 +17,105 @@ import regex
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .wordcache import Bounded
+from .textkernels import arrow_chunks, slices, text_bytes, wide_characters
+from .wordcache import Runs
 
 SCHEMA = "doc_id long, place long, n_tokens int, ids array<int>"
 _ENCODERS: dict[str, "ByteBpe"] = {}
-# fixed value: how byte-level BPE of this vocabulary cuts a text into pieces
-_PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
+_LETTER, _NUMBER, _OTHER, _BLANK, _UNKNOWN = range(5)
+_KINDS = ((_LETTER, regex.compile(r"\p{L}")), (_NUMBER, regex.compile(r"\p{N}")), (_BLANK, regex.compile(r"\s")))
+
+
+def _kind(character: str) -> int:
+    return next((k for k, what in _KINDS if what.match(character)), _OTHER)
 
 
 class ByteBpe:
-    """The tokenizers library behind two caches.
+    """Byte-level BPE of the tokenizers library, each distinct piece asked once.
 
-    A single space between two characters that are not white space always
-    begins a piece, so the text is cut there and each distinct part, with its
-    space, is encoded once; parts are cut into pieces the same way.  A text
-    with other white space around its spaces, or with the string of an added
-    token, goes to the library as a whole.
+    Pieces are runs of letters, of numbers, of other signs and of white space;
+    a space goes with the run behind it, and contractions stand alone.  They
+    are cut for a whole batch at once by the kinds of its characters.  A text
+    that holds the string of an added token goes to the library as a whole.
     """
 
-    def __init__(self, path: str, parts: int = 400_000, pieces: int = 150_000):
+    def __init__(self, path: str, pieces: int = 400_000):
         from tokenizers import Tokenizer
 
         self.whole = Tokenizer.from_file(path)
-        self.added = [t.content for t in self.whole.get_added_tokens_decoder().values()]
+        self.added = [t.content.encode() for t in self.whole.get_added_tokens_decoder().values()]
         self.model = self.whole.model
         signs = [*range(33, 127), *range(161, 173), *range(174, 256)]
         rest = [b for b in range(256) if b not in set(signs)]
         self.byte = {b: chr(b) for b in signs} | {b: chr(256 + k) for k, b in enumerate(rest)}
         self.space = self.byte[32]
-        self.piece = Bounded(self._piece, pieces)
-        self.part = Bounded(self._part, parts)
-
-    def _piece(self, piece: str) -> bytes:
-        spelled = piece.encode("utf-8").decode("latin-1").translate(self.byte)
-        return array("I", [t.id for t in self.model.tokenize(spelled)]).tobytes()
-
-    def _part(self, part: str) -> bytes | None:
-        """Ids of a part that stands after a space; none if white space at its ends makes the cut unsafe."""
-        if not part or part[0].isspace() or part[-1].isspace():
-            return None
-        if part.isalpha():
-            if part.isascii():
-                return array("I", [t.id for t in self.model.tokenize(self.space + part)]).tobytes()
-            return self._piece(" " + part)
-        return b"".join(map(self.piece.__getitem__, _PIECES.findall(" " + part)))
-
-    def ids(self, text: str) -> bytes:
-        """Ids as 32-bit integers (little-endian, as all that Spark runs on)."""
-        parts = text.split(" ")
-        first = parts[0]
-        if not any(t in text for t in self.added) and first and not first[0].isspace() and not first[-1].isspace():
-            got = [*map(self.part.__getitem__, parts[1:])]
-            if None not in got:
-                return b"".join([*map(self.piece.__getitem__, _PIECES.findall(first)), *got])
-        return np.array(self.whole.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+        self.runs = Runs(self._piece, pieces)
+        self.kind = np.full(0x110000, _UNKNOWN, np.uint8)  # of each code point, as far as met
+        self.kind[:128] = [_kind(chr(c)) for c in range(128)]
+
+    def _piece(self, piece: str) -> list[int]:
+        if piece.isascii() and piece.isprintable():
+            spelled = piece.replace(" ", self.space)
+        else:
+            spelled = piece.encode().decode("latin-1").translate(self.byte)
+        return [t.id for t in self.model.tokenize(spelled)]
+
+    def _kinds(self, buf: np.ndarray) -> np.ndarray:
+        """The kind of the character that each byte belongs to."""
+        kind = self.kind[buf]
+        at, point, size = wide_characters(buf)
+        if len(at):
+            for c in np.unique(point[self.kind[point] == _UNKNOWN]).tolist():
+                self.kind[c] = _kind(chr(c))
+            own = self.kind[point]
+            for k in range(4):
+                kind[at[size > k] + k] = own[size > k]
+        return kind
+
+    def cuts(self, buf: np.ndarray, bounds: np.ndarray) -> np.ndarray:
+        """Where the pieces of texts begin, and the end of the last."""
+        n = len(buf)
+        text = np.zeros(n + 3, bool)
+        text[bounds] = True
+        text[n:] = True
+        start = text[: n + 1].copy()
+        if not n:
+            return np.flatnonzero(start)
+        kind = self._kinds(buf)
+        start[1:n] |= kind[1:] != kind[:-1]
+        blank = kind == _BLANK
+        behind = np.flatnonzero(blank[:-1] & ~blank[1:]) + 1
+        behind = behind[~text[behind]]  # what follows white space inside a text
+        space = buf[behind - 1] == 32
+        start[behind[space]] = False
+        last = behind - 1
+        for _ in range(3):
+            last = np.where((buf[last] & 0xC0) == 0x80, last - 1, last)
+        start[last] = True
+        pad = np.concatenate((buf, np.zeros(2, np.uint8))).astype(np.int64)
+        quote = np.flatnonzero((buf == 39) & start[:n] & ~text[1 : n + 1])
+        # fixed values: the contractions that stand alone
+        one = quote[np.isin(pad[quote + 1], [ord(c) for c in "stmd"])]
+        two = quote[~text[quote + 2] & np.isin(pad[quote + 1] << 8 | pad[quote + 2], [ord(a) << 8 | ord(b) for a, b in ("re", "ve", "ll")])]
+        for q, size in ((one, 2), (two, 3)):
+            start[q + 1] = False
+            start[q + size] = True
+        return np.flatnonzero(start)
+
+    def batch(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts in a row, ids per text); a null text has none."""
+        buf, bounds = text_bytes(texts)
+        at = self.cuts(buf, bounds)
+        ids, size = self.runs.spelled(slices(buf, at))
+        stop = np.concatenate(([0], np.cumsum(size)))[np.searchsorted(at, bounds)]
+        raw = buf.tobytes()
+        if any(t in raw for t in self.added):
+            own = [ids[a:z] for a, z in zip(stop[:-1], stop[1:])]
+            for k, (a, z) in enumerate(zip(bounds[:-1], bounds[1:])):
+                if any(t in raw[a:z] for t in self.added):
+                    own[k] = np.array(self.whole.encode(raw[a:z].decode("utf-8"), add_special_tokens=False).ids, np.uint32)
+            return np.concatenate(own), np.array([len(x) for x in own], np.int64)
+        return ids, np.diff(stop)
 
 
 def encoder(path: str) -> ByteBpe:
@@ -89,22 +133,17 @@ def write_ids(docs: DataFrame, out: str, tokenizer_path: str, id_col: str = "doc
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         e = encoder(tokenizer_path)
-        end = b"" if end_id is None else np.array([end_id], "<u4").tobytes()
         place = 0
         for b in batches:
-            texts, a = b.column("text").to_pylist(), 0
-            while a < len(texts):
-                got, size, z = [], 0, a
-                while z < len(texts) and size < 8 << 20:
-                    got.append(e.ids(texts[z] or "") + end)
-                    size += len(got[-1])
-                    z += 1
-                n = np.array([len(g) // 4 for g in got], np.int32)
-                values = pa.array(np.frombuffer(b"".join(got), "<i4"))
-                lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(n))), pa.int32()), values)
+            texts = b.column("text")
+            for a, z in arrow_chunks(texts):
+                ids, n = e.batch(texts.slice(a, z - a))
+                if end_id is not None:
+                    ids, n = np.insert(ids, np.cumsum(n), end_id), n + 1
+                lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(n))), pa.int32()), pa.array(ids.view(np.int32)))
                 at = pa.array(np.arange(place, place + z - a))
-                yield pa.RecordBatch.from_arrays([b.column("doc_id").slice(a, z - a), at, pa.array(n), lists], names=["doc_id", "place", "n_tokens", "ids"])
-                a, place = z, place + z - a
+                yield pa.RecordBatch.from_arrays([b.column("doc_id").slice(a, z - a), at, pa.array(n, pa.int32()), lists], names=["doc_id", "place", "n_tokens", "ids"])
+                place += z - a
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     ranged = rows.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
@@ -125,8 +164,9 @@ def ledger(spark: SparkSession, path: str) -> DataFrame:
         for b in batches:
             lists = b.column("ids")
             flat = np.asarray(lists.flatten(), "<u4")
-            stop = np.cumsum(b.column("n_tokens").to_numpy())
-            crc = [zlib.crc32(flat[s:e].tobytes()) for s, e in zip(stop - b.column("n_tokens").to_numpy(), stop)]
+            n = b.column("n_tokens").to_numpy()
+            stop = np.cumsum(n)
+            crc = [zlib.crc32(flat[s:e].tobytes()) for s, e in zip(stop - n, stop)]
             yield pa.RecordBatch.from_arrays([b.column("part"), b.column("place"), b.column("doc_id"), b.column("n_tokens").cast(pa.int64()), pa.array(crc, pa.int64())], names=["part", "place", "doc_id", "n_tokens", "ids_crc32"])
 
     part = F.regexp_extract(F.col("_metadata.file_name"), r"^part-(\d+)", 1).cast("int")
