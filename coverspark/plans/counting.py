@@ -14,6 +14,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..storage import written
+from .bits import blocked, first_values, popcounts, positions
 from .index import IndexSet
 from .joins import Dictionary, Tables, coded, dictionary, joined, leaf_rows
 from .lattice import Lattice, Pattern, layer
@@ -24,6 +25,8 @@ class PatternCounter:
     """Base: ids, batches and the status form of a count."""
 
     exact = True
+    #: patterns of one job; what a job broadcasts and multiplies is bounded by it
+    most = 50_000
 
     def __init__(self, spark: SparkSession, words: Dictionary):
         self.spark, self.words, self.lattice = spark, words, words.lattice
@@ -34,29 +37,39 @@ class PatternCounter:
         rows = sorted({(lat.pattern_id(p), lat.mask(p), layer(p)) for p in patterns})
         return self.spark.createDataFrame(rows, "pattern_id long, mask long, bound int")
 
-    def bound_frame(self, patterns: Sequence[Pattern]) -> DataFrame:
-        """(pattern_id, attr, code) of the bound slots."""
-        rows = sorted({(self.lattice.pattern_id(p), n, c) for p in patterns for n, c in zip(self.words.names, p) if c >= 0})
-        return self.spark.createDataFrame(rows, "pattern_id long, attr string, code int")
-
     def found(self, patterns: Sequence[Pattern]) -> DataFrame:
-        """(pattern_id, coverage) of the patterns of coverage over zero."""
+        """(pattern_id, coverage) of the patterns of coverage over zero; at most ``most`` patterns."""
         raise NotImplementedError
 
+    def _rounds(self, patterns: Iterable[Pattern]) -> list[list[Pattern]]:
+        each = [*dict.fromkeys(patterns)]
+        return [each[a : a + self.most] for a in range(0, len(each), self.most)]
+
     def frame(self, patterns: Iterable[Pattern]) -> DataFrame:
-        patterns = [*patterns]
-        asked = self.patterns_frame(patterns).select("pattern_id")
-        return asked.join(self.found(patterns), "pattern_id", "left").select("pattern_id", F.coalesce("coverage", F.lit(0)).alias("coverage"))
+        out = self.spark.createDataFrame([], "pattern_id long, coverage long")
+        for k, some in enumerate(self._rounds(patterns)):
+            asked = self.patterns_frame(some).select("pattern_id")
+            got = asked.join(self.found(some), "pattern_id", "left").select("pattern_id", F.coalesce("coverage", F.lit(0)).alias("coverage"))
+            out = out.unionByName(got) if k else got
+        return out
 
     def count_batch(self, patterns: Iterable[Pattern]) -> dict[Pattern, float]:
-        patterns = [*patterns]
-        got = {r[0]: r[1] for r in self.found(patterns).collect()} if patterns else {}
-        return {p: got.get(self.lattice.pattern_id(p), 0) for p in patterns}
+        out: dict[Pattern, float] = {}
+        for some in self._rounds(patterns):
+            got = {r[0]: r[1] for r in self.found(some).collect()}
+            out |= {p: got.get(self.lattice.pattern_id(p), 0) for p in some}
+        return out
 
     def status_batch(self, patterns: Iterable[Pattern], tau: float) -> dict[Pattern, bool]:
         return {p: n >= tau for p, n in self.count_batch(patterns).items()}
 
 
+def _numbered(words: Dictionary, patterns: Iterable[Pattern]) -> list[tuple[int, tuple[int, ...]]]:
+    """(pattern id, numbers of its values)."""
+    first = [first_values(words)[n] for n in words.names]
+    return [(words.lattice.pattern_id(p), tuple(f + c for f, c in zip(first, p) if c >= 0)) for p in patterns]
+
+
 def _masked_id(lat: Lattice, mask: Column) -> Column:
     """The id of a coded row's generalization to the slots of ``mask``; null if such a slot is null in the row."""
     total, ok = F.lit(0).cast("long"), F.lit(True)
@@ -173,74 +186,82 @@ class LeafInvertedCounter(PatternCounter):
         self.rows = written(assign_rids(leaves, cols), "leaf-rids")
         items = F.array(*[F.struct(F.lit(n).alias("attr"), F.col(c).alias("code")) for n, c in zip(words.names, cols)])
         values = self.rows.select("rid", F.explode(items).alias("v")).select("v.attr", "v.code", "rid").filter("code >= 0")
-        self.index = written(one_hot(values), "leaf-bits")
+        self.blocks, self.values = written(blocked(one_hot(values), words), "leaf-bits"), sum(map(len, words.values))
 
     def found(self, patterns: Sequence[Pattern]) -> DataFrame:
-        hit = _anded(self.index, self.bound_frame(patterns), self.patterns_frame(patterns))
-        words = F.transform(F.sequence(F.lit(0), F.lit(4095)), lambda i: F.struct(i.alias("i"), F.conv(F.hex(F.substring("bits", i + 1, 1)), 16, 10).cast("int").alias("b")))
-        byte = hit.select("pattern_id", "bucket", F.explode(F.filter(words, lambda w: w["b"] != 0)).alias("w"))
-        bits = byte.select("pattern_id", "bucket", "w.i", "w.b", F.explode(F.array(*[F.lit(k) for k in range(8)])).alias("k")).filter("(b >> k) & 1 = 1")
-        # bucket 1 starts at RID 1, so position 0 of bucket b is RID (b - 1) * 32768 + 1
-        rid = (F.col("bucket") - 1) * 32768 + F.col("i") * 8 + F.col("k") + 1
-        some = bits.select("pattern_id", rid.alias("rid")).join(self.rows.select("rid", "n"), "rid").groupBy("pattern_id").agg(F.sum("n").alias("coverage"))
+        asked = _numbered(self.words, [p for p in dict.fromkeys(patterns) if layer(p)])
+        hits = positions(self.blocks, asked, self.values)
+        some = hits.join(self.rows.select("rid", "n"), "rid").groupBy("pattern_id").agg(F.sum("n").alias("coverage"))
         root = self.patterns_frame(patterns).filter("bound = 0").crossJoin(self.rows.agg(F.sum("n").alias("coverage"))).select("pattern_id", "coverage")
         return some.unionByName(root)
 
 
-def _anded(index: DataFrame, bound: DataFrame, asked: DataFrame) -> DataFrame:
-    """(pattern_id, bucket, bits): the bound arrays of each pattern combined.
-    A block missing from any of them is all zero, so only full groups stay."""
-    hit = index.join(F.broadcast(bound), ["attr", "code"]).groupBy("pattern_id", "bucket").agg(F.bitmap_and_agg("bits").alias("bits"), F.count("*").cast("int").alias("arrays"))
-    return hit.join(F.broadcast(asked), "pattern_id").filter("arrays = bound").select("pattern_id", "bucket", "bits")
-
-
 class UniversalCounter(PatternCounter):
-    """Many-to-one joins: AND of universal bit arrays, then a popcount."""
+    """Many-to-one joins: universal bit arrays combined where they lie, set bits added up."""
 
     def __init__(self, spark: SparkSession, indexes: IndexSet):
         super().__init__(spark, indexes.words)
-        self.index, self.rows = indexes.universal, indexes.ji.count()
-        self.ones = {(r[0], r[1]): r[2] for r in self.index.groupBy("attr", "code").agg(F.sum(F.bitmap_count("bits"))).collect()}
+        self._use(indexes.universal_blocks, indexes.ji.count())
+
+    def _use(self, blocks: DataFrame, rows: int) -> None:
+        self.blocks, self.rows, self.values = blocks, rows, sum(map(len, self.words.values))
+        each = blocks.select(F.explode("blocks").alias("b")).groupBy("b.v").agg(F.sum(F.bitmap_count("b.bits")))
+        self.ones = {r[0]: r[1] for r in each.collect()}  # one number a value of the domains
 
     def found(self, patterns: Sequence[Pattern]) -> DataFrame:
-        some = _anded(self.index, self.bound_frame(patterns), self.patterns_frame(patterns)).groupBy("pattern_id").agg(F.sum(F.bitmap_count("bits")).alias("coverage"))
+        some = popcounts(self.blocks, _numbered(self.words, [p for p in dict.fromkeys(patterns) if layer(p)]), self.values)
         root = self.patterns_frame(patterns).filter("bound = 0").select("pattern_id", F.lit(self.rows).cast("long").alias("coverage"))
         return some.unionByName(root)
 
+    def stages(self, patterns: Iterable[Pattern], tau: float) -> dict[Pattern, tuple[bool, int, int]]:
+        """(covered, rows left, arrays combined) of each pattern.
+
+        Arrays are combined rarest first.  The rows left after any of them are
+        an upper bound, so a pattern falls out as soon as they are below
+        ``tau``; only those that stay meet their next array.
+        """
+        out: dict[Pattern, tuple[bool, int, int]] = {}
+        for some in self._rounds(patterns):
+            order = {p: tuple(sorted(own, key=lambda v: (self.ones.get(v, 0), v))) for p, (_, own) in zip(some, _numbered(self.words, some))}
+            left = {p: self.ones.get(own[0], 0) if own else self.rows for p, own in order.items()}
+            used = 1
+            while left:
+                out |= {p: (n >= tau, n, min(used, len(order[p]))) for p, n in left.items() if n < tau or used >= len(order[p])}
+                left = {p: n for p, n in left.items() if p not in out}
+                used += 1
+                if left:
+                    # patterns may share what they have combined so far: each such prefix is asked once
+                    heads = {order[p][:used]: k for k, p in enumerate(left)}
+                    got = {r[0]: r[1] for r in popcounts(self.blocks, [(k, own) for own, k in heads.items()], self.values).collect()}
+                    left = {p: got.get(heads[order[p][:used]], 0) for p in left}
+        return out
+
     def early_stop(self, patterns: Iterable[Pattern], tau: int) -> DataFrame:
-        """(pattern_id, covered, coverage, exact): arrays meet in order of
-        their cardinality.  A pattern whose smallest array, or the AND of its two
-        smallest, is below ``tau`` is uncovered without the rest."""
-        patterns = [*dict.fromkeys(patterns)]
-        order = {p: sorted(((n, c) for n, c in zip(self.words.names, p) if c >= 0), key=lambda v: (self.ones.get(v, 0), v)) for p in patterns}
-        low = {p: min((self.ones.get(v, 0) for v in order[p]), default=self.rows) for p in patterns}
-        decided = [(self.lattice.pattern_id(p), False, low[p], len(order[p]) < 2) for p in patterns if low[p] < tau]
-        open_ = [p for p in patterns if low[p] >= tau]
-        cut = [tuple(c if (n, c) in order[p][:2] else -1 for n, c in zip(self.words.names, p)) for p in open_]
-        two = self.count_batch(dict.fromkeys(cut))
-        decided += [(self.lattice.pattern_id(p), False, int(two[q]), len(order[p]) <= 2) for p, q in zip(open_, cut) if two[q] < tau]
-        rest = [p for p, q in zip(open_, cut) if two[q] >= tau]
-        full = self.count_batch(rest)
-        decided += [(self.lattice.pattern_id(p), n >= tau, int(n), True) for p, n in full.items()]
-        return self.spark.createDataFrame(decided, "pattern_id long, covered boolean, coverage long, exact boolean")
+        """(pattern_id, covered, coverage, exact, arrays): the coverage of a
+        pattern that fell out early is the bound that settled it."""
+        got = self.stages(patterns, tau)
+        rows = [(self.lattice.pattern_id(p), up, int(n), used >= layer(p), used) for p, (up, n, used) in got.items()]
+        return self.spark.createDataFrame(rows, "pattern_id long, covered boolean, coverage long, exact boolean, arrays int")
 
     def status_batch(self, patterns: Iterable[Pattern], tau: float) -> dict[Pattern, bool]:
-        patterns = [*patterns]
-        got = {r[0]: r[1] for r in self.early_stop(patterns, int(tau)).collect()} if patterns else {}
-        return {p: got[self.lattice.pattern_id(p)] for p in patterns}
+        return {p: up for p, (up, _, _) in self.stages(patterns, tau).items()}
 
 
 class JoinIndexCounter(PatternCounter):
     """The path for any join: RID tuples meet coded rows by RID.
 
-    ``scan`` reads the whole join index; ``enter`` first restricts it to the
-    rows that the most selective table allows; ``probe`` always enters by the
-    root; ``auto`` enters where a table keeps under ``share`` of its rows.
+    ``scan`` reads the whole join index for all patterns at once.  ``enter``
+    combines each table's own bit arrays, starts from the table that keeps the
+    fewest rows and reads a copy of the join index clustered by its RID;
+    ``probe`` starts from the root table.  ``auto`` enters for a pattern if a
+    table keeps at most ``share`` of its rows and scans for the others.
     """
 
-    def __init__(self, spark: SparkSession, indexes: IndexSet, strategy: str = "scan", share: float = 0.2):
+    def __init__(self, spark: SparkSession, indexes: IndexSet, strategy: str = "auto", share: float = 0.2):
+        if strategy not in ("scan", "enter", "probe", "auto"):
+            raise ValueError(f"unknown strategy {strategy}")
         super().__init__(spark, indexes.words)
-        self.spec, self.ji, self.strategy, self.share = indexes.spec, indexes.ji, strategy, share
+        self.indexes, self.spec, self.ji, self.strategy, self.share = indexes, indexes.spec, indexes.ji, strategy, share
         self.codes = {}
         for t in self.spec.tables:
             f = indexes.rids.frames[t]
@@ -248,35 +269,65 @@ class JoinIndexCounter(PatternCounter):
             if own:
                 self.codes[t] = f.select(F.col(f"`{t}.rid`").alias(f"rid_{t}"), *[F.coalesce(self.words.code(c, F.col(c)), F.lit(-1)).alias(c) for c in own])
         self.sizes = {t: c.count() for t, c in self.codes.items()}
+        self.of = [a.table for a in self.spec.attributes]
+
+    def _own(self, table: str, p: Pattern) -> Pattern:
+        return tuple(c if t == table else -1 for c, t in zip(p, self.of))
+
+    def kept(self, patterns: Sequence[Pattern]) -> dict[Pattern, dict[str, float]]:
+        """For each pattern the share of rows that each table with a bound slot
+        keeps: one count over the table's own bit arrays for all patterns."""
+        out: dict[Pattern, dict[str, float]] = {p: {} for p in patterns}
+        for t in self.codes:
+            parts = {p: q for p in patterns if layer(q := self._own(t, p))}
+            if parts:
+                asked = _numbered(self.words, dict.fromkeys(parts.values()))
+                got = {r[0]: r[1] for r in popcounts(self.indexes.per_table[t], asked, self.indexes.values).collect()}
+                for p, q in parts.items():
+                    out[p][t] = got.get(self.lattice.pattern_id(q), 0) / max(1, self.sizes[t])
+        return out
 
-    def _side(self, table: str, p: Pattern) -> DataFrame | None:
-        own = [(n, c) for n, c, a in zip(self.words.names, p, self.spec.attributes) if c >= 0 and a.table == table]
-        if not own:
-            return None
-        keep = self.codes[table]
-        for n, c in own:
-            keep = keep.filter(F.col(n) == c)
-        return keep.select(f"rid_{table}")
-
-    def _one(self, p: Pattern) -> DataFrame:
-        """A single pattern by semi-joins of the restricted tables, the entry side first."""
-        sides = {t: s for t in self.codes if (s := self._side(t, p)) is not None}
-        order = [*sides]
-        if self.strategy != "probe":
-            kept = {t: s.count() / max(1, self.sizes[t]) for t, s in sides.items()}
-            order.sort(key=lambda t: (kept[t], t))
-        df = self.ji
-        for t in order:
-            df = df.join(sides[t], f"rid_{t}", "left_semi")
-        return df.agg(F.count("*").alias("coverage")).select(F.lit(self.lattice.pattern_id(p)).cast("long").alias("pattern_id"), "coverage")
+    def plan(self, patterns: Sequence[Pattern]) -> dict[str | None, list[Pattern]]:
+        """Patterns by the table that they enter at; None for those that scan."""
+        bound, out = [p for p in patterns if layer(p)], {}
+        if len(bound) < len(patterns):
+            out[None] = [p for p in patterns if not layer(p)]
+        if self.strategy == "scan":
+            return {None: [*patterns]}
+        kept = {} if self.strategy == "probe" else self.kept(bound)
+        for p in bound:
+            if self.strategy == "probe":
+                best = next((t for t in self.codes if layer(self._own(t, p))), None)
+            else:
+                best = min(kept[p], key=lambda t: (kept[p][t], t))
+                if self.strategy == "auto" and kept[p][best] > self.share:
+                    best = None
+            out.setdefault(best, []).append(p)
+        return out
 
-    def found(self, patterns: Sequence[Pattern]) -> DataFrame:
-        patterns = [*dict.fromkeys(patterns)]
-        if self.strategy in ("enter", "probe"):
-            out = None
-            for p in patterns:
-                out = self._one(p) if out is None else out.unionByName(self._one(p))
-            return out
+    def _entered(self, table: str, patterns: Sequence[Pattern]) -> DataFrame:
+        """Counts of patterns from the rows that one table keeps for them."""
+        asked = {p: self.lattice.pattern_id(p) for p in patterns}
+        own = [(pid, _numbered(self.words, [self._own(table, p)])[0][1]) for p, pid in asked.items()]
+        hits = positions(self.indexes.per_table[table], own, self.indexes.values).withColumnRenamed("rid", f"rid_{table}")
+        hits = written(hits, f"hits-{table}")
+        low, high = hits.agg(F.min(f"rid_{table}"), F.max(f"rid_{table}")).first()
+        here = F.col(f"rid_{table}").between(low, high) if low is not None else F.lit(False)
+        df = self.indexes.entry(table).filter(here).join(hits, f"rid_{table}")
+        slots = self.spark.createDataFrame([(pid, list(p)) for p, pid in asked.items()], "pattern_id long, slots array<int>")
+        df = df.join(F.broadcast(slots), "pattern_id")  # at most ``most`` patterns
+        for t in self.codes:
+            used = [n for k, n in enumerate(self.words.names) if self.of[k] == t and any(p[k] >= 0 for p in patterns)]
+            if t == table or not used:
+                continue
+            df = df.join(self.codes[t].select(f"rid_{t}", *used), f"rid_{t}")
+            for n in used:
+                want = F.get("slots", F.lit(self.words.names.index(n)))
+                df = df.filter((want < 0) | (want == F.col(n)))
+            df = df.drop(*used)
+        return df.groupBy("pattern_id").agg(F.count("*").alias("coverage"))
+
+    def _scanned(self, patterns: Sequence[Pattern]) -> DataFrame:
         df = self.ji
         used = {n for p in patterns for n, c in zip(self.words.names, p) if c >= 0}
         for t, c in self.codes.items():
@@ -287,6 +338,13 @@ class JoinIndexCounter(PatternCounter):
         leaves = df.select(*cols).groupBy(*[f"c{k}" for k in range(len(cols))]).agg(F.count("*").alias("n"))
         return LeafCounter(self.spark, self.words, leaves).found(patterns)
 
+    def found(self, patterns: Sequence[Pattern]) -> DataFrame:
+        out = None
+        for table, some in self.plan([*dict.fromkeys(patterns)]).items():
+            got = self._scanned(some) if table is None else self._entered(table, some)
+            out = got if out is None else out.unionByName(got)
+        return self.spark.createDataFrame([], "pattern_id long, coverage long") if out is None else out
+
 
 class ConjunctiveCounter(PatternCounter):
     """Per-pattern baseline: one filtered count over the join for every pattern.
@@ -329,22 +387,18 @@ class JoinBitmapCounter(UniversalCounter):
 
         PatternCounter.__init__(self, spark, words)
         rows = assign_rids(joined(spec, tables), spec.names)
-        self.index = written(one_hot(_long(rows, words, "rid")), "join-bits")
-        self.rows = rows.count()
-        self.ones = {(r[0], r[1]): r[2] for r in self.index.groupBy("attr", "code").agg(F.sum(F.bitmap_count("bits"))).collect()}
+        self._use(written(blocked(one_hot(_long(rows, words, "rid")), words), "join-bits"), rows.count())
 
 
 def choose_counter(spark: SparkSession, spec: CoverageSpec, tables: Tables, leaf_budget: int = 2_000_000) -> PatternCounter:
     """Leaf summary while the leaf table is small, the leaf table itself up to a
     thousand times that, then universal arrays, or the join index for
-    many-to-many joins."""
-    leaves = leaf_rows(spec, tables)
+    many-to-many joins.  The raw join runs once: the leaf table is written
+    first and everything else is read from it."""
+    leaves = written(leaf_rows(spec, tables), f"leaves-{spec.name}")
     words = dictionary(spec, tables, leaves)
-    about = words.lattice.leaves
-    if about > leaf_budget:
-        about = min(about, leaves.agg(F.approx_count_distinct(F.struct(*spec.names))).first()[0])
+    about = leaves.count()
     if about <= leaf_budget * 1000:
-        own = written(leaves, f"leaves-{spec.name}")
-        return (SummaryCounter if about <= leaf_budget * 0.9 else LeafCounter)(spark, words, coded(own, words))
+        return (SummaryCounter if about <= leaf_budget else LeafCounter)(spark, words, coded(leaves, words))
     indexes = IndexSet.build(spec, tables, words)
-    return UniversalCounter(spark, indexes) if indexes.universal is not None else JoinIndexCounter(spark, indexes)
+    return UniversalCounter(spark, indexes) if indexes.universal_blocks is not None else JoinIndexCounter(spark, indexes)

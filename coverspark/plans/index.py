@@ -1,9 +1,9 @@
 """Row identifiers, join indexes and bit-array indexes.
 
 RIDs are dense and 1-based so that they can be bit positions.  A bit array is
-stored in blocks of 32,768 rows; blocks without a set bit are absent.  All
-blocks of one row range share a bucket number, so arrays are combined bucket
-by bucket and the row ranges are independent of each other.
+cut into blocks of 32,768 rows; blocks without a set bit are absent.  All
+blocks of one row range share a bucket number and are stored as one row
+(:mod:`.bits`), so arrays are combined where they lie.
 """
 
 from __future__ import annotations
@@ -15,6 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..storage import table_bytes, written
+from .bits import blocked, unblocked
 from .joins import Dictionary, Tables, narrow
 from .spec import CoverageSpec
 
@@ -25,7 +26,9 @@ def assign_rids(df: DataFrame, order: Sequence[str], rid: str = "rid") -> DataFr
     Range partitions are sorted and written once with their place inside the
     partition; the partition sizes (one number a partition) give the offsets.
     """
-    sorted_ = df.repartitionByRange(*[F.col(f"`{c}`") for c in order]).sortWithinPartitions(*[F.col(f"`{c}`") for c in order])
+    # the hash and the random number spread equal rows, which may be a third of all, over the ranges
+    spread = [F.xxhash64(*[F.col(f"`{c}`") for c in df.columns]), F.rand(11)]
+    sorted_ = df.repartitionByRange(*[F.col(f"`{c}`") for c in order], *spread).sortWithinPartitions(*[F.col(f"`{c}`") for c in order])
     mono = F.monotonically_increasing_id()
     kept = written(sorted_.select("*", F.shiftright(mono, 33).cast("int").alias("__part"), mono.bitwiseAND((1 << 33) - 1).alias("__at")), "rids")
     sizes = sorted(kept.groupBy("__part").count().collect())
@@ -67,7 +70,7 @@ def build_join_index(spec: CoverageSpec, rids: Rids) -> DataFrame:
 def cluster_join_index(ji: DataFrame, by: str) -> DataFrame:
     """A copy sorted by one table's RID: min-max statistics of its files then
     let a set of RIDs skip most of it."""
-    return written(ji.repartitionByRange(by).sortWithinPartitions(by), f"ji-{by}")
+    return written(ji.repartitionByRange(by, F.xxhash64(*ji.columns)).sortWithinPartitions(by), f"ji-{by}")
 
 
 def _long(frame: DataFrame, words: Dictionary, rid: str) -> DataFrame:
@@ -134,9 +137,25 @@ class IndexSet:
     words: Dictionary
     rids: Rids
     ji: DataFrame
-    universal: DataFrame | None
+    universal_blocks: DataFrame | None
     per_table: dict[str, DataFrame]
     millis: dict[str, int] = field(default_factory=dict)
+    clustered: dict[str, DataFrame] = field(default_factory=dict)
+
+    @property
+    def universal(self) -> DataFrame | None:
+        """The universal arrays one by one."""
+        return None if self.universal_blocks is None else unblocked(self.universal_blocks, self.words)
+
+    @property
+    def values(self) -> int:
+        return sum(map(len, self.words.values))
+
+    def entry(self, table: str) -> DataFrame:
+        """The join index clustered by a table's RID, made when first entered there."""
+        if table not in self.clustered:
+            self.clustered[table] = cluster_join_index(self.ji, f"rid_{table}")
+        return self.clustered[table]
 
     @classmethod
     def build(cls, spec: CoverageSpec, tables: Tables, words: Dictionary) -> "IndexSet":
@@ -148,12 +167,11 @@ class IndexSet:
         ji = written(build_join_index(spec, rids), "ji")
         t2 = time.perf_counter()
         star = not any(e.many for e in spec.edges)
-        universal = written(universal_index(spec, rids, words, ji), "universal", ["attr", "code", "bucket"]) if star else None
+        universal = written(blocked(universal_index(spec, rids, words, ji), words), "universal") if star else None
         per = {}
-        if not star:
-            for t in spec.tables:
-                if any(c in spec.names for c in rids.frames[t].columns):
-                    per[t] = written(one_hot_index(rids.frames[t], words, f"{t}.rid"), f"bits-{t}")
+        for t in spec.tables:
+            if any(c in spec.names for c in rids.frames[t].columns):
+                per[t] = written(blocked(one_hot_index(rids.frames[t], words, f"{t}.rid"), words), f"bits-{t}")
         t3 = time.perf_counter()
         return cls(spec, words, rids, ji, universal, per, {"rids": int(1e3 * (t1 - t0)), "join_index": int(1e3 * (t2 - t1)), "bit_arrays": int(1e3 * (t3 - t2))})
 
@@ -161,7 +179,8 @@ class IndexSet:
         """(structure, rows, bytes, build_ms)."""
         spark = self.ji.sparkSession
         rows = [("join_index", self.ji.count(), table_bytes(self.ji), self.millis["join_index"])]
-        arrays = [self.universal] if self.universal is not None else [*self.per_table.values()]
-        rows.append(("bit_arrays", sum(a.count() for a in arrays), sum(table_bytes(a) for a in arrays), self.millis["bit_arrays"]))
+        arrays = [*self.per_table.values()] if self.universal_blocks is None else [self.universal_blocks]
+        blocks = sum(a.agg(F.coalesce(F.sum(F.size("blocks")), F.lit(0))).first()[0] for a in arrays)
+        rows.append(("bit_arrays", blocks, sum(table_bytes(a) for a in arrays), self.millis["bit_arrays"]))
         rows.append(("row_identifiers", sum(f.count() for f in self.rids.frames.values()), sum(table_bytes(f) for f in self.rids.frames.values()), self.millis["rids"]))
         return spark.createDataFrame(rows, "structure string, rows long, bytes long, build_ms long")

@@ -334,8 +334,8 @@ def _source(spark: SparkSession, sf_dir: str) -> DataFrame:
     ix = indexes(spark, sf_dir, WORKLOADS["w1"])
     spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
     spark.dataSource.register(BitIndexSource)
-    folder = ix.universal.inputFiles()[0].rsplit("/", 1)[0]
-    df = spark.read.format("bitindex").option("path", folder.replace("file://", "")).load().filter("attr = 'ls'")
+    folder = written(ix.universal, "arrays", ["attr", "code", "bucket"]).inputFiles()[0].rsplit("/", 1)[0]
+    df = spark.read.format("bitindex").option("path", folder).load().filter("attr = 'ls'")
     return df.groupBy("attr", "code").agg(F.sum(F.bitmap_count("bits")).alias("n"))
 
 

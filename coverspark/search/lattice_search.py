@@ -41,21 +41,32 @@ class Result:
 
 
 class _Asked:
-    """Memoised counts and what they imply."""
+    """Memoised answers and what they imply.  With ``early`` the counter is
+    asked for statuses only, which it may settle before a count is complete."""
 
-    def __init__(self, counter: PatternCounter, tau: float | dict[int, int]):
-        self.counter, self.tau, self.known, self.stats = counter, tau, {}, SearchStats()
+    def __init__(self, counter: PatternCounter, tau: float | dict[int, int], early: bool = False):
+        self.counter, self.tau, self.early, self.known, self.stats = counter, tau, early, {}, SearchStats()
+
+    def _tau(self, p: Pattern) -> float:
+        return self.tau[layer(p)] if isinstance(self.tau, dict) else self.tau
 
     def ask(self, patterns: Iterable[Pattern]) -> None:
         new = [p for p in dict.fromkeys(patterns) if p not in self.known]
-        if new:
+        if not new:
+            return
+        if self.early:
+            by: dict[float, list[Pattern]] = {}
+            for p in new:
+                by.setdefault(self._tau(p), []).append(p)
+            for tau, some in by.items():
+                self.known |= self.counter.status_batch(some, tau)
+        else:
             self.known |= self.counter.count_batch(new)
-            self.stats.count_ops += len(new)
-            self.stats.rounds += 1
+        self.stats.count_ops += len(new)
+        self.stats.rounds += 1
 
     def covered(self, p: Pattern) -> bool:
-        t = self.tau[layer(p)] if isinstance(self.tau, dict) else self.tau
-        return self.known[p] >= t
+        return self.known[p] if self.early else self.known[p] >= self._tau(p)
 
 
 def topdown(a: _Asked, max_layer: int) -> dict[Pattern, float]:
@@ -71,12 +82,19 @@ def topdown(a: _Asked, max_layer: int) -> dict[Pattern, float]:
     return found
 
 
+#: leaves that a bottom-up search enumerates here; over more it refuses, and
+#: ``frames.bottom_up_search`` keeps them in tables
+MAX_LEAVES = 2_000_000
+
+
 def bottomup(a: _Asked, max_layer: int) -> dict[Pattern, float]:
     """From all leaves upwards; parents of uncovered nodes are asked next."""
     from itertools import product
 
     if max_layer < len(a.counter.lattice.cards):
         raise ValueError("bottom-up starts at the leaves")
+    if a.counter.lattice.leaves > MAX_LEAVES:
+        raise ValueError(f"{a.counter.lattice.leaves} leaves: bottom-up enumerates at most {MAX_LEAVES}")
     level, low = [*product(*[range(c) for c in a.counter.lattice.cards])], []
     while level:
         a.ask(level)
@@ -133,7 +151,8 @@ def priority(a: _Asked, max_layer: int, wp: float, wc: float, batch: int, comple
 
     Patterns that a known covered pattern implies are expanded without being
     counted; patterns under a found maximal one are dropped.  A batch holds no
-    pattern that dominates another of it, since one answer could settle both.
+    pattern that dominates another of it, since one answer could settle both;
+    one set aside for that comes back in the next round.
     ``complete=False`` drops implied patterns unexpanded and starts a climb at
     the parents, which loses answers; it is there to measure how many.
     """
@@ -160,6 +179,8 @@ def priority(a: _Asked, max_layer: int, wp: float, wc: float, batch: int, comple
 
     while heap:
         now: list[Pattern] = []
+        chosen: set[Pattern] = set()
+        over: set[Pattern] = set()  # what is more general than a chosen one
         aside = []
         while heap and len(now) < batch:
             s, k, p = heapq.heappop(heap)
@@ -170,10 +191,13 @@ def priority(a: _Asked, max_layer: int, wp: float, wc: float, batch: int, comple
                     a.stats.inferred += 1
                 if complete:
                     expand(p)
-            elif batch > 1 and any(_related(p, q) for q in now[-64:]):
+            elif batch > 1 and (p in over or any(g in chosen for g in generalizations(p))):
                 aside.append((s, k, p))
             else:
                 now.append(p)
+                if batch > 1:
+                    chosen.add(p)
+                    over.update(generalizations(p))
         for item in aside:
             heapq.heappush(heap, item)
         a.ask(now)
@@ -188,19 +212,16 @@ def priority(a: _Asked, max_layer: int, wp: float, wc: float, batch: int, comple
     return found
 
 
-def _related(p: Pattern, q: Pattern) -> bool:
-    one = all(x < 0 or x == y for x, y in zip(p, q))
-    return one or all(y < 0 or x == y for x, y in zip(p, q))
-
-
 def exhaustive(a: _Asked, max_layer: int) -> dict[Pattern, float]:
     """The definition, on every node; the only one for thresholds that fall with depth."""
     a.ask(p for p in a.counter.lattice.all_patterns() if layer(p) <= max_layer)
     return {p: n for p, n in a.known.items() if not a.covered(p) and all(a.covered(q) for q in parents(p))}
 
 
-def find_mups(counter: PatternCounter, tau: float | dict[int, int], method: str = "priority", batch: int = 1, wp: float = 1.0, wc: float = 0.0, max_layer: int | None = None) -> Result:
+def find_mups(counter: PatternCounter, tau: float | dict[int, int], method: str = "priority", batch: int = 1, wp: float = 1.0, wc: float = 0.0, max_layer: int | None = None, early: bool = False) -> Result:
     """All maximal uncovered patterns (of at most ``max_layer`` bound slots).
+    With ``early`` statuses are settled by :meth:`status_batch`, which stops a
+    count that cannot reach the threshold; the answers are counted at the end.
 
     ``tau`` may be one threshold or one per layer; the pruning searches refuse
     thresholds that fall with the layer, under which a covered pattern may have
@@ -208,10 +229,10 @@ def find_mups(counter: PatternCounter, tau: float | dict[int, int], method: str
     """
     if isinstance(tau, dict) and method != "exhaustive" and not monotone(tau):
         raise ValueError("thresholds that fall with depth break pruning: use method='exhaustive'")
-    a = _Asked(counter, tau)
+    a = _Asked(counter, tau, early)
     depth = len(counter.lattice.cards) if max_layer is None else max_layer
     if method in ("priority", "priority_incomplete"):
         found = priority(a, depth, wp, wc, batch, method == "priority")
     else:
         found = {"topdown": topdown, "bottomup": bottomup, "dive": dive, "exhaustive": exhaustive}[method](a, depth)
-    return Result(found, counter, a.stats)
+    return Result(counter.count_batch(found) if early else found, counter, a.stats)

@@ -1,15 +1,16 @@
 """An index folder as a Spark data source: ``format("bitindex")``.
 
-Reads the Parquet files of a bit-array index; equality filters on attr and
-code prune whole files by their statistics before any block is read.
+Reads the Parquet files of a bit-array index in any file system that the
+folder's URI names (file, hdfs, s3, gs); equality filters on attr and code
+prune whole files by their statistics before any block is read.
 """
 
 from __future__ import annotations
 
-import glob
 from collections.abc import Iterator
 
 import pyarrow as pa
+import pyarrow.fs as pafs
 import pyarrow.parquet as pq
 from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, InputPartition
 
@@ -21,7 +22,10 @@ class _File(InputPartition):
 
 class BitIndexReader(DataSourceReader):
     def __init__(self, path: str):
-        self.path, self.want = path.removeprefix("file:"), {}
+        self.path, self.want = path if "://" in path else "file://" + path.removeprefix("file:"), {}
+
+    def _folder(self) -> tuple[pafs.FileSystem, str]:
+        return pafs.FileSystem.from_uri(self.path)
 
     def pushFilters(self, filters):
         for f in filters:
@@ -30,11 +34,12 @@ class BitIndexReader(DataSourceReader):
             yield f  # Spark checks each row again
 
     def partitions(self):
-        files = sorted(glob.glob(f"{self.path}/*.parquet"))
-        return [_File(f) for f in files if self._may_hold(f)]
+        fs, folder = self._folder()
+        files = sorted(f.path for f in fs.get_file_info(pafs.FileSelector(folder)) if f.path.endswith(".parquet"))
+        return [_File(f) for f in files if self._may_hold(fs, f)]
 
-    def _may_hold(self, path: str) -> bool:
-        meta = pq.ParquetFile(path).metadata
+    def _may_hold(self, fs: pafs.FileSystem, path: str) -> bool:
+        meta = pq.ParquetFile(path, filesystem=fs).metadata
         for g in range(meta.num_row_groups):
             cols = {meta.row_group(g).column(c).path_in_schema: meta.row_group(g).column(c).statistics for c in range(meta.num_columns)}
             if all((s := cols.get(k)) is None or not s.has_min_max or s.min <= v <= s.max for k, v in self.want.items()):
@@ -42,7 +47,7 @@ class BitIndexReader(DataSourceReader):
         return False
 
     def read(self, partition: _File) -> Iterator[pa.RecordBatch]:
-        yield from pq.read_table(partition.path, columns=["attr", "code", "bucket", "bits"], filters=[(k, "==", v) for k, v in self.want.items()] or None).to_batches()
+        yield from pq.read_table(partition.path, filesystem=self._folder()[0], columns=["attr", "code", "bucket", "bits"], filters=[(k, "==", v) for k, v in self.want.items()] or None).to_batches()
 
 
 class BitIndexSource(DataSource):
