@@ -56,23 +56,3 @@ class Runs:
         stop = np.cumsum(size)
         at = np.repeat(first - (stop - size), size) + np.arange(int(stop[-1]))
         return self.ids[at], size
-
-
-class Bounded(dict):
-    """A dictionary that computes what it lacks.  When full it becomes the old
-    generation, from which entries still in use move over, so memory is bounded
-    and frequent pieces stay."""
-
-    def __init__(self, of: Callable[[str], object], limit: int):
-        super().__init__()
-        self.of, self.limit, self.old = of, limit, {}
-
-    def __missing__(self, key: str):
-        value = self.old.get(key, self)
-        if value is self:
-            value = self.of(key)
-        if len(self) >= self.limit:
-            self.old = dict(self)
-            self.clear()
-        self[key] = value
-        return value

@@ -4,6 +4,7 @@ import random
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
@@ -294,7 +295,6 @@ def test_token_files(spark, odd, empty, tmp_path):
 
     path = tokenizer_path("byte_bpe_50k.json")
     plain = Tokenizer.from_file(path)
-    plain.encode_special_tokens = True
     tokenids.write_ids(odd, f"file://{tmp_path}/ids", path)
     got = [r.asDict() for r in tokenids.ledger(spark, f"file://{tmp_path}/ids").orderBy("start").collect()]
     order = sorted(((r["doc_id"] is not None, r["doc_id"] or 0, r["text"] or "") for r in odd.collect()))
@@ -312,23 +312,87 @@ def test_token_files(spark, odd, empty, tmp_path):
 
 
 def test_byte_bpe_equals_the_library():
-    e = tokenids.ByteBpe(tokenizer_path("byte_bpe_50k.json"), 50, 50)
-    rng, signs = random.Random(12), "ab  \n\t'sé.,!1２ ñ'llX<|endoftext|>日😀"
-    for _ in range(4000):
-        t = "".join(rng.choice(signs) for _ in range(rng.randrange(14)))
-        assert np.frombuffer(e.ids(t), "<u4").tolist() == e.whole.encode(t, add_special_tokens=False).ids, repr(t)
+    path = tokenizer_path("byte_bpe_50k.json")
+    rng, signs = random.Random(12), "ab  \n\t\r'sévrellmdt.,!1２ ñ'LX日😀\u00a0\u3000\u0085٣́"
+    texts = ["".join(rng.choice(signs) for _ in range(rng.randrange(24))) for _ in range(8000)]
+    texts += ["a<|endoftext|>b", "a <|endoftext|> b", "<|endoftext|>", "", None, "''s", "'", "x're y've'll", " '", "'s" * 9, "x" * 30_000, " \n" * 5_000]
+    for limit in (40, 100_000):  # forgetting changes nothing
+        e = tokenids.ByteBpe(path, limit)
+        for a in range(0, len(texts), 500):
+            some = texts[a : a + 500]
+            ids, n = e.batch(pa.array(some, pa.string()))
+            stop = np.cumsum(n)
+            for t, z, k in zip(some, stop, n):
+                assert ids[z - k : z].tolist() == e.whole.encode(t or "", add_special_tokens=False).ids, repr(t)
+    assert all(len(x) == 0 for x in e.batch(pa.array([], pa.string())))
+
+
+def test_token_files_skip_by_metadata(spark, tmp_path):
+    """Row indexes and Bloom filters on the id stand in the files, and a lookup reads few of the rows."""
+    from pyarrow import orc
+
+    rows = spark.range(0, 60_000, 1, 4).select((F.col("id") * 2).alias("doc_id"), F.lit("some words").alias("text"))
+    path = f"file://{tmp_path}/ids"
+    tokenids.write_ids(rows, path, tokenizer_path("byte_bpe_50k.json"))
+    files = sorted(str(f) for f in tmp_path.glob("ids/*.orc"))
+    bounds = [(t["doc_id"][0].as_py(), t["doc_id"][-1].as_py()) for t in (orc.ORCFile(f).read(["doc_id"]) for f in files)]
+    assert all(a[1] < b[0] for a, b in zip(bounds, bounds[1:]))  # files do not overlap
+
+    def read(i: int) -> tuple[int, int]:
+        got = tokenids.read_ids(spark, path, F.col("doc_id") == i)
+        n = len(got.collect())
+        plan = got._jdf.queryExecution().executedPlan()
+        scan = plan.collectLeaves().apply(0)
+        scan = scan.child() if scan.nodeName() == "InputAdapter" else scan
+        return n, scan.metrics().apply("numOutputRows").value()
+
+    found, seen = read(60_002)
+    assert found == 1 and seen <= 10_000  # one row group of one file
+    absent, seen = read(60_003)  # inside the range of a file: only the Bloom filter can tell
+    assert absent == 0 and seen == 0
 
 
 def test_pieces_equal_the_library(odd, empty):
     path = tokenizer_path("piece_bpe_32k.model")
-    m = pieces.MergePieces(path, 50, 50)
     rng, signs = random.Random(13), "ab  the\n\té,.!1２▁<0x0A>日€😀 ing tion"
-    texts = ["".join(rng.choice(signs) for _ in range(rng.choice([2, 8, 30, 80]))) for _ in range(4000)] + [t or "" for t in odd_texts()]
-    for t in texts:
-        want = m.library.encode(t)
-        assert m.encode(t) == [*want, 2] and m.decode(want) == m.library.decode(want), repr(t)
-        assert m.digest(t) == (len(want) + 1, " ".join(map(str, [*want, 2])), m.library.decode(want)), repr(t)
-    m.verify()
+    texts = ["".join(rng.choice(signs) for _ in range(rng.choice([2, 8, 30, 80]))) for _ in range(4000)] + [t or "" for t in odd_texts()] + [" ", "▁", "  ", "x" * 3_000 + " ", None]
+    for limit in (50, 100_000):
+        m = pieces.MergePieces(path, limit)
+        for a in range(0, len(texts), 400):
+            some = texts[a : a + 400]
+            want = m.library.encode([t or "" for t in some])
+            ids, n = m.batch(pa.array(some, pa.string()))
+            assert n.tolist() == [len(w) for w in want] and ids.tolist() == [k for w in want for k in w]
+            assert m.decoded(ids, n).to_pylist() == m.library.decode(want)
+            assert not m.seen
+    # rows of ids that no text has: broken bytes, control and unknown pieces
+    rows = [[rng.choice([0, 1, 2, 3 + 0xC3, 3 + 0xA9, 3 + 0x20, 3 + 0xFF, 300, 5000, m.piece["▁"], m.piece["▁the"]]) for _ in range(rng.randrange(9))] for _ in range(3000)]
+    size = np.array([len(r) for r in rows])
+    assert m.decoded(np.array([k for r in rows for k in r], np.uint32), size).to_pylist() == [m.decode(r) for r in rows]
+    assert [m.decode(r) for r in rows] == m.library.decode(rows)
+
+
+def test_a_wrong_part_is_found_by_the_library():
+    m = pieces.MergePieces(tokenizer_path("piece_bpe_32k.model"))
+    m.rank = {p: -r for p, r in m.rank.items() if len(p) < 3}
+    with pytest.raises(AssertionError, match="differs"):
+        m.batch(pa.array(["some ordinary words"]))
+
+
+def test_the_agenda_merges_as_a_plain_search():
+    m = pieces.MergePieces(tokenizer_path("piece_bpe_32k.model"))
+    rng = random.Random(21)
+    for t in ["".join(rng.choice("theraindsto▁") for _ in range(rng.choice([1, 3, 9, 47, 48, 49, 200]))) for _ in range(300)]:
+        symbol = list(t)
+        while pairs := [(m.rank[a + b], k) for k, (a, b) in enumerate(zip(symbol, symbol[1:])) if a + b in m.rank]:
+            _, k = min(pairs)
+            symbol[k : k + 2] = [symbol[k] + symbol[k + 1]]
+        assert m.merge(t) == symbol
+
+
+def test_piece_tables(odd, empty):
+    path = tokenizer_path("piece_bpe_32k.model")
+    m = pieces.model(path)
     got = {r["doc_id"]: r for r in pieces.digests(odd, path).filter("doc_id is not null").collect()}
     for k, t in enumerate(odd_texts()):
         assert got[k]["decoded_sha256"] == hashlib.sha256(m.library.decode(m.library.encode(t or "")).encode()).hexdigest()
@@ -410,11 +474,13 @@ def test_added_tokens_are_cut_as_the_library_cuts_them(spark, tmp_path):
 
     path = tokenizer_path("byte_bpe_50k.json")
     untouched = Tokenizer.from_file(path)
-    rng, e = random.Random(16), tokenids.ByteBpe(path, 50, 50)
+    rng, e = random.Random(16), tokenids.ByteBpe(path, 50)
     signs = ["a", "b ", " ", "\n", "é", "<|endoftext|>", " <|endoftext|> ", "<|endoftext|", "|>", "日", "1", "'s"]
     texts = ["a<|endoftext|>b", *("".join(rng.choices(signs, k=rng.randrange(10))) for _ in range(3000))]
-    for t in texts:
-        assert np.frombuffer(e.ids(t), "<u4").tolist() == untouched.encode(t, add_special_tokens=False).ids, repr(t)
+    for a in range(0, len(texts), 100):
+        ids, n = e.batch(pa.array(texts[a : a + 100]))
+        for t, z, k in zip(texts[a : a + 100], np.cumsum(n), n):
+            assert ids[z - k : z].tolist() == untouched.encode(t, add_special_tokens=False).ids, repr(t)
     tokenids.write_ids(spark.createDataFrame([*enumerate(texts[:50])], "doc_id long, text string"), f"file://{tmp_path}/ids", path)
     got = {r["doc_id"]: r for r in tokenids.ledger(spark, f"file://{tmp_path}/ids").collect()}
     at = 0
