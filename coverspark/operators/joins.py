@@ -74,3 +74,18 @@ def anti_holes(domain: DataFrame, seen: DataFrame, key: str) -> DataFrame:
 def broadcast_if_small(df: DataFrame, max_rows: int = 100_000) -> DataFrame:
     """A broadcast hint only behind a count."""
     return F.broadcast(df) if df.limit(max_rows + 1).count() <= max_rows else df
+
+
+def join_counted(rows: DataFrame, table: DataFrame, keys: list[str], count: str, share: int = 10_000) -> DataFrame:
+    """``rows`` joined with ``table``, which has one row a key and tells in
+    ``count`` how many rows have it.
+
+    Keys with over 1/share of all these rows, which are fewer than ``share``
+    whatever the data, are broadcast, so a key that holds a third of all rows is
+    never sent to one task; what is left is shuffled, and none of it is hot.
+    ``table`` is read three times and should be a written one.
+    """
+    total = table.agg(F.coalesce(F.sum(count), F.lit(0))).first()[0]
+    heavy = F.broadcast(table.filter(F.col(count) > total / share))
+    light = table.filter(F.col(count) <= total / share)
+    return rows.join(heavy, keys).unionByName(rows.join(heavy.select(*keys), keys, "left_anti").join(light, keys))
