@@ -89,3 +89,10 @@ def join_counted(rows: DataFrame, table: DataFrame, keys: list[str], count: str,
     heavy = F.broadcast(table.filter(F.col(count) > total / share))
     light = table.filter(F.col(count) <= total / share)
     return rows.join(heavy, keys).unionByName(rows.join(heavy.select(*keys), keys, "left_anti").join(light, keys))
+
+
+def without_counted(rows: DataFrame, table: DataFrame, keys: list[str], count: str, share: int = 10_000) -> DataFrame:
+    """``rows`` whose key is not in ``table``, hot keys of which are broadcast as in :func:`join_counted`."""
+    total = table.agg(F.coalesce(F.sum(count), F.lit(0))).first()[0]
+    heavy = F.broadcast(table.filter(F.col(count) > total / share).select(*keys))
+    return rows.join(heavy, keys, "left_anti").join(table.filter(F.col(count) <= total / share).select(*keys), keys, "left_anti")
