@@ -131,6 +131,8 @@ class SummaryCounter(LeafCounter):
             who, inv = np.unique(ids, return_inverse=True)
             total = np.zeros(len(who), self.n.dtype)
             np.add.at(total, inv, self.n[rows])
+            if not self.exact:
+                total = total.round(6)  # the order of adding weights decides no status
             self.sums[mask] = dict(zip(who.tolist(), total.tolist()))
         return self.sums[mask]
 
@@ -383,11 +385,11 @@ class JoinBitmapCounter(UniversalCounter):
     """Conjunctive baseline on bit arrays of the materialized join's rows."""
 
     def __init__(self, spark: SparkSession, spec: CoverageSpec, tables: Tables, words: Dictionary):
-        from .index import assign_rids, one_hot, _long
+        from .index import assign_rids, one_hot, value_rows
 
         PatternCounter.__init__(self, spark, words)
         rows = assign_rids(joined(spec, tables), spec.names)
-        self._use(written(blocked(one_hot(_long(rows, words, "rid")), words), "join-bits"), rows.count())
+        self._use(written(blocked(one_hot(value_rows(rows, words, "rid")), words), "join-bits"), rows.count())
 
 
 def choose_counter(spark: SparkSession, spec: CoverageSpec, tables: Tables, leaf_budget: int = 2_000_000) -> PatternCounter:

@@ -73,7 +73,7 @@ def cluster_join_index(ji: DataFrame, by: str) -> DataFrame:
     return written(ji.repartitionByRange(by, F.xxhash64(*ji.columns)).sortWithinPartitions(by), f"ji-{by}")
 
 
-def _long(frame: DataFrame, words: Dictionary, rid: str) -> DataFrame:
+def value_rows(frame: DataFrame, words: Dictionary, rid: str) -> DataFrame:
     """(attr, code, rid), one row per non-null attribute value of a row."""
     own = [n for n in words.names if n in frame.columns]
     items = F.array(*[F.struct(F.lit(n).alias("attr"), words.code(n, F.col(n)).alias("code")) for n in own])
@@ -87,12 +87,12 @@ def one_hot(values: DataFrame) -> DataFrame:
 
 def one_hot_index(frame: DataFrame, words: Dictionary, rid: str) -> DataFrame:
     """Bit arrays of one table's attribute values over its own rows."""
-    return one_hot(_long(frame, words, rid))
+    return one_hot(value_rows(frame, words, rid))
 
 
 def rid_list_index(frame: DataFrame, words: Dictionary, rid: str) -> DataFrame:
     """The alternative to bit arrays: sorted RID lists per value and block."""
-    v = _long(frame, words, rid)
+    v = value_rows(frame, words, rid)
     return v.groupBy("attr", "code", F.bitmap_bucket_number("rid").alias("bucket")).agg(F.sort_array(F.collect_list("rid")).alias("rids"))
 
 
@@ -111,7 +111,7 @@ def universal_index(spec: CoverageSpec, rids: Rids, words: Dictionary, ji: DataF
         own = [c for c in f.columns if c in spec.names]
         if own:
             df = df.join(f.select(F.col(f"`{t}.rid`").alias(f"rid_{t}"), *own), f"rid_{t}")
-    return one_hot(_long(df.withColumnRenamed(f"rid_{spec.root}", "rid"), words, "rid"))
+    return one_hot(value_rows(df.withColumnRenamed(f"rid_{spec.root}", "rid"), words, "rid"))
 
 
 def cardinalities(index: DataFrame) -> DataFrame:

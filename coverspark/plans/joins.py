@@ -73,13 +73,15 @@ def narrow(spec: CoverageSpec, tables: Tables, table: str, extra: Sequence[Colum
     return df.select(*[F.col(k).alias(f"{table}.{k}") for k in keys], *own, *extra)
 
 
-def joined(spec: CoverageSpec, tables: Tables) -> DataFrame:
-    """The join over narrow frames: one column of text per attribute."""
-    df = narrow(spec, tables, spec.root)
+def joined(spec: CoverageSpec, tables: Tables, extra: dict[str, list[Column]] | None = None) -> DataFrame:
+    """The join over narrow frames: one column of text per attribute, and
+    ``extra`` columns of its tables as they are named there."""
+    extra = extra or {}
+    df = narrow(spec, tables, spec.root, extra.get(spec.root, ()))
     for e in spec.edges:
-        right = narrow(spec, tables, e.right)
+        right = narrow(spec, tables, e.right, extra.get(e.right, ()))
         df = df.join(right, F.col(f"`{e.left}.{e.left_key}`") == F.col(f"`{e.right}.{e.right_key}`"))
-    return df.select(*spec.names)
+    return df.select(*spec.names, *[F.col(f"`{c}`") for c in df.columns if "." not in c and c not in spec.names])
 
 
 def _counted(spec: CoverageSpec, df: DataFrame, key: str | None) -> DataFrame:

@@ -119,15 +119,6 @@ def q_ops(spec, tau, method, spark, sf_dir):
     return spark.createDataFrame([(r.stats.count_ops,)], "count_ops long")
 
 
-def q_ops_grid(spec, rates, methods, spark, sf_dir):
-    """Count operations of the searches over a grid of threshold rates."""
-    c = summary(spark, sf_dir, spec)
-    n = int(c.count(c.lattice.root))
-    taus = list(dict.fromkeys([threshold_rate(r, n) for r in rates] + [1]))
-    rows = measures.count_operations(c, taus, methods)
-    return spark.createDataFrame(rows, "tau int, method string, count_ops long, rounds long, inferred long, mups long, millis long")
-
-
 def q_weights(spec, tau, spark, sf_dir):
     """The priority search under several weights: equal answers, different work."""
     c = summary(spark, sf_dir, spec)
@@ -169,9 +160,9 @@ def _upto(counter: PatternCounter, bound: int):
 
 def _counter(kind: str, spec: CoverageSpec, spark: SparkSession, sf_dir: str) -> PatternCounter:
     tables, leaves, words = _leaves(spark, sf_dir, spec)
-    if kind in ("universal", "scan", "enter", "probe"):
+    if kind in ("universal", "scan", "enter", "probe", "entry"):
         ix = IndexSet.build(spec, tables, words)
-        return UniversalCounter(spark, ix) if kind == "universal" else JoinIndexCounter(spark, ix, kind)
+        return UniversalCounter(spark, ix) if kind == "universal" else JoinIndexCounter(spark, ix, "auto" if kind == "entry" else kind)
     if kind in ("join", "materialized", "clustered", "columnar_cache"):
         return ConjunctiveCounter(spark, spec, tables, words, kind)
     if kind == "joinbitmap":
@@ -201,8 +192,7 @@ def q_early_stop(spec, bound, tau, spark, sf_dir):
 
 def q_join_index(spec, spark, sf_dir):
     ji = build_join_index(spec, Rids.build(spec, load(spark, sf_dir, spec)))
-    cols = [F.countDistinct(c).alias(f"distinct_{c}") for c in ji.columns]
-    return ji.agg(F.count("*").alias("rows"), *cols, *[F.max(c).alias(f"max_{c}") for c in ji.columns])
+    return ji.agg(F.count("*").alias("rows"), *[F.countDistinct(c).alias(f"distinct_{c}") for c in ji.columns])
 
 
 def _join_index_sql(spec: CoverageSpec) -> str:
@@ -210,9 +200,7 @@ def _join_index_sql(spec: CoverageSpec) -> str:
     rid = {x: f"SELECT *, row_number() OVER () AS rid_{x} FROM {x}" for x in t}
     frm = f"({rid[t[0]]}) {t[0]}" + "".join(f" JOIN ({rid[e.right]}) {e.right} ON {e.left}.{e.left_key} = {e.right}.{e.right_key}" for e in spec.edges)
     one = ", ".join(f"count(DISTINCT rid_{x}) AS distinct_rid_{x}" for x in t)
-    # the largest identifier that joins depends on the row order; where all rows join it is the table's size
-    two = ", ".join(f"(SELECT count(*) FROM {x}) AS max_rid_{x}" for x in t)
-    return f"SELECT count(*) AS rows, {one}, {two} FROM {frm}"
+    return f"SELECT count(*) AS rows, {one} FROM {frm}"
 
 
 def q_universal(spec, spark, sf_dir):
@@ -270,14 +258,14 @@ def q_correlated_leaves(spec, rate, spark, sf_dir):
     return samplers.correlated_leaves(spec, load(spark, sf_dir, spec), rate)
 
 
-def _approx(spark, exact: SummaryCounter, leaves: DataFrame) -> SummaryCounter:
+def approximate(spark, exact: SummaryCounter, leaves: DataFrame) -> SummaryCounter:
     """A counter of estimated leaves over the exact lattice."""
     return SummaryCounter(spark, exact.words, coded(leaves.withColumn("n", F.col("n").cast("double")), exact.words))
 
 
 def q_correlated_mups(spec, rate, tau, spark, sf_dir):
     exact = summary(spark, sf_dir, spec)
-    got = find_mups(_approx(spark, exact, q_correlated_leaves(spec, rate, spark, sf_dir)), float(tau), "topdown").frame()
+    got = find_mups(approximate(spark, exact, q_correlated_leaves(spec, rate, spark, sf_dir)), float(tau), "topdown").frame()
     return got.withColumn("coverage", F.round("coverage", 6))
 
 
@@ -344,62 +332,6 @@ def q_bernoulli(rate, spark, sf_dir):
     return samplers.bernoulli_by_key(o, "o_orderkey", rate).groupBy("o_orderstatus").agg(F.count("*").alias("rows"), F.round(F.sum("w"), 6).alias("estimate"))
 
 
-def q_accuracy(spec, sampler, rates, taus, spark, sf_dir):
-    """Accuracy of maximal patterns and of statuses by sampler, rate and threshold."""
-    exact = summary(spark, sf_dir, spec)
-    rows = []
-    for rate in rates:
-        if sampler == "correlated":
-            leaves = q_correlated_leaves(spec, rate, spark, sf_dir)
-        elif sampler == "distinct":
-            leaves = distinct_leaves(spec, W8_STRATA, rate, spark, sf_dir)
-        else:
-            keys = {"w4": {"events": "event_id", "orders": "o_orderkey"}, "w8": {"lineitem": "l_orderkey"}}[spec.name]
-            leaves = samplers.sample_then_join(spec, load(spark, sf_dir, spec), keys, rate)
-        approx = _approx(spark, exact, written(leaves, "estimate"))
-        for tau in taus:
-            m = measures.mup_accuracy(set(find_mups(exact, tau, "topdown").mups), set(find_mups(approx, float(tau), "topdown").mups), exact.lattice.size)
-            c = measures.classification_accuracy(exact, approx, tau)
-            rows.append((sampler, rate, tau, m["accuracy"], m["precision"], m["recall"], m["f1"], m["jaccard"], c["accuracy"], c["false_covered"], c["false_uncovered"]))
-    return spark.createDataFrame(rows, "sampler string, rate double, tau long, mup_accuracy double, precision double, recall double, f1 double, jaccard double, class_accuracy double, false_covered long, false_uncovered long")
-
-
-def q_approx_time(spec, rates, tau, spark, sf_dir):
-    """Wall time of search and sampling by rate."""
-    import time
-
-    rows = []
-    for rate in [1.0, *rates]:
-        t = time.perf_counter()
-        leaves = q_leaves(spec, spark, sf_dir) if rate == 1.0 else q_correlated_leaves(spec, rate, spark, sf_dir)
-        leaves = written(leaves.withColumn("n", F.col("n").cast("double")), "leaves")
-        words = dictionary(spec, load(spark, sf_dir, spec), leaves)
-        t1 = time.perf_counter()
-        found = find_mups(SummaryCounter(spark, words, coded(leaves, words)), float(tau), "priority")
-        rows.append((rate, leaves.count(), int(1e3 * (t1 - t)), int(1e3 * (time.perf_counter() - t1)), len(found.mups)))
-    return spark.createDataFrame(rows, "rate double, leaves long, leaf_ms long, search_ms long, mups long")
-
-
-def q_choose_sampler(spark, sf_dir):
-    rows = []
-    for w in CORE:
-        kind, facts = samplers.choose_sampler(WORKLOADS[w], load(spark, sf_dir, WORKLOADS[w]))
-        rows.append((w, kind, float(facts.get("kept_share", 1.0))))
-    return spark.createDataFrame(rows, "workload string, sampler string, kept_share double")
-
-
-def q_join_size_ratio(rate, spark, sf_dir):
-    """Estimated over true join size: correlated, naive and rescaled independent samples."""
-    spec = WORKLOADS["w4"]
-    t = load(spark, sf_dir, spec)
-    true = leaf_rows(spec, t).agg(F.sum("n")).first()[0]
-    keys = {"events": "event_id", "orders": "o_orderkey"}
-    rows = []
-    for name, df in (("correlated", samplers.correlated_leaves(spec, t, rate)), ("independent", samplers.sample_then_join(spec, t, keys, rate, False)), ("independent_rescaled", samplers.sample_then_join(spec, t, keys, rate, True))):
-        rows.append((name, float(df.agg(F.coalesce(F.sum("n"), F.lit(0.0))).first()[0]) / true))
-    return spark.createDataFrame(rows, "sampler string, ratio double")
-
-
 def q_time_counts(spec, bounds, kinds, spark, sf_dir):
     """Mean milliseconds per counted pattern by counter and bound slots."""
     rows = []
@@ -469,7 +401,7 @@ def _fill() -> None:
     register("count_scan_w7_all_layers", partial(q_count, W["w7"], "scan", 4), oracles.patterns_up_to(W["w7"], 4))
     register("early_stop_w3", partial(q_early_stop, W["w3"], 3, 600), oracles.status_up_to(W["w3"], 3, 600))
     for w in ("w1", "w3", "w4", "w5"):
-        register(f"join_index_{w}", partial(q_join_index, W[w]), _join_index_sql(W[w]) if w in ("w1",) else None)
+        register(f"join_index_{w}", partial(q_join_index, W[w]), _join_index_sql(W[w]))
     for w in ("w2", "w3", "w5", "w8"):
         register(f"universal_{w}", partial(q_universal, W[w]), oracles.value_cardinalities(W[w]))
     for t in ("orders", "lineitem"):
@@ -478,11 +410,10 @@ def _fill() -> None:
     register("leaf_counts_by_expanded_join_w7", partial(q_joined_leaves, W["w7"]), oracles.leaves(W["w7"]))
     for w in ("w2", "w3", "w5"):
         register(f"index_stats_{w}", partial(q_index_stats, W[w]))
-    register("threshold_by_layer_w6", partial(q_by_layer, W["w6"], 100))
-    register("risk_report_w6", partial(q_report, W["w6"], 30))
+    register("threshold_by_layer_w6", partial(q_by_layer, W["w6"], 100), oracles.mups_by_layer(W["w6"], 100))
+    for w in ("w2", "w5", "w6"):
+        register(f"risk_report_{w}", partial(q_report, W[w], 30), oracles.risk_report(W[w], 30))
     register("priority_weights_w6", partial(q_weights, W["w6"], 1))
-    for w in ("w6", "w7", "w8", "w3"):
-        register(f"ops_grid_{w}", partial(q_ops_grid, W[w], (0.1, 0.01, 0.001), ["topdown", "bottomup", "dive", "priority"]))
     register("search_incomplete_w6", partial(q_search, W["w6"], 1, "priority_incomplete"))
     register("spark_cost_w6", partial(q_cost, W["w6"], 30))
     register("time_counts_w1", partial(q_time_counts, W["w1"], (1, 2), ("universal", "scan", "join", "materialized", "leafsum")))
@@ -505,13 +436,6 @@ def _fill() -> None:
         register(f"correlated_join_size_w4_{str(r).replace('.', '')}", partial(q_join_size, r), f"SELECT count(*) AS sample_join, count(*) / {r!r} AS estimate FROM events JOIN orders ON user_id = o_custkey WHERE {k1} AND {k2}")
     register("correlated_variance_w4", partial(q_variance, 0.1), f"WITH a AS (SELECT user_id AS v, count(*) AS f1 FROM events GROUP BY 1), b AS (SELECT o_custkey AS v, count(*) AS f2 FROM orders GROUP BY 1) SELECT CAST(sum(f1 * f1 * f2 * f2) AS BIGINT) AS squares, sum(f1 * f1 * f2 * f2) * {1 / 0.1 - 1!r} AS variance FROM a JOIN b USING (v)")
     register("sample_bernoulli_orders", partial(q_bernoulli, 0.1), f"SELECT o_orderstatus, count(*) AS rows, round(count(*) * 10.0, 6) AS estimate FROM orders WHERE {oracles.kept('o_orderkey', 0.1, 1220703125, 7)} GROUP BY 1")
-    register("accuracy_w4_correlated", partial(q_accuracy, W["w4"], "correlated", (0.1, 0.01), (957, 9562)))
-    register("accuracy_w4_bernoulli", partial(q_accuracy, W["w4"], "bernoulli", (0.1,), (957, 9562)))
-    register("accuracy_w8_distinct", partial(q_accuracy, W["w8"], "distinct", (0.1, 0.01, 0.001), (30, 600, 6000)))
-    register("accuracy_w8_bernoulli", partial(q_accuracy, W["w8"], "bernoulli", (0.1, 0.01), (30, 600, 6000)))
-    register("approx_time_w4", partial(q_approx_time, W["w4"], (0.1, 0.01), 957))
-    register("join_size_ratio_w4", partial(q_join_size_ratio, 0.1))
-    register("choose_sampler", q_choose_sampler)
 
 
 _fill()

@@ -355,7 +355,7 @@ SQL["recursive_layers"] = "WITH RECURSIVE t(layer, nodes) AS (SELECT 0, 1 UNION
 # ---- streams
 
 
-def _events(spark: SparkSession, sf_dir: str) -> DataFrame:
+def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The events as a stream over a folder of several files, in time order."""
     folder = shared_path(spark, "events-in")
     _table(spark, sf_dir, "events").repartitionByRange(4, "ts").write.parquet(folder)
@@ -364,7 +364,7 @@ def _events(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _stream_leaves(spark, sf_dir):
     dims = [(_table(spark, sf_dir, "customer"), "user_id", "c_custkey")]
-    s = streams.coded_stream(_events(spark, sf_dir), dims, ["event_type", "c_mktsegment"])
+    s = streams.coded_stream(event_stream(spark, sf_dir), dims, ["event_type", "c_mktsegment"])
     return streams.drained(streams.leaf_counts(s, ["event_type", "c_mktsegment"]), "complete", "leaves")
 
 
@@ -373,7 +373,7 @@ SQL["stream_leaf_counts"] = "SELECT event_type, c_mktsegment, count(*) AS n FROM
 
 
 def _stream_windows(slide, spark, sf_dir):
-    return streams.drained(streams.windowed_coverage(_events(spark, sf_dir), ["event_type"], "ts", "1 day", slide), "complete", "windows")
+    return streams.drained(streams.windowed_coverage(event_stream(spark, sf_dir), ["event_type"], "ts", "1 day", slide), "complete", "windows")
 
 
 QUERIES["stream_tumbling"] = partial(_stream_windows, None)
@@ -383,7 +383,7 @@ SQL["stream_sliding"] = "SELECT s AS start, s + INTERVAL 1 DAY AS stop, event_ty
 
 
 def _stream_dedup(spark, sf_dir):
-    twice = _events(spark, sf_dir)
+    twice = event_stream(spark, sf_dir)
     return streams.drained(streams.deduplicated(twice.unionByName(twice), "event_id", "ts", "40 days").select("event_id"), "append", "once").agg(F.count("*").alias("n"), F.countDistinct("event_id").alias("ids"))
 
 
@@ -392,7 +392,7 @@ SQL["stream_dedup"] = "SELECT count(*) AS n, count(DISTINCT event_id) AS ids FRO
 
 
 def _stream_sessions(spark, sf_dir):
-    return streams.drained(streams.session_coverage(_events(spark, sf_dir), "user_id", "ts", "6 hours", "40 days"), "complete", "sessions").groupBy("user_id").agg(F.count("*").alias("sessions"), F.sum("n").alias("n"))
+    return streams.drained(streams.session_coverage(event_stream(spark, sf_dir), "user_id", "ts", "6 hours", "40 days"), "complete", "sessions").groupBy("user_id").agg(F.count("*").alias("sessions"), F.sum("n").alias("n"))
 
 
 QUERIES["stream_sessions"] = _stream_sessions
@@ -400,7 +400,7 @@ SQL["stream_sessions"] = "SELECT user_id, CAST(sum(CASE WHEN far THEN 1 ELSE 0 E
 
 
 def _stream_pairs(spark, sf_dir):
-    e = _events(spark, sf_dir)
+    e = event_stream(spark, sf_dir)
     return streams.drained(streams.interval_pairs(e, e, "user_id", "ts", "10 minutes", "40 days"), "append", "pairs")
 
 

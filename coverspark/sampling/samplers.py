@@ -12,8 +12,10 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..plans.joins import Tables, leaf_rows
+from ..operators.joins import join_counted
+from ..plans.joins import Tables, joined, leaf_rows
 from ..plans.spec import CoverageSpec
+from ..storage import written
 
 
 @dataclass(frozen=True)
@@ -62,8 +64,15 @@ def sample_then_join(spec: CoverageSpec, tables: Tables, keys: dict[str, str], r
     return leaf_rows(spec, cut).withColumn("n", F.col("n") * F.lit(scale))
 
 
-def join_then_sample(joined: DataFrame, rate: float, seed: int = 42) -> DataFrame:
-    return bernoulli_sample(joined, rate, seed)
+def join_then_sample(spec: CoverageSpec, tables: Tables, keys: dict[str, str], rate: float, params: HashParams = HashParams(1220703125, 7)) -> DataFrame:
+    """Leaf estimates from rows of the whole join, each kept by a hash of its
+    parts' row keys (numbers below 2**20): what a sample costs that loses nothing to the join."""
+    extra = {t: [F.col(k).cast("long").alias(f"__{t}")] for t, k in keys.items()}
+    name = F.lit(0).cast("long")
+    for t in keys:
+        name = name * F.lit(1009) + F.col(f"__{t}")
+    rows = joined(spec, tables, extra).filter(params.keep(F.pmod(name, F.lit(2147483647)), rate))
+    return rows.groupBy(*spec.names).agg((F.count("*") * F.lit(1.0 / rate)).alias("n"))
 
 
 def correlated_tables(spec: CoverageSpec, tables: Tables, rate: float, params: HashParams = HashParams()) -> tuple[Tables, float]:
@@ -119,21 +128,28 @@ def distinct_sample(df: DataFrame, strata: Sequence[str], key: Column, rate: flo
 
     Large strata are thinned by the rank hash before they are ranked, so no
     stratum is sorted whole; a stratum that keeps too few is ranked unthinned.
+    Frequencies of hot strata are broadcast, so their rows are thinned where they lie.
     """
     if not 0 < rate <= 0.1:
         raise ValueError("rate must be in (0, 0.1]")
-    strata = [*strata]
-    freq = df.groupBy(*strata).agg(F.count("*").alias("stratum_freq"))
+    strata, at = [*strata], ["__g1", "__g2"]
+    nulls = sum((F.when(F.col(c).isNull(), 1 << k).otherwise(0) for k, c in enumerate(strata)), F.lit(0))
+    name = {a: F.xxhash64(F.lit(k), nulls, *strata) for k, a in enumerate(at)}  # null is a value of a stratum
+    h = _rank_hash(key, seed)
+    own = df.withColumns({**name, "__h": h, "__tail": tail.keep(key, rate)})
+    share = F.conv(F.substring("__h", 1, 8), 16, 10).cast("double") / float(1 << 32)
     limit = f + s / rate
-    own = df.join(freq, strata).withColumns({"__h": _rank_hash(key, seed), "__tail": tail.keep(key, rate)})
+    freq = written(own.groupBy(*at).agg(F.count("*").alias("stratum_freq")), "strata")
     regime = F.when(F.col("stratum_freq") <= f, 1).when(F.col("stratum_freq") <= limit, 2).otherwise(3)
-    own = own.withColumn("regime", regime)
-    share = F.conv(F.substring("__h", 1, 8), 16, 10).cast("double") / float(1 << 32)
-    want = F.when(F.col("regime") == 3, F.lit(f)).otherwise(F.lit(f + s))
-    thin = share < 4.0 * want / F.col("stratum_freq")
-    safe = own.groupBy(*strata).agg((F.sum(F.when(thin, 1).otherwise(0)) >= F.min(F.least(want, F.col("stratum_freq")))).alias("__safe"))
-    cand = own.join(safe, strata).withColumn("__rankable", thin | ~F.col("__safe"))
-    ranked = cand.filter("__rankable").withColumn("__rank", F.row_number().over(Window.partitionBy(*strata).orderBy("__h", *[F.col(c) for c in df.columns])))
+    want = F.when(regime == 3, F.lit(f)).otherwise(F.lit(f + s))
+    freq = freq.withColumns({"regime": regime, "__cut": 4.0 * want / F.col("stratum_freq"), "__want": want})
+    # narrow rows tell which of the large strata keep enough rows once thinned
+    few = join_counted(own.select(*at, share.alias("__share")), freq.filter("__cut < 1"), at, "stratum_freq").filter("__share < __cut")
+    enough = few.groupBy(*at).agg(F.count("*").alias("__left"))
+    table = freq.join(enough, at, "left").withColumn("__safe", (F.col("__cut") >= 1) | (F.coalesce("__left", F.lit(0)) >= F.col("__want")))
+    table = written(table.select(*at, "stratum_freq", "regime", "__cut", "__safe"), "strata")
+    cand = join_counted(own, table, at, "stratum_freq").withColumn("__rankable", (share < F.col("__cut")) | ~F.col("__safe"))
+    ranked = cand.filter("__rankable").withColumn("__rank", F.row_number().over(Window.partitionBy(*at).orderBy("__h", *[F.col(c) for c in df.columns])))
     others = cand.filter("not __rankable and regime = 3 and __tail").withColumn("__rank", F.lit(1 << 30))
     rows = ranked.unionByName(others)
     kept = rows.filter((F.col("regime") == 1) | ((F.col("regime") == 2) & (F.col("__rank") <= f + s)) | ((F.col("regime") == 3) & ((F.col("__rank") <= f) | F.col("__tail"))))
@@ -144,7 +160,7 @@ def distinct_sample(df: DataFrame, strata: Sequence[str], key: Column, rate: flo
     else:
         second = F.when(behind, F.greatest(F.lit(1.0), (n - f) / s)).otherwise(1.0)
     w = F.when(F.col("regime") == 1, 1.0).when(F.col("regime") == 2, second).otherwise(F.when(behind, 1.0 / rate).otherwise(1.0))
-    return kept.withColumn("w", w).drop("__h", "__tail", "__rank", "__safe", "__rankable")
+    return kept.withColumn("w", w).drop("__h", "__tail", "__rank", "__cut", "__safe", "__rankable", *at)
 
 
 def strata_for(spec: CoverageSpec) -> list[Column]:
@@ -185,17 +201,43 @@ def ht_interval(counts: DataFrame, z: float = 1.96) -> DataFrame:
 
 
 def reservoir_variance(freq: Column, f: int, s: int) -> Column:
-    """Exact variance of a stratum's count of any one half-and-half split is
-    bounded by that of drawing s of freq - f without replacement."""
+    """The largest variance of the estimated count of any part of a stratum:
+    ``s`` of its ``freq - f`` rows are drawn without replacement, and a part
+    that holds half of them varies most."""
     m = freq - f
     return F.when(m > s, m * (m - s) / s * 0.25 * m / F.greatest(m - 1, F.lit(1))).otherwise(0.0)
 
 
-def choose_sampler(spec: CoverageSpec, tables: Tables, f: int = 15, s: int = 15) -> tuple[str, dict[str, float]]:
+def sample_ratio(kept: DataFrame, whole: DataFrame) -> float:
+    return kept.count() / max(1, whole.count())
+
+
+def estimator_study(left: DataFrame, right: DataFrame, left_key: str, right_key: str, rates: Sequence[float], seeds: int) -> DataFrame:
+    """(rate, seeds, true_size, mean, bias, spread, expected_spread) of the
+    correlated estimate of a join's size over independent hashes.
+
+    Both sides are counted by key once; every seed is a filter over the
+    matching keys, so all seeds and rates are one job.
+    """
+    a = left.groupBy(F.col(left_key).alias("v")).agg(F.count("*").alias("f1"))
+    b = right.groupBy(F.col(right_key).alias("v")).agg(F.count("*").alias("f2"))
+    both = a.join(b, "v").select("v", (F.col("f1") * F.col("f2")).alias("n"))
+    draws = [(r, i, HashParams(1103515245 + 2 * i, 12345 + i)) for r in rates for i in range(seeds)]
+    hit = F.array(*[F.struct(F.lit(r).alias("rate"), F.lit(i).alias("seed"), F.coalesce(h.keep(F.col("v"), r), F.lit(False)).cast("long").alias("on")) for r, i, h in draws])
+    each = both.select("n", F.explode(hit).alias("d")).groupBy("d.rate", "d.seed").agg((F.sum(F.col("n") * F.col("d.on")) / F.col("d.rate")).alias("estimate"))
+    facts = both.agg(F.sum("n").alias("true_size"), F.sum(F.col("n") * F.col("n")).alias("squares"))
+    got = each.groupBy("rate").agg(F.count("*").alias("seeds"), F.avg("estimate").alias("mean"), F.stddev_samp("estimate").alias("spread"))
+    expected = F.sqrt((1 / F.col("rate") - 1) * F.col("squares"))
+    return got.crossJoin(F.broadcast(facts)).select("rate", "seeds", "true_size", "mean", (F.col("mean") / F.col("true_size") - 1).alias("bias"), "spread", expected.alias("expected_spread"))
+
+
+def choose_sampler(spec: CoverageSpec, tables: Tables, f: int = 15, s: int = 15, exact: bool = False) -> tuple[str, dict[str, float]]:
     """'correlated' for many-to-many joins and where stratifying by the join
-    key would keep most rows; 'distinct' otherwise.  Uses one sketch pass."""
+    key would keep most rows; 'distinct' otherwise.  Counts the strata in one
+    pass, by a sketch unless ``exact``."""
     if any(e.many for e in spec.edges):
         return "correlated", {}
-    row = tables[spec.root].agg(F.approx_count_distinct(F.struct(*strata_for(spec))).alias("k"), F.count("*").alias("n")).first()
+    marks = F.struct(*strata_for(spec))
+    row = tables[spec.root].agg((F.count_distinct(marks) if exact else F.approx_count_distinct(marks)).alias("k"), F.count("*").alias("n")).first()
     kept = min(1.0, row["k"] * (f + s) / max(1, row["n"]))
     return ("distinct" if kept < 0.5 else "correlated"), {"strata": row["k"], "rows": row["n"], "kept_share": kept}

@@ -104,45 +104,54 @@ def bottomup(a: _Asked, max_layer: int) -> dict[Pattern, float]:
     return {p: a.known[p] for p in low if all(a.covered(q) for q in parents(p))}
 
 
-def dive(a: _Asked, max_layer: int) -> dict[Pattern, float]:
-    """Depth first; an uncovered node is followed up to the maximal ones over it."""
+def dive(a: _Asked, max_layer: int, batch: int = 1) -> dict[Pattern, float]:
+    """Depth first, ``batch`` nodes of the stack at a time; an uncovered node is
+    followed up to the maximal ones over it."""
     found: dict[Pattern, float] = {}
     stack = [a.counter.lattice.root]
     while stack:
-        p = stack.pop()
-        if dominated_by(p, found.keys()):
-            a.stats.inferred += 1
-            continue
-        a.ask([p])
-        if a.covered(p):
-            if layer(p) < max_layer:
+        now: list[Pattern] = []
+        while stack and len(now) < batch:
+            p = stack.pop()
+            if dominated_by(p, found.keys()):
+                a.stats.inferred += 1
+            else:
+                now.append(p)
+        a.ask(now)
+        low = []
+        for p in reversed(now):
+            if not a.covered(p):
+                low.append(p)
+            elif layer(p) < max_layer:
                 stack += reversed(a.counter.lattice.own_children(p))
-        else:
-            _climb(a, p, found, set())
+        _climb(a, low, found, set())
     return found
 
 
-def _climb(a: _Asked, start: Pattern, found: dict[Pattern, float], known_up: set[Pattern], itself: bool = True) -> list[Pattern]:
-    """Adds every maximal uncovered pattern over ``start``, itself included if
-    ``itself``; returns the covered nodes met.  Parents known to be covered are not asked."""
-    stack, seen, met = [start], {start}, []
-    while stack:
-        p = stack.pop()
-        unknown = [q for q in parents(p) if q not in known_up and q not in a.known]
-        a.stats.inferred += sum(q in known_up and q not in a.known for q in parents(p))
-        a.ask(unknown)
-        low = []
-        for q in parents(p):
-            if q in known_up or a.covered(q):
-                met.append(q)
-            else:
-                low.append(q)
-        if not low and (itself or p != start):
-            found[p] = a.known[p]
-        for q in low:
-            if q not in seen:
-                seen.add(q)
-                stack.append(q)
+def _climb(a: _Asked, starts: list[Pattern], found: dict[Pattern, float], known_up: set[Pattern], themselves: bool = True) -> list[Pattern]:
+    """Adds every maximal uncovered pattern over the uncovered ``starts``,
+    these included if ``themselves``; returns the covered nodes met.  A layer
+    is asked at a time; parents known to be covered are not asked."""
+    level, seen, met, first = [*dict.fromkeys(starts)], set(starts), [], set(starts)
+    while level:
+        over = [q for p in level for q in parents(p)]
+        a.stats.inferred += sum(q in known_up and q not in a.known for q in over)
+        a.ask(q for q in over if q not in known_up)
+        above = []
+        for p in level:
+            low = []
+            for q in parents(p):
+                if q in known_up or a.covered(q):
+                    met.append(q)
+                else:
+                    low.append(q)
+            if not low and (themselves or p not in first):
+                found[p] = a.known[p]
+            for q in low:
+                if q not in seen:
+                    seen.add(q)
+                    above.append(q)
+        level = above
     return met
 
 
@@ -205,10 +214,9 @@ def priority(a: _Asked, max_layer: int, wp: float, wc: float, batch: int, comple
             if a.covered(p):
                 settle(p)
                 expand(p)
-        for p in now:
-            if not a.covered(p) and not dominated_by(p, found.keys()):
-                for q in _climb(a, p, found, up, complete):
-                    settle(q)
+        low = [p for p in now if not a.covered(p) and not dominated_by(p, found.keys())]
+        for q in _climb(a, low, found, up, complete):
+            settle(q)
     return found
 
 
@@ -233,6 +241,8 @@ def find_mups(counter: PatternCounter, tau: float | dict[int, int], method: str
     depth = len(counter.lattice.cards) if max_layer is None else max_layer
     if method in ("priority", "priority_incomplete"):
         found = priority(a, depth, wp, wc, batch, method == "priority")
+    elif method == "dive":
+        found = dive(a, depth, batch)
     else:
-        found = {"topdown": topdown, "bottomup": bottomup, "dive": dive, "exhaustive": exhaustive}[method](a, depth)
+        found = {"topdown": topdown, "bottomup": bottomup, "exhaustive": exhaustive}[method](a, depth)
     return Result(counter.count_batch(found) if early else found, counter, a.stats)

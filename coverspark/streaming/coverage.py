@@ -68,11 +68,19 @@ def interval_pairs(left: DataFrame, right: DataFrame, key: str, ts: str, within:
     return a.join(b, on).select("a_id", "b_id")
 
 
+SAMPLED = "stratum string, seen long, kind string, id long, w double"
+
+
 class _Stratum(StatefulProcessor):
     """The one-pass stratified sampler: the first rows, a reservoir by hash
-    rank, then a hash share.  State per stratum is bounded by the reservoir."""
+    rank, then a hash share.  State per stratum is bounded by the reservoir.
+
+    Rows that are in for good ('passed') come out when they are met; the
+    reservoir as it now stands comes out with each batch, under the number of
+    rows seen, and replaces what came out before.
+    """
 
-    def __init__(self, first: int, reservoir: int, rate: float, ttl_ms: int):
+    def __init__(self, first: int, reservoir: int, rate: float, ttl_ms: int | None):
         self.first, self.size, self.rate, self.ttl = first, reservoir, rate, ttl_ms
 
     def init(self, handle: StatefulProcessorHandle) -> None:
@@ -81,34 +89,59 @@ class _Stratum(StatefulProcessor):
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
         n = self.seen.get()[0] if self.seen.exists() else 0
-        ids, held = [], [tuple(r) for r in self.kept.get()] if self.kept.exists() else []
-        limit = self.first + self.size / self.rate
+        passed, held = [], [tuple(r) for r in self.kept.get()] if self.kept.exists() else []
+        limit = int(self.first + self.size / self.rate)
         for df in rows:
             for i, h in zip(df["id"].tolist(), df["h"].tolist()):
                 n += 1
                 if n <= self.first:
-                    ids.append((i, 1.0))
-                elif n > limit and h < self.rate * (1 << 31):
-                    ids.append((i, 1 / self.rate))
+                    passed.append((i, 1.0))
                 elif n <= limit:
-                    held = sorted([*held, (i, h)], key=lambda x: (x[1], x[0]))[: self.size]
+                    held.append((i, h))
+                elif h < self.rate * (1 << 31):
+                    passed.append((i, 1 / self.rate))
+            held = sorted(held, key=lambda x: (x[1], x[0]))[: self.size]
         self.seen.update((n,))
         if held:
             self.kept.put(held)
-        total = [i for i, _ in held]
-        weight = max(1.0, (min(n, limit) - self.first) / self.size) if held else 0.0
-        yield pd.DataFrame({"stratum": [key[0]], "seen": [n], "passed": [len(ids)], "reservoir": [len(total)], "reservoir_weight": [weight]})
+        weight = max(1.0, (min(n, limit) - self.first) / self.size)
+        out = [("passed", i, w) for i, w in passed] + [("reservoir", i, weight) for i, _ in held]
+        yield pd.DataFrame([(key[0], n, *r) for r in out], columns=["stratum", "seen", "kind", "id", "w"])
 
     def close(self) -> None:
         pass
 
 
-def distinct_sample_stream(stream: DataFrame, stratum: str, row_id: str, first: int = 15, reservoir: int = 15, rate: float = 0.1, ttl_ms: int = 86_400_000) -> DataFrame:
-    """(stratum, seen, passed, reservoir, reservoir_weight) after each batch."""
-    rows = stream.select(F.col(stratum).cast("string").alias("stratum"), F.col(row_id).alias("id"), F.pmod(F.xxhash64(F.lit(9), F.col(row_id)), F.lit(1 << 31)).alias("h"))
-    return rows.groupBy("stratum").transformWithStateInPandas(
-        _Stratum(first, reservoir, rate, ttl_ms), "stratum string, seen long, passed long, reservoir long, reservoir_weight double", "Update", "ProcessingTime"
-    )
+def distinct_sample_stream(stream: DataFrame, stratum: str, row_id: str, first: int = 15, reservoir: int = 15, rate: float = 0.1, ttl_ms: int | None = None) -> DataFrame:
+    """The rows that :class:`_Stratum` lets out of a stream in one pass, in the
+    columns of ``SAMPLED``; :func:`settled_sample` makes a weighted sample of them.
+    Needs the RocksDB state store (:func:`sampled`)."""
+    rows = stream.select(F.col(stratum).cast("string").alias("stratum"), F.col(row_id).cast("long").alias("id"), F.pmod(F.xxhash64(F.lit(9), F.col(row_id)), F.lit(1 << 31)).alias("h"))
+    return rows.groupBy("stratum").transformWithStateInPandas(_Stratum(first, reservoir, rate, ttl_ms), SAMPLED, "Update", "None")
+
+
+def settled_sample(out: DataFrame) -> DataFrame:
+    """(stratum, seen, id, w): the weighted sample that a stream's output so far
+    amounts to: all rows that passed, and each stratum's last reservoir."""
+    last = out.groupBy("stratum").agg(F.max("seen").alias("last"))
+    rows = out.join(last, "stratum").filter((F.col("kind") == "passed") | (F.col("seen") == F.col("last")))
+    return rows.select("stratum", F.col("last").alias("seen"), "id", "w")
+
+
+def sampled(stream: DataFrame, label: str = "sample") -> DataFrame:
+    """Runs the sampler's stream over all that is available, each batch written
+    to its own folder (a batch done twice replaces itself), and settles it."""
+    spark = stream.sparkSession
+    store = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(store)
+    spark.conf.set(store, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    out, state = shared_path(spark, label), shared_path(spark, f"{label}-state")
+    try:
+        q = stream.writeStream.outputMode("update").foreachBatch(lambda df, epoch: df.write.mode("overwrite").parquet(f"{out}/e={epoch:09d}")).option("checkpointLocation", state).trigger(availableNow=True).start()
+        q.awaitTermination()
+    finally:
+        spark.conf.set(store, before)
+    return settled_sample(spark.read.schema(SAMPLED).parquet(f"{out}/*"))
 
 
 def coded_stream(stream: DataFrame, dims: list[tuple[DataFrame, str, str]], names: list[str]) -> DataFrame:
