@@ -10,6 +10,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..operators.joins import join_counted
 from .common import row_keys, written
 
 # fixed values: the white space stripped from lines, and the letters that are lower-cased
@@ -28,7 +29,8 @@ def _lines(text: Column) -> Column:
 
 
 def shared_lines(docs: DataFrame, id_col: str, text_col: str, min_docs: int, min_chars: int) -> tuple[DataFrame, DataFrame]:
-    """(every keyed line's row keys, place and hashes; the hashes over the threshold).
+    """(every keyed line's row keys, place and hashes; the hashes over the
+    threshold with the number of lines that have them).
 
     A document is an id; rows without an id are documents by their text.
     """
@@ -38,8 +40,8 @@ def shared_lines(docs: DataFrame, id_col: str, text_col: str, min_docs: int, min
     doc = F.when(F.col(id_col).isNull(), k1).otherwise(F.xxhash64(F.lit(3), F.col(id_col).cast("string")))
     rows = docs.select(k1.alias("k1"), k2.alias("k2"), doc.alias("doc"), F.posexplode(hashed).alias("place", "h"))
     lines = written(rows.filter("h IS NOT NULL").select("k1", "k2", "doc", "place", "h.h1", "h.h2"), "lines")
-    counts = lines.select("doc", "h1", "h2").distinct().groupBy("h1", "h2").agg(F.count("*").alias("docs"))
-    return lines, counts.filter(F.col("docs") >= min_docs).select("h1", "h2")
+    counts = lines.groupBy("doc", "h1", "h2").agg(F.count("*").alias("lines")).groupBy("h1", "h2").agg(F.count("*").alias("docs"), F.sum("lines").alias("lines"))
+    return lines, written(counts.filter(F.col("docs") >= min_docs).select("h1", "h2", "lines"), "shared-lines")
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_docs: int = 10, min_chars: int = 1, keep: list[str] | None = None) -> DataFrame:
@@ -53,7 +55,7 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     columns are joined under a struct.
     """
     lines, hot = shared_lines(docs, id_col, text_col, min_docs, min_chars)
-    lost = lines.join(hot, ["h1", "h2"]).groupBy("k1", "k2").agg(F.collect_set("place").alias("lost"))
+    lost = join_counted(lines.select("k1", "k2", "place", "h1", "h2"), hot, ["h1", "h2"], "lines").groupBy("k1", "k2").agg(F.collect_set("place").alias("lost"))
     k1, k2 = row_keys(id_col, text_col)
     rows = docs.select(k1.alias("k1"), k2.alias("k2"), F.struct(*[F.col(f"`{c}`") for c in (keep or [id_col])]).alias("row"), F.col(text_col).alias("text"))
     both = rows.join(lost, ["k1", "k2"], "left")
