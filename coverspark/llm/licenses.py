@@ -3,9 +3,9 @@
 All rolling word k-gram hashes of all texts are joined with the positions of
 the same grams in the templates.  Hits of one document and template with one
 offset between text and template lie on a diagonal; hits that follow each
-other on it form spans, spans on neighbouring diagonals (an inserted or
-missing word) merge, and a span is verified by a second hash of its grams and
-by the share of the template that it covers.
+other on it form spans, spans on neighbouring diagonals (inserted or missing words)
+merge, and a span is verified by a second hash of its grams and by the share
+of the template that it covers.
 """
 
 from __future__ import annotations
@@ -109,8 +109,11 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", base:
     texts: (id, key, copies, n_words), one row for each id and text.
     spans: (id, key, template, label, is_base, start, words, score), one row a
     verified span.  A base phrase counts only if it is whole and consecutive;
-    another template counts from ``min_cover`` of its grams on, over diagonals
-    at most ``max_shift`` words apart.  A null text has no words.
+    another template counts from ``min_cover`` of its grams on: a diagonal that
+    reaches it is a span with what diagonals at most ``max_shift`` words off
+    add, and where none does, the diagonals from one on to ``2 * max_shift``
+    words further are taken together, so no span is longer than that.  A null text
+    has no words.
     """
     spark = docs.sparkSession
     known = template_grams(base | templates)
@@ -125,18 +128,27 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", base:
     found = hits.filter("template >= 0").select("id", "key", "template", "diagonal", "places").join(F.broadcast(facts), "template")
     whole = found.filter("is_base").filter(F.size("places") == F.col("size") - GRAM + 1)
     exact = whole.select("id", "key", "template", "label", "is_base", F.col("diagonal").cast("long").alias("start"), F.col("size").alias("words"), F.lit(1.0).alias("score"))
+    spread = 2 * max_shift
+    near = found.filter(~F.col("is_base")).withColumn("grams", F.col("size") - GRAM + 1)
     line = Window.partitionBy("id", "key", "template").orderBy("diagonal")
-    near = found.filter(~F.col("is_base")).withColumn("new", F.when(F.col("diagonal") - F.lag("diagonal").over(line) <= max_shift, 0).otherwise(1))
-    near = near.withColumn("group", F.sum("new").over(line))
-    merged = near.groupBy("id", "key", "template", "label", "size", "group").agg(
-        F.size(F.array_distinct(F.flatten(F.collect_list("places")))).alias("covered"),
-        F.min(F.col("diagonal") + F.array_min("places")).alias("start"),
-        F.max(F.col("diagonal") + F.array_max("places") + GRAM).alias("stop"),
-    )
-    score = F.col("covered") / (F.col("size") - GRAM + 1)
-    # the span may not be much longer than the template: its votes must stand together
-    loose = merged.filter((score >= min_cover) & (F.col("stop") - F.col("start") <= F.col("size") + 2 * max_shift))
-    loose = loose.select("id", "key", "template", "label", F.lit(False).alias("is_base"), F.col("start").cast("long"), (F.col("stop") - F.col("start")).cast("int").alias("words"), score.alias("score"))
+    alone = F.size("places") / F.col("grams")
+    # all of a template on one diagonal is a span by itself; most of it takes in what its neighbours add
+    reach = {"own": line.rangeBetween(0, 0), "near": line.rangeBetween(-max_shift, max_shift), "ahead": line.rangeBetween(0, spread)}
+    span = {
+        n: F.struct(
+            (F.size(F.array_distinct(F.flatten(F.collect_list("places").over(w)))) / F.col("grams")).alias("score"),
+            F.min(F.col("diagonal") + F.array_min("places")).over(w).alias("start"),
+            F.max(F.col("diagonal") + F.array_max("places") + GRAM).over(w).alias("stop"),
+        )
+        for n, w in reach.items()
+    }
+    near = near.withColumns({"alone": alone, "around": F.max((alone >= min_cover).cast("int")).over(line.rangeBetween(-spread, spread)) == 1, **span})
+    own = near.filter(F.col("alone") >= min_cover).select("id", "key", "template", "label", F.when(F.col("alone") >= 1, F.col("own")).otherwise(F.col("near")).alias("s"))
+    # of windows that overlap, the first that reaches the share is the span
+    merged = near.filter(~F.col("around") & (F.col("ahead.score") >= min_cover)).withColumn("before", F.lag("diagonal").over(line))
+    merged = merged.filter(F.coalesce(F.col("diagonal") - F.col("before") > spread, F.lit(True)))
+    loose = own.unionByName(merged.select("id", "key", "template", "label", F.col("ahead").alias("s")))
+    loose = loose.select("id", "key", "template", "label", F.lit(False).alias("is_base"), F.col("s.start").cast("long").alias("start"), (F.col("s.stop") - F.col("s.start")).cast("int").alias("words"), F.col("s.score").alias("score"))
     return texts, exact.unionByName(loose)
 
 
