@@ -1,6 +1,6 @@
 """Mixing sources to target weights along a time-varying curriculum.
 
-Every source's documents lie on a tape in the order of a hash of their id.
+Every source's documents lie on a tape in the order of a hash of id and text.
 The target of a source fixes how far its tape is read, over and over if the
 target exceeds the source.  A schedule says how fast each source is consumed
 over training time; the integral of the schedule, inverted at a document's
@@ -37,6 +37,7 @@ class Recipe:
     schedules: tuple[tuple[float, ...], ...] = ((1.5, 0.5), (1.0, 1.0), (0.5, 1.5))
     seed: int = 11
     max_sources: int = 1_000_000
+    fillers: int = 3
 
 
 def fill(sizes: list[int], weights: list[float], max_repeats: int) -> list[float]:
@@ -62,7 +63,7 @@ def measured(docs: DataFrame, id_col: str, text_col: str, source_col: str, seed:
     k1, k2 = row_keys(id_col, text_col)
     size = F.coalesce(F.regexp_count(text_col, F.lit(WORD)), F.lit(0)).cast("long")
     return docs.select(
-        F.col(id_col).alias("id"), k1.alias("k1"), k2.alias("k2"), F.col(source_col).cast("string").alias("source"), size.alias("size"), F.xxhash64(F.lit(seed), F.col(id_col)).alias("place")
+        F.col(id_col).alias("id"), k1.alias("k1"), k2.alias("k2"), F.col(source_col).cast("string").alias("source"), size.alias("size"), F.xxhash64(F.lit(seed), F.col(id_col), k1).alias("place")
     )
 
 
@@ -107,10 +108,12 @@ def plan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source
     target, copies, taken and positions (one a copy, from 0 to 1).
 
     A document is taken once for every pass in which it ends within the target.
-    What is then missing is closest met by one more copy of one document a
-    source, so each source's taken words end within half a document of its
-    target, the document being that of the closest size.  Empty documents are
-    taken like others and count no words; an unsized source has target 0.
+    What is then missing is met by one more copy of up to ``fillers``
+    documents a source, each the one whose size is closest to what is still
+    missing, as long as that comes closer to the target.  Empty documents are
+    taken like others and count no words; an unsized source has target 0; a
+    null source is a source; repeated rows are taken like different ones.
+    An empty table gives an empty plan.
     """
     narrow = written(measured(docs, id_col, text_col, source_col, recipe.seed), "sizes")
     sources = source_table(narrow, recipe)
@@ -119,17 +122,24 @@ def plan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source
     full = _offsets(rows).withColumn("full", F.least(F.greatest(fits, F.lit(0)), F.lit(recipe.max_repeats)).cast("int"))
     full = written(full, "tapes")
     gap = full.groupBy("sid").agg((F.first("target") - F.sum(F.col("full") * F.col("size"))).alias("gap"))
-    off = F.abs(F.col("size") - F.col("gap"))
-    spare = full.filter((F.col("full") < recipe.max_repeats) & (F.col("size") > 0)).join(F.broadcast(gap), "sid").filter(off < F.col("gap"))
-    extra = spare.groupBy("sid").agg(F.min(F.struct(off.alias("off"), F.col("place"), F.col("offset"), F.col("k1"), F.col("k2"))).alias("x"))
-    extra = extra.select("sid", F.col("x.k1").alias("x1"), F.col("x.k2").alias("x2"), F.col("x.offset").alias("x3"))
+    gap = gap.withColumns({"x": F.array().cast("array<struct<k1:bigint,k2:bigint,offset:bigint>>")})
+    spare = full.filter((F.col("full") < recipe.max_repeats) & (F.col("size") > 0)).select("sid", "size", F.struct("k1", "k2", "offset").alias("own"))
+    for _ in range(recipe.fillers):
+        gap = written(gap, "gaps")  # a row a source
+        off = F.abs(F.col("size") - F.col("gap"))
+        fit = spare.join(F.broadcast(gap), "sid").filter((off < F.col("gap")) & ~F.array_contains("x", F.col("own")))
+        best = fit.groupBy("sid").agg(F.min(F.struct(off.alias("off"), F.col("own"), F.col("size"))).alias("b"))
+        more = F.col("b").isNotNull()
+        gap = gap.join(best, "sid", "left").select("sid", (F.col("gap") - F.coalesce("b.size", F.lit(0))).alias("gap"), F.when(more, F.concat("x", F.array("b.own"))).otherwise(F.col("x")).alias("x"))
+    extra = written(gap.select("sid", "x"), "fillers")
     curve = sources.select("sid", "cum", "rate")
     got = full.join(F.broadcast(extra), ["sid"], "left").join(F.broadcast(curve), "sid")
-    chosen = (F.col("k1") == F.col("x1")) & (F.col("k2") == F.col("x2")) & (F.col("offset") == F.col("x3"))
+    chosen = F.coalesce(F.array_contains("x", F.struct("k1", "k2", "offset")), F.lit(False))
     n = F.col("full") + F.when(chosen, 1).otherwise(0)
+    spread = F.shiftrightunsigned("place", 11) / F.lit(float(1 << 53)) * F.col("target")  # fillers stand anywhere in the demand
     middle = F.transform(
         F.sequence(F.lit(1), n),
-        lambda e: F.least(F.when(e <= F.col("full"), F.col("offset") + (e - 1) * F.col("source_size") + F.col("size") / 2).otherwise(F.col("target") - F.col("size") / 2), F.col("target")),
+        lambda e: F.least(F.when(e <= F.col("full"), F.col("offset") + (e - 1) * F.col("source_size") + F.col("size") / 2).otherwise(spread), F.col("target")),
     )
     spots = F.when(n > 0, F.transform(middle, lambda c: _when(F.greatest(c, F.lit(0.0))))).otherwise(F.array().cast("array<double>"))
     return got.select("id", "k1", "k2", "source", "size", "source_size", "target", n.alias("copies"), (n * F.col("size")).cast("long").alias("taken"), spots.alias("positions"))
@@ -150,7 +160,11 @@ def _when(words):
 
 def mixed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", recipe: Recipe = Recipe()) -> DataFrame:
     """``docs`` as the mix has them: as many copies as planned, none for those
-    not taken, range-sorted by training position.  Columns as in ``docs``."""
+    not taken, range-sorted by training position.  Columns as in ``docs``.
+
+    Texts and sources may be null.  Rows that are repeated share their copies
+    between them, ties of position are broken by a hash, and an empty table stays empty.
+    """
     old = docs.columns
     k1, k2 = row_keys(id_col, text_col)
     spots = plan(docs, id_col, text_col, source_col, recipe).filter("copies > 0").select("k1", "k2", F.explode("positions").alias("at"))

@@ -49,7 +49,8 @@ def op5_token_id_output(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     got = mixing.plan(table(spark, sf_dir, "documents"))
-    return got.select(F.col("id").alias("doc_id"), "size", "source_size", "target", "taken", F.get("positions", F.lit(0)).alias("first_position"))
+    got = got.select(F.col("id").alias("doc_id"), "size", "source_size", "target", "taken", F.get("positions", F.lit(0)).alias("first_position"))
+    return got.orderBy(F.col("first_position").asc_nulls_last(), "doc_id")  # the range sort by training position
 
 
 def op7_document_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
