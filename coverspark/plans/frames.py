@@ -61,6 +61,50 @@ def pattern_graph(grid: DataFrame, names: list[str], tau: int) -> tuple[DataFram
     return nodes, reduce(DataFrame.unionByName, edges)
 
 
+def _digit(lat: Lattice, i: int):
+    return F.pmod(F.floor(F.col("id") / F.lit(lat.radix[i]).cast("long")), F.lit(lat.cards[i] + 1)).cast("int")
+
+
+def _counts(lat: Lattice, codes: DataFrame, cand: DataFrame) -> DataFrame:
+    """(id, mask, coverage) of candidates (id, mask)."""
+    from .counting import _masked_id
+
+    masks = [r[0] for r in cand.select("mask").distinct().collect()]  # at most 2^k
+    each = codes.withColumn("mask", F.explode(F.array(*[F.lit(m).cast("long") for m in sorted(masks)])))
+    ids = each.select(_masked_id(lat, F.col("mask")).alias("id"), "n").groupBy("id").agg(F.sum("n").alias("coverage"))
+    return cand.join(ids, "id", "left").select("id", "mask", F.coalesce("coverage", F.lit(0)).alias("coverage"))
+
+
+def bottom_up_search(spark, words: Dictionary, codes: DataFrame, tau: int) -> DataFrame:
+    """From all leaves upwards, every level a written table: the leaves are
+    enumerated by the executors, and only uncovered nodes send their parents on.
+    A node is maximal if as many of its parents as it has are covered."""
+    lat: Lattice = words.lattice
+    k, place, leaf = len(lat.cards), 1, F.lit(0).cast("long")
+    for i, c in enumerate(lat.cards):
+        leaf = leaf + (F.pmod(F.floor(F.col("i") / place), F.lit(c)).cast("long") + 1) * F.lit(lat.radix[i]).cast("long")
+        place *= c
+    cand = spark.range(lat.leaves).toDF("i").select(leaf.alias("id"), F.lit((1 << k) - 1).cast("long").alias("mask"))
+    level, found = written(_counts(lat, codes, cand), "level"), []
+    for bound in range(k, -1, -1):
+        low = level.filter(F.col("coverage") < tau)
+        if bound == 0:
+            found.append(low.withColumn("layer", F.lit(0)))
+            break
+        ups = [low.filter(F.shiftrightunsigned("mask", i).bitwiseAND(F.lit(1)) == 1).select("id", "coverage", (F.col("id") - _digit(lat, i) * F.lit(lat.radix[i])).alias("up"), F.col("mask").bitwiseXOR(F.lit(1 << i)).alias("up_mask")) for i in range(k)]
+        ups = written(reduce(DataFrame.unionByName, ups), "parents")
+        above = written(_counts(lat, codes, ups.select(F.col("up").alias("id"), F.col("up_mask").alias("mask")).distinct()), "level")
+        if above.isEmpty():
+            break
+        covered = ups.join(above.filter(F.col("coverage") >= tau).select(F.col("id").alias("up")), "up").groupBy("id").agg(F.first("coverage").alias("coverage"), F.count("*").alias("n"))
+        found.append(covered.filter(F.col("n") == bound).select("id", F.lit(0).cast("long").alias("mask"), "coverage").withColumn("layer", F.lit(bound)))
+        level = above
+    shown = [words.text(n, _digit(lat, i) - 1).alias(n) for i, n in enumerate(words.names)]
+    if not found:
+        return level.limit(0).select(*shown, F.lit(0).alias("layer"), "coverage")
+    return reduce(DataFrame.unionByName, found).select(*shown, "layer", "coverage")
+
+
 def level_search(spark, words: Dictionary, codes: DataFrame, tau: int, max_layer: int | None = None) -> DataFrame:
     """Breadth-first search with the frontier, the covered set and the answer
     as written tables: nothing but a count a level reaches the driver.
@@ -74,15 +118,10 @@ def level_search(spark, words: Dictionary, codes: DataFrame, tau: int, max_layer
     radix = [F.lit(r).cast("long") for r in lat.radix]
 
     def digit(i: int):
-        return F.pmod(F.floor(F.col("id") / radix[i]), F.lit(lat.cards[i] + 1)).cast("int")
+        return _digit(lat, i)
 
     def counted(cand: DataFrame) -> DataFrame:
-        masks = [r[0] for r in cand.select("mask").distinct().collect()]  # at most 2^k
-        from .counting import _masked_id
-
-        each = codes.withColumn("mask", F.explode(F.array(*[F.lit(m).cast("long") for m in sorted(masks)])))
-        ids = each.select(_masked_id(lat, F.col("mask")).alias("id"), "n").groupBy("id").agg(F.sum("n").alias("coverage"))
-        return cand.join(ids, "id", "left").select("id", "mask", F.coalesce("coverage", F.lit(0)).alias("coverage"))
+        return _counts(lat, codes, cand)
 
     level = written(counted(spark.createDataFrame([(0, 0)], "id long, mask long")), "level")
     found = [level.filter(F.col("coverage") < tau).withColumn("layer", F.lit(0))]

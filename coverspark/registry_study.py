@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import measures, oracles
+from .plans import frames
 from .plans.counting import JoinIndexCounter, LeafCounter, PatternCounter, SummaryCounter, UniversalCounter
 from .plans.index import Rids, append_rows, cardinalities, one_hot, value_rows
 from .plans.joins import coded, dictionary, joined, leaf_rows
@@ -19,7 +20,7 @@ from .registry import TENTH, W8_COARSE, F_, S_, _LI, _counter, _leaves, _one_hot
 from .registry_ops import event_stream
 from .sampling import samplers
 from .search.lattice_search import find_mups
-from .storage import written
+from .storage import shared_path, written
 from .streaming import coverage as streams
 from .workloads import CORE, WORKLOADS, duck_expr, load
 
@@ -339,8 +340,59 @@ def q_stream_sample(first, reservoir, rate, spark, sf_dir):
     return got.groupBy("stratum").agg(F.max("seen").alias("seen"), F.count("*").alias("kept"), F.round(F.sum("w"), 6).alias("weight"))
 
 
+def q_stream_index(spark, sf_dir):
+    """Value counts of an index that a stream of events has grown."""
+    spec = CoverageSpec("ev", "events", tuple(a for a in WORKLOADS["w5"].attributes if a.table == "events"))
+    events = load(spark, sf_dir, spec)
+    words = dictionary(spec, events, leaf_rows(spec, events))
+    cols = [a.column(spec.null_policy).alias(a.name) for a in spec.attributes]
+    index = streams.indexed(event_stream(spark, sf_dir).select(*cols), words)
+    return cardinalities(index).join(F.broadcast(words.frame(spark)), ["attr", "code"]).select("attr", "value", "n")
+
+
+def q_stream_restart(spark, sf_dir):
+    """Counts of a stream that stopped after half of its files and went on from its checkpoint."""
+    like = spark.read.parquet(f"{sf_dir}/events.parquet")
+    folder, out, state = (shared_path(spark, x) for x in ("restart-in", "restart-out", "restart-state"))
+    for k, half in enumerate((like.filter(F.col("event_id") % 2 == 0), like.filter(F.col("event_id") % 2 == 1))):
+        half.repartition(2).write.mode("append").parquet(folder)
+        counts = streams.leaf_counts(streams.stream_table(spark, folder, like, 1), ["event_type"])
+        q = counts.writeStream.outputMode("complete").foreachBatch(lambda df, e: df.withColumn("epoch", F.lit(e)).write.mode("overwrite").parquet(f"{out}/e={e:09d}"))
+        q.option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
+    rows = spark.read.schema("event_type string, n long, epoch long").parquet(f"{out}/*")
+    return rows.join(rows.agg(F.max("epoch").alias("epoch")), "epoch").select("event_type", "n")
+
+
+def q_stream_late(spark, sf_dir):
+    """Daily counts when the earliest day's rows come again after the watermark has passed them: they change nothing."""
+    like = spark.read.parquet(f"{sf_dir}/events.parquet")
+    folder = shared_path(spark, "late-in")
+    day = F.to_date("ts")
+    first = like.agg(F.min(day)).first()[0]
+
+    def mark(days: int) -> DataFrame:
+        return like.agg(F.max("ts").alias("ts")).select(*[F.lit(None).cast(like.schema[c].dataType).alias(c) if c != "ts" else (F.col("ts") + F.expr(f"interval {days} days")).alias("ts") for c in like.columns])
+
+    # a batch's late rows are told by the watermark before it, so one more batch stands between; the last closes all windows
+    for part in (like, mark(0), like.filter(day == first), mark(90)):
+        part.coalesce(1).write.mode("append").parquet(folder)
+    got = streams.drained(streams.windowed_coverage(streams.stream_table(spark, folder, like, 1), ["event_type"], "ts", "1 day"), "append", "late")
+    return got.filter("event_type IS NOT NULL").select("start", "event_type", "n")
+
+
+def q_level_search(spec, tau, direction, spark, sf_dir):
+    _, leaves, words = _leaves(spark, sf_dir, spec)
+    return direction(spark, words, written(coded(leaves, words), "codes"), tau)
+
+
 def _fill() -> None:
     W = WORKLOADS
+    for w in ("w1", "w4", "w6", "w8"):
+        register(f"search_bottomup_tables_{w}", partial(q_level_search, W[w], TENTH[w], frames.bottom_up_search), oracles.mups(W[w], TENTH[w]))
+    ev = [(a.name, duck_expr(a.name)) for a in W["w5"].attributes if a.table == "events"]
+    register("stream_index_events", q_stream_index, " UNION ALL ".join(f"SELECT '{n}' AS attr, CAST({x} AS VARCHAR) AS value, count(*) AS n FROM events GROUP BY 2" for n, x in ev))
+    register("stream_restart", q_stream_restart, "SELECT event_type, count(*) AS n FROM events GROUP BY event_type")
+    register("stream_late_rows", q_stream_late, "SELECT CAST(date_trunc('day', ts) AS TIMESTAMP) AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2")
     for w in CORE:
         register(f"mup_grid_{w}", partial(q_mup_grid, W[w]), oracles.mup_grid(W[w], SHARES, FIXED))
         register(f"breadth_ops_{w}", partial(q_breadth_ops, W[w]), oracles.breadth_ops_grid(W[w], SHARES, FIXED))

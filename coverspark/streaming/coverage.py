@@ -144,6 +144,32 @@ def sampled(stream: DataFrame, label: str = "sample") -> DataFrame:
     return settled_sample(spark.read.schema(SAMPLED).parquet(f"{out}/*"))
 
 
+def indexed(stream: DataFrame, words: Dictionary, label: str = "stream-index") -> DataFrame:
+    """(attr, code, bucket, bits): a bit-array index grown batch by batch.
+
+    A batch's rows get the identifiers after those of the batches before it
+    and only its own blocks are written, so the cost of a batch is that of its
+    rows.  The open block at the seam stands in two parts, joined when read.
+    A batch done twice writes the same folder again.
+    """
+    from ..plans.index import assign_rids, one_hot, value_rows
+
+    spark = stream.sparkSession
+    out, state = shared_path(spark, label), shared_path(spark, f"{label}-state")
+    parts, sizes = "attr string, code int, bucket long, bits binary", "epoch long, rows long"
+
+    def put(df: DataFrame, epoch: int) -> None:
+        s = df.sparkSession
+        rows = assign_rids(df.select(*words.names), words.names)
+        s.createDataFrame([(epoch, rows.count())], sizes).coalesce(1).write.mode("overwrite").parquet(f"{out}-rows/e={epoch:09d}")
+        before = s.read.schema(sizes).parquet(f"{out}-rows/*").filter(F.col("epoch") < epoch).agg(F.coalesce(F.sum("rows"), F.lit(0))).first()[0]
+        values = value_rows(rows.withColumn("rid", F.col("rid") + before), words, "rid")
+        one_hot(values).write.mode("overwrite").parquet(f"{out}/e={epoch:09d}")
+
+    stream.writeStream.foreachBatch(put).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(parts).parquet(f"{out}/*").groupBy("attr", "code", "bucket").agg(F.bitmap_or_agg("bits").alias("bits"))
+
+
 def coded_stream(stream: DataFrame, dims: list[tuple[DataFrame, str, str]], names: list[str]) -> DataFrame:
     """A fact stream with static dimension tables joined; Spark broadcasts those below its threshold."""
     for dim, fact_key, dim_key in dims:
