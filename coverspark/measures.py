@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import random
 import time
 
@@ -101,10 +102,11 @@ def describe_mups(result: Result, limit_layers: int | None = None) -> DataFrame:
 
 
 class SparkCost:
-    """Jobs and stages that a block of code ran, by Spark's status tracker."""
+    """Jobs, stages, shuffled and spilled bytes of a block of code, by Spark's
+    own status store.  Skipped stages count as stages and shuffle nothing."""
 
     def __init__(self, spark: SparkSession):
-        self.spark, self.jobs, self.stages, self.millis = spark, 0, 0, 0
+        self.spark, self.jobs, self.stages, self.millis, self.shuffled, self.spilled = spark, 0, 0, 0, 0, 0
 
     def __enter__(self) -> "SparkCost":
         self.group = f"cost-{time.perf_counter_ns()}"
@@ -116,6 +118,12 @@ class SparkCost:
         tracker = self.spark.sparkContext.statusTracker()
         ids = tracker.getJobIdsForGroup(self.group)
         self.jobs = len(ids)
-        self.stages = sum(len(j.stageIds) for i in ids if (j := tracker.getJobInfo(i)))
+        stages = [k for i in ids if (j := tracker.getJobInfo(i)) for k in j.stageIds]
+        self.stages, store = len(stages), self.spark.sparkContext._jsc.sc().statusStore()
+        for k in stages:
+            with contextlib.suppress(Exception):  # a stage that the store has dropped
+                data = store.lastStageAttempt(k)
+                self.shuffled += data.shuffleWriteBytes()
+                self.spilled += data.diskBytesSpilled()
         self.millis = int(1e3 * (time.perf_counter() - self.t))
         self.spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)

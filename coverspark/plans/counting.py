@@ -284,7 +284,7 @@ class JoinIndexCounter(PatternCounter):
             parts = {p: q for p in patterns if layer(q := self._own(t, p))}
             if parts:
                 asked = _numbered(self.words, dict.fromkeys(parts.values()))
-                got = {r[0]: r[1] for r in popcounts(self.indexes.per_table[t], asked, self.indexes.values).collect()}
+                got = {r[0]: r[1] for r in popcounts(self.indexes.own_blocks(t), asked, self.indexes.values).collect()}
                 for p, q in parts.items():
                     out[p][t] = got.get(self.lattice.pattern_id(q), 0) / max(1, self.sizes[t])
         return out
@@ -311,7 +311,7 @@ class JoinIndexCounter(PatternCounter):
         """Counts of patterns from the rows that one table keeps for them."""
         asked = {p: self.lattice.pattern_id(p) for p in patterns}
         own = [(pid, _numbered(self.words, [self._own(table, p)])[0][1]) for p, pid in asked.items()]
-        hits = positions(self.indexes.per_table[table], own, self.indexes.values).withColumnRenamed("rid", f"rid_{table}")
+        hits = positions(self.indexes.own_blocks(table), own, self.indexes.values).withColumnRenamed("rid", f"rid_{table}")
         hits = written(hits, f"hits-{table}")
         low, high = hits.agg(F.min(f"rid_{table}"), F.max(f"rid_{table}")).first()
         here = F.col(f"rid_{table}").between(low, high) if low is not None else F.lit(False)

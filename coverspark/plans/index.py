@@ -8,7 +8,8 @@ blocks of one row range share a bucket number and are stored as one row
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
@@ -39,6 +40,12 @@ def assign_rids(df: DataFrame, order: Sequence[str], rid: str = "rid") -> DataFr
     return kept.join(F.broadcast(offsets), "__part").withColumn(rid, F.col("__base") + F.col("__at") + 1).drop("__part", "__at", "__base")
 
 
+def _at_once(build: Callable[[str], DataFrame], tables: Sequence[str]) -> dict[str, DataFrame]:
+    """What ``build`` makes of each table, the Spark jobs of several side by side."""
+    with ThreadPoolExecutor(max_workers=8) as pool:
+        return dict(zip(tables, pool.map(build, tables)))
+
+
 @dataclass
 class Rids:
     """(rid, keys, attributes) of every table of a spec."""
@@ -47,11 +54,11 @@ class Rids:
 
     @classmethod
     def build(cls, spec: CoverageSpec, tables: Tables) -> "Rids":
-        out = {}
-        for t in spec.tables:
+        def build(t: str) -> DataFrame:
             df = narrow(spec, tables, t)
-            out[t] = written(assign_rids(df, df.columns, f"{t}.rid"), f"coded-{t}")
-        return cls(out)
+            return written(assign_rids(df, df.columns, f"{t}.rid"), f"coded-{t}")
+
+        return cls(_at_once(build, spec.tables))
 
 
 def build_join_index(spec: CoverageSpec, rids: Rids) -> DataFrame:
@@ -151,6 +158,17 @@ class IndexSet:
     def values(self) -> int:
         return sum(map(len, self.words.values))
 
+    def own_blocks(self, table: str) -> DataFrame:
+        """Bit arrays of a table's attributes over its own rows, made when first asked for."""
+        if table not in self.per_table:
+            self.per_table[table] = written(blocked(one_hot_index(self.rids.frames[table], self.words, f"{table}.rid"), self.words), f"bits-{table}")
+        return self.per_table[table]
+
+    @property
+    def attributed(self) -> list[str]:
+        """The tables with an attribute."""
+        return [t for t in self.spec.tables if any(a.table == t for a in self.spec.attributes)]
+
     def entry(self, table: str) -> DataFrame:
         """The join index clustered by a table's RID, made when first entered there."""
         if table not in self.clustered:
@@ -168,18 +186,18 @@ class IndexSet:
         t2 = time.perf_counter()
         star = not any(e.many for e in spec.edges)
         universal = written(blocked(universal_index(spec, rids, words, ji), words), "universal") if star else None
-        per = {}
-        for t in spec.tables:
-            if any(c in spec.names for c in rids.frames[t].columns):
-                per[t] = written(blocked(one_hot_index(rids.frames[t], words, f"{t}.rid"), words), f"bits-{t}")
+        out = cls(spec, words, rids, ji, universal, {})
+        if not star:
+            _at_once(out.own_blocks, out.attributed)
         t3 = time.perf_counter()
-        return cls(spec, words, rids, ji, universal, per, {"rids": int(1e3 * (t1 - t0)), "join_index": int(1e3 * (t2 - t1)), "bit_arrays": int(1e3 * (t3 - t2))})
+        out.millis = {"rids": int(1e3 * (t1 - t0)), "join_index": int(1e3 * (t2 - t1)), "bit_arrays": int(1e3 * (t3 - t2))}
+        return out
 
     def stats(self) -> DataFrame:
         """(structure, rows, bytes, build_ms)."""
         spark = self.ji.sparkSession
         rows = [("join_index", self.ji.count(), table_bytes(self.ji), self.millis["join_index"])]
-        arrays = [*self.per_table.values()] if self.universal_blocks is None else [self.universal_blocks]
+        arrays = [self.own_blocks(t) for t in self.attributed] if self.universal_blocks is None else [self.universal_blocks]
         blocks = sum(a.agg(F.coalesce(F.sum(F.size("blocks")), F.lit(0))).first()[0] for a in arrays)
         rows.append(("bit_arrays", blocks, sum(table_bytes(a) for a in arrays), self.millis["bit_arrays"]))
         rows.append(("row_identifiers", sum(f.count() for f in self.rids.frames.values()), sum(table_bytes(f) for f in self.rids.frames.values()), self.millis["rids"]))

@@ -301,8 +301,8 @@ def q_cost(spec, tau, spark, sf_dir):
     for batch in (64, 1024):
         with measures.SparkCost(spark) as cost:
             r = find_mups(LeafCounter(spark, c.words, c.leaves), tau, "priority", batch=batch)
-        rows.append((batch, cost.jobs, cost.stages, cost.millis, r.stats.rounds, r.stats.count_ops))
-    return spark.createDataFrame(rows, "batch int, jobs int, stages int, millis long, rounds long, count_ops long")
+        rows.append((batch, cost.jobs, cost.stages, cost.shuffled, cost.spilled, cost.millis, r.stats.rounds, r.stats.count_ops))
+    return spark.createDataFrame(rows, "batch int, jobs int, stages int, shuffled_bytes long, spilled_bytes long, millis long, rounds long, count_ops long")
 
 
 def q_regimes(strata, rate, spark, sf_dir):

@@ -103,11 +103,11 @@ def _hinted(hint, c, o):
 
 for _h in ("broadcast", "merge", "shuffle_hash"):
     op(f"join_{_h}", "customer orders", _CO)(partial(_hinted, _h))
-for _how, _sql in (("left_semi", "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 450000)"), ("left_anti", "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 450000)")):
-    op(f"join_{_how}", "customer orders", _sql)(partial(lambda how, c, o: c.join(o.filter("o_totalprice > 450000"), c.c_custkey == o.o_custkey, how).select("c_custkey"), _how))
+for _how, _sql in (("left_semi", "EXISTS"), ("left_anti", "NOT EXISTS")):
+    op(f"join_{_how}", "customer events", f"SELECT c_custkey FROM customer WHERE {_sql} (SELECT 1 FROM events WHERE user_id = c_custkey)")(partial(lambda how, c, e: c.join(e, c.c_custkey == e.user_id, how).select("c_custkey"), _how))
 for _how, _sql in (("left", "LEFT"), ("right", "RIGHT"), ("full", "FULL")):
-    op(f"join_{_how}_outer", "supplier nation", f"SELECT n_name, s_name FROM (SELECT * FROM supplier WHERE s_nationkey < 12) s {_sql} JOIN (SELECT * FROM nation WHERE n_nationkey >= 6) n ON s_nationkey = n_nationkey")(
-        partial(lambda how, s, n: s.filter("s_nationkey < 12").join(n.filter("n_nationkey >= 6"), F.col("s_nationkey") == F.col("n_nationkey"), how).select("n_name", "s_name"), _how)
+    op(f"join_{_how}_outer", "customer events", f"SELECT c_mktsegment, event_type, count(*) AS n, count(c_custkey) AS customers, count(event_id) AS events FROM customer {_sql} JOIN events ON c_custkey = user_id GROUP BY 1, 2")(
+        partial(lambda how, c, e: c.join(e, F.col("c_custkey") == F.col("user_id"), how).groupBy("c_mktsegment", "event_type").agg(F.count("*").alias("n"), F.count("c_custkey").alias("customers"), F.count("event_id").alias("events")), _how)
     )
 
 
@@ -352,6 +352,67 @@ QUERIES["recursive_layers"] = _recursive
 SQL["recursive_layers"] = "WITH RECURSIVE t(layer, nodes) AS (SELECT 0, 1 UNION ALL SELECT layer + 1, nodes * (3 - layer) // (layer + 1) FROM t WHERE layer < 3) SELECT layer, nodes FROM t"
 
 
+# ---- further sources, sinks and sketches
+
+
+@op("round_trip_text", "part", "SELECT p_type, count(*) AS n FROM part GROUP BY 1")
+def _(p):
+    path = shared_path(p.sparkSession, "text")
+    p.select("p_type").write.text(path)
+    return p.sparkSession.read.text(path).groupBy(F.col("value").alias("p_type")).agg(F.count("*").alias("n"))
+
+
+@op("round_trip_table", "nation", "SELECT n_nationkey, n_name FROM nation")
+def _(n):
+    spark, name = n.sparkSession, f"t_{uuid.uuid4().hex}"
+    formats.save_table(n.select("n_nationkey", "n_name"), name)
+    rows = written(spark.table(name), "table")
+    spark.sql(f"DROP TABLE {name}")
+    return rows
+
+
+@op("round_trip_compressed", "orders", "SELECT o_orderstatus, count(*) AS n, round(sum(o_totalprice), 2) AS s FROM orders GROUP BY 1")
+def _(o):
+    got = formats.round_trip(o, shared_path(o.sparkSession, "zstd"), "parquet", compression="zstd")
+    return got.groupBy("o_orderstatus").agg(F.count("*").alias("n"), F.round(F.sum("o_totalprice"), 2).alias("s"))
+
+
+def _memory_sink(spark, sf_dir):
+    """Running counts of a stream kept in a table in memory."""
+    name = f"m_{uuid.uuid4().hex}"
+    q = streams.leaf_counts(event_stream(spark, sf_dir), ["event_type"]).writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.table(name)
+
+
+QUERIES["stream_memory_sink"] = _memory_sink
+SQL["stream_memory_sink"] = "SELECT event_type, count(*) AS n FROM events GROUP BY 1"
+
+
+@op("sketch_errors", "lineitem", "SELECT * FROM (VALUES ('count_min', TRUE), ('hll', TRUE), ('hll_union', TRUE), ('histogram', TRUE), ('quantile', TRUE)) t(sketch, within)")
+def _(li):
+    """Whether each sketch is within its stated error on the part keys and quantities."""
+    exact = li.agg(F.count_distinct("l_partkey").alias("d"), F.count("*").alias("n"), F.percentile("l_quantity", F.lit(0.5)).alias("q")).first()
+    got = li.agg(
+        F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey", F.lit(12))).alias("hll"),
+        F.percentile_approx("l_quantity", 0.5, 10_000).alias("q"),
+        F.histogram_numeric("l_quantity", F.lit(10)).alias("h"),
+    ).first()
+    union = li.groupBy("l_returnflag").agg(F.hll_sketch_agg("l_partkey", F.lit(12)).alias("s")).agg(F.hll_sketch_estimate(F.hll_union_agg("s")).alias("d")).first()["d"]
+    cms = li.stat  # the frequent-items and count-min sketches of the DataFrame API live in the JVM
+    jvm = li.sparkSession._jvm.org.apache.spark.util.sketch.CountMinSketch
+    sketch = cms.df._jdf.stat().countMinSketch("l_returnflag", 0.001, 0.99, 42)
+    true = li.filter("l_returnflag = 'A'").count()
+    rows = [
+        ("count_min", jvm is not None and true <= sketch.estimateCount("A") <= true + 0.001 * exact["n"] + 1),
+        ("hll", abs(got["hll"] / exact["d"] - 1) < 0.05),
+        ("hll_union", abs(union / exact["d"] - 1) < 0.05),
+        ("histogram", abs(sum(b["y"] for b in got["h"]) - exact["n"]) < 1),
+        ("quantile", abs(got["q"] - exact["q"]) <= 1),
+    ]
+    return li.sparkSession.createDataFrame(rows, "sketch string, within boolean")
+
+
 # ---- streams
 
 

@@ -46,6 +46,11 @@ def fetch_jdbc(spark: SparkSession, url: str, table: str, partition_column: str
     return r.load()
 
 
+def save_table(df: DataFrame, table: str, kind: str = "parquet") -> None:
+    """A catalog table in the warehouse."""
+    df.write.mode("overwrite").format(kind).saveAsTable(table)
+
+
 def save_bucketed(df: DataFrame, table: str, by: str, buckets: int, sort_by: str | None = None) -> None:
     """A catalog table bucketed by a key: joins on it need no shuffle."""
     w = df.write.mode("overwrite").bucketBy(buckets, by)

@@ -2,24 +2,45 @@
 
 from __future__ import annotations
 
+import atexit
+import contextlib
 import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+_RUN = f"coverspark-{uuid.uuid4().hex}"
+
 
 def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir``; a folder of our own only where it is unset."""
+    """``spark.checkpoint.dir``.  Where it is unset: a temporary folder for a
+    session in one process, a folder of the warehouse, which is shared, for a cluster."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if base:
         return base.rstrip("/")
     if spark.sparkContext.getCheckpointDir() is None:
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="coverspark-"))
+        alone = spark.sparkContext.master.startswith("local") and not spark.sparkContext.master.startswith("local-cluster")
+        own = tempfile.mkdtemp(prefix="coverspark-") if alone else f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/_checkpoints"
+        spark.sparkContext.setCheckpointDir(own)
     return spark.sparkContext.getCheckpointDir().rstrip("/")
 
 
 def shared_path(spark: SparkSession, label: str) -> str:
-    return f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+    """A new folder of this run; the run's folders go when the driver ends."""
+    root = f"{shared_dir(spark)}/{_RUN}"
+    if root not in _roots:
+        _roots.add(root)
+        atexit.register(_dropped, spark, root)
+    return f"{root}/{label}-{uuid.uuid4().hex}"
+
+
+_roots: set[str] = set()
+
+
+def _dropped(spark: SparkSession, root: str) -> None:
+    with contextlib.suppress(Exception):  # the session may be gone already
+        path = spark._jvm.org.apache.hadoop.fs.Path(root)
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def written(df: DataFrame, label: str, sort: list[str] | None = None) -> DataFrame:

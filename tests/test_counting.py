@@ -38,8 +38,16 @@ def test_star_counters_agree(spark, star):
     want = _all(SummaryCounter(spark, words, codes))
     assert want[(-1, -1)] == joined(STAR, star).count() == 300
     ix = IndexSet.build(STAR, star, words)
-    for c in (LeafCounter(spark, words, codes), LeafSumCounter(spark, words, codes), CubeCounter(spark, words, codes), LeafInvertedCounter(spark, words, codes), UniversalCounter(spark, ix), JoinIndexCounter(spark, ix), JoinIndexCounter(spark, ix, "enter"), ConjunctiveCounter(spark, STAR, star, words), JoinBitmapCounter(spark, STAR, star, words)):
+    for c in (LeafCounter(spark, words, codes), LeafSumCounter(spark, words, codes), CubeCounter(spark, words, codes), LeafInvertedCounter(spark, words, codes), UniversalCounter(spark, ix), JoinIndexCounter(spark, ix), JoinIndexCounter(spark, ix, "enter"), JoinIndexCounter(spark, ix, "probe"), JoinIndexCounter(spark, ix, "scan"), ConjunctiveCounter(spark, STAR, star, words), JoinBitmapCounter(spark, STAR, star, words)):
         assert _all(c) == want, type(c).__name__
+    for tau in (1, 20, 60, 1000):
+        best = find_mups(SummaryCounter(spark, words, codes), tau, "exhaustive").mups
+        for c in (UniversalCounter(spark, ix), JoinIndexCounter(spark, ix), JoinBitmapCounter(spark, STAR, star, words)):
+            for method in ("topdown", "bottomup", "dive", "priority"):
+                assert find_mups(c, tau, method, batch=16, early=True).mups == best
+    stages = UniversalCounter(spark, ix).stages([*want], 60)
+    assert all(up == (want[p] >= 60) and n >= want[p] and (up is False or n == want[p]) for p, (up, n, _) in stages.items())
+    assert any(used < 2 for p, (_, _, used) in stages.items() if min(p) >= 0)  # a rare value settles a pair alone
     early = {r[0]: r[1] for r in UniversalCounter(spark, ix).early_stop([*want], 20).collect()}
     assert early == {words.lattice.pattern_id(p): n >= 20 for p, n in want.items()}
     assert {r["structure"] for r in ix.stats().collect()} == {"join_index", "bit_arrays", "row_identifiers"}
@@ -59,8 +67,13 @@ def test_many_to_many_counts_and_null_policies(spark, many):
     assert sum(c2.count((k, -1)) for k in range(3)) == c2.count((-1, -1)) == 11
     ix = IndexSet.build(MANY, many, words)
     assert ix.universal is None and ix.ji.count() == 11
-    for strategy in ("scan", "enter", "probe"):
+    for strategy in ("scan", "enter", "probe", "auto"):
         assert _all(JoinIndexCounter(spark, ix, strategy)) == _all(c)
+    plan = JoinIndexCounter(spark, ix, "auto", share=0.5).plan([(0, 0), (0, 1), (1, -1), (-1, 0), (-1, -1)])
+    # the left table keeps 3 of 5 rows for x and 1 for y, the right one 3 of 8 for p and 5 for q
+    assert plan == {"r": [(0, 0), (-1, 0)], None: [(-1, -1), (0, 1)], "l": [(1, -1)]} or {k: sorted(v) for k, v in plan.items()} == {"r": [(-1, 0), (0, 0)], None: [(-1, -1), (0, 1)], "l": [(1, -1)]}
+    with pytest.raises(ValueError):
+        JoinIndexCounter(spark, ix, "other")
     with pytest.raises(ValueError):
         universal_index(MANY, ix.rids, words)
     assert [e.many for e in classify_joins(MANY, many)] == [True]

@@ -6,12 +6,13 @@ import os
 import duckdb
 import pytest
 
-from coverspark import registry, registry_ops
+from coverspark import registry, registry_ops, registry_study
 
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 # one of each kind; the driver runs all of them at a larger size
-PICK = ["mups_w1_tau30", "search_priority_w6", "pattern_coverage_w7", "count_universal_w8", "count_scan_w1", "sample_correlated_w4_01", "sample_distinct_w8_coarse", "value_cardinality_w5", "join_asof", "join_range_bucketed", "agg_grouping_sets", "window_moves", "udtf_neighbours", "numpy_and", "stream_tumbling", "stream_dedup"]
+PICK = ["mups_w1_tau30", "search_priority_w6", "pattern_coverage_w7", "count_universal_w8", "count_scan_w1", "sample_correlated_w4_01", "sample_distinct_w8_coarse", "value_cardinality_w5", "join_asof", "join_range_bucketed", "agg_grouping_sets", "window_moves", "udtf_neighbours", "numpy_and", "stream_tumbling", "stream_dedup",
+        "mup_grid_w6", "breadth_ops_w8", "search_priority_entry_w7", "count_index_auto_w7", "early_stages_w8", "accuracy_table_w8_distinct", "mups_distinct_w5_01_tau100", "estimator_study_w4", "index_append_orders", "stream_sample_events", "stream_index_events", "stream_restart", "stream_late_rows", "search_bottomup_tables_w6", "risk_report_w6", "threshold_by_layer_w6", "sketch_errors", "index_source"]
 
 
 def plain(v):
@@ -30,7 +31,7 @@ def rows_of(cols, rows):
 @pytest.mark.skipif(not os.path.isdir(SF), reason="needs the given tables")
 @pytest.mark.parametrize("name", PICK)
 def test_query_equals_its_sql(spark, name):
-    q, s = registry.QUERIES | registry_ops.QUERIES, registry.SQL | registry_ops.SQL
+    q, s = registry.QUERIES | registry_ops.QUERIES | registry_study.QUERIES, registry.SQL | registry_ops.SQL | registry_study.SQL
     db = duckdb.connect()
     for t in TABLES:
         db.sql(f"CREATE VIEW {t} AS SELECT * FROM '{SF}/{t}.parquet'")
@@ -41,8 +42,9 @@ def test_query_equals_its_sql(spark, name):
 
 
 def test_every_sql_text_has_a_query():
-    assert set(registry.SQL) <= set(registry.QUERIES) and set(registry_ops.SQL) <= set(registry_ops.QUERIES)
-    assert not set(registry.QUERIES) & set(registry_ops.QUERIES)
+    parts = [registry, registry_ops, registry_study]
+    assert all(set(p.SQL) <= set(p.QUERIES) for p in parts)
+    assert len({n for p in parts for n in p.QUERIES}) == sum(len(p.QUERIES) for p in parts)
 
 
 def test_entry_runs(spark):
