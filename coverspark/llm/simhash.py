@@ -3,21 +3,29 @@
 Fingerprints differ in at most ``radius`` of 64 bits.  Cut into
 ``radius // 2 + 1`` segments, two such fingerprints differ by at most one bit
 in at least one segment, so indexing every segment with each one of its bits
-struck out finds the pair by an equality join.  The join condition verifies
-the distance and keeps the pair only at the first key that both share, so
-each link comes out once.
+struck out finds the pair by an equality join, whose condition verifies the
+distance and keeps the pair only at the first key that both share.
+
+Buckets of many fingerprints, which a crowd of near copies makes, are not
+joined with themselves.  Their fingerprints are linked through the points of
+the space between them instead: two that are within ``radius`` bits share a
+point within half of it of each, and each point links to its least fingerprint.
+That gives the same components from a number of links linear in the fingerprints.
 """
 
 from __future__ import annotations
 
+from itertools import combinations
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import row_keys, rows_of, written
-from .components import components
-from .textkernels import Words, in_chunks, squeezed, xxh64_slices
+from ..operators.joins import join_counted, without_counted
+from .common import written
+from .components import components, thinned
+from .textkernels import CHUNK_BYTES, Words, in_chunks, release, squeezed, xxh64_slices
 
 #: eight counters in one 64-bit word for each value of a hash byte
 _SPREAD = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1).view("<u8").ravel()
@@ -29,7 +37,7 @@ def simhash64(texts: list[str | None], width: int = 4) -> np.ndarray:
     42) of the shingles, repeats included.  No words: zero."""
     squeezed_texts = [squeezed(t) for t in texts]
     out = np.zeros(len(texts), np.uint64)
-    for a, z in in_chunks(squeezed_texts):
+    for a, z in in_chunks(squeezed_texts, CHUNK_BYTES // 2):
         words = Words(squeezed_texts[a:z])
         start, end, n = words.shingles(width)
         if not len(start):
@@ -51,7 +59,9 @@ def fingerprint(text: Column, width: int = 4) -> Column:
 
     @F.pandas_udf("long")
     def of(texts: pd.Series) -> pd.Series:
-        return pd.Series(simhash64([t if isinstance(t, str) else None for t in texts], width).view(np.int64))
+        got = simhash64([t if isinstance(t, str) else None for t in texts], width).view(np.int64)
+        release()
+        return pd.Series(got)
 
     return of(text)
 
@@ -67,6 +77,10 @@ def _signed(x: int) -> int:
     return x - (1 << 64) if x >> 63 else x
 
 
+def _literal(x: int) -> str:
+    return f"{x}L" if x != -(1 << 63) else "(-9223372036854775807L - 1L)"
+
+
 def variants(fp: DataFrame, radius: int = 4) -> DataFrame:
     """(fp, bit, rest): each segment of each fingerprint with one bit struck out."""
     masks = [_signed((((1 << n) - 1) << a) & ~(1 << k)) for a, n in segments(radius) for k in range(a, a + n)]
@@ -78,30 +92,66 @@ def _first_shared(x: str, radius: int) -> Column:
     """The first struck-out bit at which two fingerprints with this XOR meet."""
     out = F.lit(-1)
     for a, n in reversed(segments(radius)):
-        part = f"({x} & {_signed(((1 << n) - 1) << a)}L)".replace("-9223372036854775808L", "(-9223372036854775807L - 1L)")
+        part = f"({x} & {_literal(_signed(((1 << n) - 1) << a))})"
         out = F.when(F.expr(f"{part} = 0"), a).when(F.expr(f"bit_count({part}) = 1"), F.expr(f"bit_count({part} - 1)")).otherwise(out)
     return out
 
 
 def near_links(fps: DataFrame, radius: int = 4) -> DataFrame:
     """(a, b), a < b: all pairs of distinct fingerprints within ``radius`` bits, each once."""
-    v = variants(fps, radius)
+    return _links_inside(variants(fps, radius), radius)
+
+
+def _links_inside(v: DataFrame, radius: int) -> DataFrame:
     a, b = v.withColumnRenamed("fp", "a").alias("l"), v.withColumnRenamed("fp", "b").alias("r")
     near = F.expr(f"l.a < r.b AND bit_count(l.a ^ r.b) <= {radius}") & (F.col("l.bit") == _first_shared("(l.a ^ r.b)", radius))
     return a.join(b, (F.col("l.bit") == F.col("r.bit")) & (F.col("l.rest") == F.col("r.rest")) & near).select("a", "b")
 
 
+def links_through_points(fps: DataFrame, radius: int = 4) -> DataFrame:
+    """(a, b), a < b: pairs within ``radius`` bits that connect what such pairs
+    connect, as many as the fingerprints times the points around each.
+
+    A pair within ``radius`` meets at a point within radius // 2 of one and the
+    rest of the other.  A point links all around it to the least fingerprint of
+    those within radius // 2, which is within ``radius`` of each.  A point has
+    as many fingerprints around it as there are points around a fingerprint at most.
+    """
+    near, far = radius // 2, radius - radius // 2
+    steps = [(_signed(sum(1 << k for k in bits)), n <= near) for n in range(far + 1) for bits in combinations(range(64), n)]
+    masks = F.expr(f"array({','.join(_literal(m) for m, _ in steps)})")
+    around = fps.select("fp", F.posexplode(masks).alias("k", "mask")).select(F.col("fp").bitwiseXOR(F.col("mask")).alias("point"), "fp", (F.col("k") < sum(inside for _, inside in steps)).alias("inside"))
+    hubs = around.groupBy("point").agg(F.min(F.when(F.col("inside"), F.col("fp"))).alias("hub"), F.count("*").alias("n")).filter("n > 1 AND hub IS NOT NULL")
+    pairs = around.select("point", "fp").join(hubs.select("point", "hub"), "point").filter("fp <> hub")
+    return pairs.select(F.least("fp", "hub").alias("a"), F.greatest("fp", "hub").alias("b"))
+
+
+def spanning_links(fps: DataFrame, radius: int = 4, crowd: int = 2048) -> DataFrame:
+    """(a, b): few links that connect exactly what pairs within ``radius`` connect.
+    Buckets of up to ``crowd`` fingerprints, about as many as there are points
+    around one, give all their pairs; the fingerprints of larger ones are
+    linked through points."""
+    tasks = int(fps.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    v = variants(fps.repartition(tasks, "fp"), radius)  # each row becomes 64
+    large = written(v.groupBy("bit", "rest").agg(F.count("*").alias("n")).filter(F.col("n") > crowd), "large-buckets")
+    if large.isEmpty():
+        return thinned(_links_inside(v, radius))
+    links = _links_inside(without_counted(v, large, ["bit", "rest"], "n"), radius)
+    crowded = written(join_counted(v, large, ["bit", "rest"], "n").select("fp").distinct(), "crowded")
+    return thinned(links.unionByName(links_through_points(crowded, radius)))
+
+
 def classes(marked: DataFrame, id_col: str, radius: int = 4) -> DataFrame:
-    """(fp, low_id): the smallest id of the component of each fingerprint.
+    """(fp, copies, low_id): the smallest id of the component of each fingerprint.
 
     Equal fingerprints are one node, so copies never meet in pairs.  ``marked``
     holds (id_col, fp).
     """
-    fps = written(marked.groupBy("fp").agg(F.min(id_col).alias("low")), "fingerprints")
-    comp = components(near_links(fps.select("fp"), radius), "a", "b")
-    nodes = fps.join(comp, fps.fp == comp.node, "left").select("fp", "low", F.coalesce("component", "fp").alias("root"))
-    roots = nodes.groupBy("root").agg(F.min("low").alias("low_id"))
-    return nodes.join(roots, "root").select("fp", "low_id")
+    fps = written(marked.groupBy("fp").agg(F.min(id_col).alias("low"), F.count("*").alias("copies")), "fingerprints")
+    comp = components(spanning_links(fps.select("fp"), radius), "a", "b")
+    nodes = written(fps.join(comp, fps.fp == comp.node, "left").select("fp", "low", "copies", F.coalesce("component", "fp").alias("root")), "nodes")
+    roots = written(nodes.groupBy("root").agg(F.min("low").alias("low_id"), F.count("*").alias("n")), "roots")
+    return join_counted(nodes, roots, ["root"], "n").select("fp", "copies", "low_id")
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 4, radius: int = 4) -> DataFrame:
@@ -112,15 +162,5 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     component unless no other member has an id.  Repeated rows come out each.
     """
     marked = written(docs.select(F.col(id_col), fingerprint(F.col(text_col), width).alias("fp")), "marked")
-    return marked.join(classes(marked, id_col, radius), "fp").select(id_col, "fp", F.col("low_id").alias("component_id"))
-
-
-def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 4, radius: int = 4) -> DataFrame:
-    """``docs`` with one row of each group of near duplicates: that of the
-    smallest id, and of repeated rows of that id the first by text hash."""
-    k1, k2 = row_keys(id_col, text_col)
-    marked = written(docs.select(F.col(id_col).alias("id"), k1.alias("k1"), k2.alias("k2"), fingerprint(F.col(text_col), width).alias("fp")), "marked")
-    root = marked.join(classes(marked.select("id", "fp"), "id", radius), "fp").groupBy("low_id")
-    first = F.struct(F.col("id").isNull().alias("no_id"), "id", "k1", "k2")
-    lead = written(root.agg(F.min(first).alias("f")).select("f.k1", "f.k2"), "kept")
-    return rows_of(docs, lead, id_col, text_col)
+    found = written(classes(marked, id_col, radius), "classes")
+    return join_counted(marked, found, ["fp"], "copies").select(id_col, "fp", F.col("low_id").alias("component_id"))

@@ -7,7 +7,9 @@ by ``CHUNK_BYTES`` of text at a time plus the longest single document.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+from collections.abc import Callable, Iterator
+from functools import wraps
 
 import numpy as np
 import pyarrow as pa
@@ -24,6 +26,27 @@ P1, P2, P3, P4, P5 = (
 )
 
 
+def release() -> None:
+    """Gives memory that is free back to the system: Python workers are kept
+    between tasks, and what their allocators hold back counts against the executor."""
+    pa.default_memory_pool().release_unused()
+    if hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
+        libc.malloc_trim(0)
+
+
+def releasing(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable:
+    """A function over the batches of a task that gives back its memory at the end."""
+
+    @wraps(run)
+    def out(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            release()
+
+    return out
+
+
 def _rotl(x: np.ndarray, r: int) -> np.ndarray:
     return (x << _U(r)) | (x >> _U(64 - r))
 
