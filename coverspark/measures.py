@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from .plans.counting import PatternCounter
 from .plans.lattice import Pattern, layer, parents
+from .plans.spec import Share
 from .search.lattice_search import Result, find_mups
 
 
@@ -55,10 +56,11 @@ def approx_pattern(exact: PatternCounter, approx: PatternCounter, p: Pattern) ->
         return None
 
 
-def border_bound(counter: PatternCounter, tau: float) -> tuple[int, int]:
+def border_bound(counter: PatternCounter, tau: float | Share) -> tuple[int, int]:
     """(maximal uncovered, minimal covered): a complete search must ask for each of these."""
     lat = counter.lattice
     known = counter.count_batch(lat.all_patterns())
+    tau = tau.of(int(known[lat.root])) if isinstance(tau, Share) else tau
     up = {p for p, n in known.items() if n >= tau}
     low = sum(p not in up and all(q in up for q in parents(p)) for p in known)
     return low, sum(not any(c in up for c in lat.children(p)) for p in up)

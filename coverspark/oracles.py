@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .plans.spec import CoverageSpec
+from .plans.spec import CoverageSpec, Share
 from .workloads import duck_expr, from_clause
 
 
@@ -51,8 +51,8 @@ def pattern_coverage(spec: CoverageSpec) -> str:
     return f"{grid_ctes(spec)} SELECT {', '.join(spec.names)}, coverage FROM g"
 
 
-def mups(spec: CoverageSpec, tau: int | str, where: str = "TRUE") -> str:
-    return f"{grid_ctes(spec)} SELECT {', '.join(spec.names)}, layer, coverage FROM g WHERE {_is_mup(spec, str(tau))} AND {where}"
+def mups(spec: CoverageSpec, tau: int | str | Share, where: str = "TRUE") -> str:
+    return f"{grid_ctes(spec)} SELECT {', '.join(spec.names)}, layer, coverage FROM g WHERE {_is_mup(spec, _absolute(tau))} AND {where}"
 
 
 def mup_layers(spec: CoverageSpec, tau: int | str) -> str:
@@ -67,7 +67,8 @@ def status_up_to(spec: CoverageSpec, layer: int, tau: int) -> str:
     return f"{grid_ctes(spec)} SELECT {', '.join(spec.names)}, coverage >= {tau} AS covered FROM g WHERE layer <= {layer}"
 
 
-def topdown_ops(spec: CoverageSpec, tau: int) -> str:
+def topdown_ops(spec: CoverageSpec, tau: int | Share) -> str:
+    tau = _absolute(tau)
     all_up = " AND ".join(f"({a} = 'X' OR up_{a} >= {tau})" for a in spec.names)
     return f"{grid_ctes(spec)} SELECT count(*) AS count_ops FROM g WHERE {all_up}"
 
@@ -78,12 +79,14 @@ def _least_child(spec: CoverageSpec) -> str:
     return f"h AS (SELECT *, {per} FROM g)"
 
 
-def bottomup_ops(spec: CoverageSpec, tau: int) -> str:
+def bottomup_ops(spec: CoverageSpec, tau: int | Share) -> str:
+    tau = _absolute(tau)
     low = " OR ".join(f"coalesce(lo_{a} < {tau}, FALSE)" for a in spec.names)
     return f"{grid_ctes(spec)}, {_least_child(spec)} SELECT count(*) AS count_ops FROM h WHERE layer = {len(spec.names)} OR {low}"
 
 
-def border(spec: CoverageSpec, tau: int) -> str:
+def border(spec: CoverageSpec, tau: int | Share) -> str:
+    tau = _absolute(tau)
     high = " OR ".join(f"coalesce(hi_{a} >= {tau}, FALSE)" for a in spec.names)
     return f"{grid_ctes(spec)}, {_least_child(spec)} SELECT count(*) FILTER (WHERE {_is_mup(spec, str(tau))}) AS maximal_uncovered, count(*) FILTER (WHERE coverage >= {tau} AND NOT ({high})) AS minimal_covered FROM h"
 
@@ -138,6 +141,10 @@ kept AS (SELECT *, CASE WHEN freq <= {f} THEN 1 WHEN freq <= {limit} THEN 2 ELSE
   FROM q WHERE freq <= {f} OR (freq <= {limit} AND rk <= {f + s}) OR (freq > {limit} AND (rk <= {f} OR tail)))"""
 
 
+def _absolute(tau: int | float | str | Share) -> str:
+    return threshold(tau.rate) if isinstance(tau, Share) else str(tau)
+
+
 def threshold(t: float, rows: str = "(SELECT count(*) FROM j)") -> str:
     return f"CAST(greatest(1, ceil(round({t!r} * {rows}, 9))) AS BIGINT)"
 

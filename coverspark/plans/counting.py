@@ -83,10 +83,13 @@ def _masked_id(lat: Lattice, mask: Column) -> Column:
 class LeafCounter(PatternCounter):
     """Counts from the leaf table: one join over the raw data in all.
 
-    A batch becomes one job: leaves times the masks that occur in it, counted
-    by masked id before the shuffle and cut to the asked ids by a broadcast join.
+    A round of a batch becomes one job: leaves times the masks that occur in
+    it, ``masks`` at most, counted by masked id before the shuffle and cut to the
+    asked ids by a broadcast join.
     """
 
+    masks = 64
+
     def __init__(self, spark: SparkSession, words: Dictionary, leaves: DataFrame):
         super().__init__(spark, words)
         self.leaves = leaves
@@ -97,6 +100,18 @@ class LeafCounter(PatternCounter):
         words = dictionary(spec, tables, leaves)
         return cls(spark, words, coded(leaves, words))
 
+    def _rounds(self, patterns: Iterable[Pattern]) -> list[list[Pattern]]:
+        out: list[list[Pattern]] = []
+        seen: set[int] = set()
+        for p in sorted(dict.fromkeys(patterns), key=self.lattice.mask):
+            m = self.lattice.mask(p)
+            if not out or len(out[-1]) == self.most or (m not in seen and len(seen) == self.masks):
+                out.append([])
+                seen = set()
+            out[-1].append(p)
+            seen.add(m)
+        return out
+
     def found(self, patterns: Sequence[Pattern]) -> DataFrame:
         masks = sorted({self.lattice.mask(p) for p in patterns})
         each = self.leaves.withColumn("mask", F.explode(F.array(*[F.lit(m).cast("long") for m in masks])))

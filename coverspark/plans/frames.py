@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from ..storage import written
 from .joins import Dictionary
 from .lattice import Lattice
+from .spec import Share
 
 
 def pattern_grid(spark, words: Dictionary, leaves: DataFrame) -> DataFrame:
@@ -46,7 +47,9 @@ def with_parents(grid: DataFrame, names: list[str]) -> DataFrame:
     return grid.withColumn("least_parent", low).withColumn("layer", bound.cast("int"))
 
 
-def mups_by_definition(grid: DataFrame, names: list[str], tau: int) -> DataFrame:
+def mups_by_definition(grid: DataFrame, names: list[str], tau: int | Share) -> DataFrame:
+    if isinstance(tau, Share):
+        tau = tau.of(int(grid.agg(F.max("coverage")).first()[0] or 0))  # the root's coverage
     g = with_parents(grid, names)
     return g.filter((F.col("coverage") < tau) & F.coalesce(F.col("least_parent") >= tau, F.lit(True))).select(*names, "layer", "coverage")
 
@@ -75,11 +78,15 @@ def _counts(lat: Lattice, codes: DataFrame, cand: DataFrame) -> DataFrame:
     return cand.join(ids, "id", "left").select("id", "mask", F.coalesce("coverage", F.lit(0)).alias("coverage"))
 
 
-def bottom_up_search(spark, words: Dictionary, codes: DataFrame, tau: int) -> DataFrame:
+def _absolute(codes: DataFrame, tau: int | Share) -> int:
+    return tau.of(codes.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]) if isinstance(tau, Share) else tau
+
+
+def bottom_up_search(spark, words: Dictionary, codes: DataFrame, tau: int | Share) -> DataFrame:
     """From all leaves upwards, every level a written table: the leaves are
     enumerated by the executors, and only uncovered nodes send their parents on.
     A node is maximal if as many of its parents as it has are covered."""
-    lat: Lattice = words.lattice
+    lat, tau = words.lattice, _absolute(codes, tau)
     k, place, leaf = len(lat.cards), 1, F.lit(0).cast("long")
     for i, c in enumerate(lat.cards):
         leaf = leaf + (F.pmod(F.floor(F.col("i") / place), F.lit(c)).cast("long") + 1) * F.lit(lat.radix[i]).cast("long")
@@ -105,7 +112,7 @@ def bottom_up_search(spark, words: Dictionary, codes: DataFrame, tau: int) -> Da
     return reduce(DataFrame.unionByName, found).select(*shown, "layer", "coverage")
 
 
-def level_search(spark, words: Dictionary, codes: DataFrame, tau: int, max_layer: int | None = None) -> DataFrame:
+def level_search(spark, words: Dictionary, codes: DataFrame, tau: int | Share, max_layer: int | None = None) -> DataFrame:
     """Breadth-first search with the frontier, the covered set and the answer
     as written tables: nothing but a count a level reaches the driver.
 
@@ -113,7 +120,7 @@ def level_search(spark, words: Dictionary, codes: DataFrame, tau: int, max_layer
     binding slots to the right of the last bound one; a candidate stays if the
     number of its covered parents equals its layer.
     """
-    lat: Lattice = words.lattice
+    lat, tau = words.lattice, _absolute(codes, tau)
     k = len(lat.cards)
     radix = [F.lit(r).cast("long") for r in lat.radix]
 

@@ -103,6 +103,16 @@ def threshold_rate(rate: float, rows: int) -> int:
     return max(1, math.ceil(round(rate * rows, 9)))
 
 
+@dataclass(frozen=True)
+class Share:
+    """A threshold as a share of the join's rows, known once they are counted."""
+
+    rate: float
+
+    def of(self, rows: int) -> int:
+        return threshold_rate(self.rate, rows)
+
+
 def threshold_clt(rows_per_group: int = 30) -> int:
     """A fixed row count by the central-limit rule of thumb (20 to 50)."""
     return rows_per_group

@@ -14,7 +14,7 @@ from .plans.counting import ConjunctiveCounter, CubeCounter, JoinBitmapCounter,
 from .plans.index import IndexSet, Rids, build_join_index, cardinalities, one_hot_index, rid_list_index
 from .plans.joins import classify_joins, coded, dictionary, joined, leaf_rows
 from .plans.lattice import layer
-from .plans.spec import CoverageSpec, threshold_by_layer, threshold_rate
+from .plans.spec import CoverageSpec, Share, threshold_by_layer
 from .sampling import samplers
 from .search.lattice_search import find_mups
 from .storage import written
@@ -25,8 +25,8 @@ QUERIES: dict[str, Query] = {}
 SQL: dict[str, str] = {}
 F_, S_ = 15, 15  # fixed values: first rows and reservoir rows of the distinct sampler
 
-#: thresholds of the threshold grid used for each workload at sf0.01: a tenth of its join rows
-TENTH = {"w1": 6000, "w2": 6000, "w3": 6000, "w4": 9562, "w5": 1000, "w6": 40, "w7": 595, "w8": 6000}
+#: the threshold of the queries that name none: a tenth of the join's rows
+TENTH = Share(0.1)
 
 
 def register(name: str, query: Query, sql: str | None = None) -> None:
@@ -366,19 +366,19 @@ def _fill() -> None:
         register(f"classify_joins_{w}", partial(q_classify, s), _classify_sql(s))
         register(f"mups_{w}_tau1", partial(q_search, s, 1, "topdown"), oracles.mups(s, 1))
         register(f"mups_{w}_tau30", partial(q_search, s, 30, "topdown"), oracles.mups(s, 30))
-        register(f"mups_{w}_tenth", partial(q_definition, s, TENTH[w]), oracles.mups(s, TENTH[w]))
+        register(f"mups_{w}_tenth", partial(q_definition, s, TENTH), oracles.mups(s, TENTH))
         register(f"mup_layers_{w}", partial(q_layers, s, 30), oracles.mup_layers(s, 30))
         for m in ("topdown", "bottomup", "dive", "priority"):
-            register(f"search_{m}_{w}", partial(q_search, s, TENTH[w], m), oracles.mups(s, TENTH[w]))
-        register(f"count_ops_topdown_{w}", partial(q_ops, s, TENTH[w], "topdown"), oracles.topdown_ops(s, TENTH[w]))
-        register(f"count_ops_bottomup_{w}", partial(q_ops, s, TENTH[w], "bottomup"), oracles.bottomup_ops(s, TENTH[w]))
-        register(f"border_bound_{w}", partial(q_border, s, TENTH[w]), oracles.border(s, TENTH[w]))
+            register(f"search_{m}_{w}", partial(q_search, s, TENTH, m), oracles.mups(s, TENTH))
+        register(f"count_ops_topdown_{w}", partial(q_ops, s, TENTH, "topdown"), oracles.topdown_ops(s, TENTH))
+        register(f"count_ops_bottomup_{w}", partial(q_ops, s, TENTH, "bottomup"), oracles.bottomup_ops(s, TENTH))
+        register(f"border_bound_{w}", partial(q_border, s, TENTH), oracles.border(s, TENTH))
     for w in ("w9e", "w9c", "w9p"):
         register(f"leaf_counts_{w}", partial(q_leaves, W[w]), oracles.leaves(W[w]))
         register(f"mups_{w}_tau30", partial(q_search, W[w], 30, "priority"), oracles.mups(W[w], 30))
     for w in ("w4", "w5", "w7"):
         b = W[w].with_domain("base")
-        register(f"mups_{w}_base_domain", partial(q_search, b, TENTH[w], "topdown"), oracles.mups(b, TENTH[w]))
+        register(f"mups_{w}_base_domain", partial(q_search, b, TENTH, "topdown"), oracles.mups(b, TENTH))
     for w, tau in (("w6", 1), ("w7", 1), ("w7", 30), ("w8", 30), ("w1", 6000)):
         register(f"search_priority_{w}_tau{tau}", partial(q_search, W[w], tau, "priority"), oracles.mups(W[w], tau))
         register(f"search_batched_{w}_tau{tau}", partial(q_search, W[w], tau, "priority", batch=128), oracles.mups(W[w], tau))
@@ -386,9 +386,11 @@ def _fill() -> None:
     register("search_jobs_w6", partial(q_job_search, W["w6"], 30, "topdown", 1), oracles.mups(W["w6"], 30))
     register("search_jobs_w3", partial(q_job_search, W["w3"], 6000, "priority", 512), oracles.mups(W["w3"], 6000))
     for w in ("w1", "w6", "w4"):
-        register(f"search_levels_{w}", partial(q_level_search, W[w], TENTH[w]), oracles.mups(W[w], TENTH[w]))
-    register("search_wide_w2x_two_layers", partial(q_search, W["w2x"], 6000, "topdown", max_layer=2), None)
-    register("search_wide_w2x", partial(q_search, W["w2x"], 6000, "topdown"))
+        register(f"search_levels_{w}", partial(q_level_search, W[w], TENTH), oracles.mups(W[w], TENTH))
+    register("search_wide_w2x_two_layers", partial(q_search, W["w2x"], Share(0.1), "topdown", max_layer=2))
+    for rate in (0.1, 0.05):
+        register(f"search_wide_w2x_{str(rate).replace('.', '')}", partial(q_search, W["w2x"], Share(rate), "topdown"))
+    register("search_wide_w2x_priority", partial(q_search, W["w2x"], Share(0.1), "priority"))
     register("pattern_graph_w1", partial(q_graph, W["w1"], 6000), oracles.pattern_graph(W["w1"], 6000))
     register("pattern_edges_w1", partial(q_edges, W["w1"], 6000), f"{oracles.grid_ctes(W['w1'])} SELECT 'oy' AS slot, count(*) AS edges FROM g WHERE oy <> 'X' UNION ALL SELECT 'ls', count(*) FROM g WHERE ls <> 'X'")
     register("cube_w3", partial(q_count, W["w3"], "cube", 6), oracles.pattern_coverage(W["w3"]))

@@ -506,7 +506,10 @@ def _bucketed(spark, sf_dir):
     for t, k in (("orders", "o_custkey"), ("customer", "c_custkey")):
         formats.save_bucketed(_table(spark, sf_dir, t), f"bucketed_{t}_{own}", k, 8, k)
     o, c = spark.table(f"bucketed_orders_{own}"), spark.table(f"bucketed_customer_{own}")
-    return o.hint("merge").join(c, o.o_custkey == c.c_custkey).groupBy("c_mktsegment").agg(F.count("*").alias("n"))
+    got = written(o.hint("merge").join(c, o.o_custkey == c.c_custkey).groupBy("c_mktsegment").agg(F.count("*").alias("n")), "bucketed")
+    for t in ("orders", "customer"):
+        spark.sql(f"DROP TABLE bucketed_{t}_{own}")
+    return got
 
 
 QUERIES["join_bucketed"] = _bucketed

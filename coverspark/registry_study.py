@@ -388,7 +388,7 @@ def q_level_search(spec, tau, direction, spark, sf_dir):
 def _fill() -> None:
     W = WORKLOADS
     for w in ("w1", "w4", "w6", "w8"):
-        register(f"search_bottomup_tables_{w}", partial(q_level_search, W[w], TENTH[w], frames.bottom_up_search), oracles.mups(W[w], TENTH[w]))
+        register(f"search_bottomup_tables_{w}", partial(q_level_search, W[w], TENTH, frames.bottom_up_search), oracles.mups(W[w], TENTH))
     ev = [(a.name, duck_expr(a.name)) for a in W["w5"].attributes if a.table == "events"]
     register("stream_index_events", q_stream_index, " UNION ALL ".join(f"SELECT '{n}' AS attr, CAST({x} AS VARCHAR) AS value, count(*) AS n FROM events GROUP BY 2" for n, x in ev))
     register("stream_restart", q_stream_restart, "SELECT event_type, count(*) AS n FROM events GROUP BY event_type")
@@ -399,7 +399,7 @@ def _fill() -> None:
         register(f"ops_grid_{w}", partial(q_ops_grid, W[w]))
     for kind, w in (("universal", "w3"), ("universal", "w2"), ("leafinverted", "w3"), ("joinbitmap", "w3"), ("scan", "w4"), ("entry", "w7"), ("leaf", "w4")):
         for m in METHODS:
-            register(f"search_{m}_{kind}_{w}", partial(q_counter_search, W[w], kind, m, TENTH[w]), oracles.mups(W[w], TENTH[w]))
+            register(f"search_{m}_{kind}_{w}", partial(q_counter_search, W[w], kind, m, TENTH), oracles.mups(W[w], TENTH))
     for strategy, w, bound in (("auto", "w7", 4), ("enter", "w7", 4), ("auto", "w4", 3), ("auto", "w1", 2)):
         register(f"count_index_{strategy}_{w}", partial(q_count_entry, W[w], strategy, bound), oracles.patterns_up_to(W[w], bound))
     for w in ("w2", "w3", "w5", "w8"):

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 
 from ..plans.counting import PatternCounter
 from ..plans.lattice import Pattern, dominated_by, generalizations, layer, parents
-from ..plans.spec import monotone
+from ..plans.spec import Share, monotone
 
 
 @dataclass
@@ -226,15 +226,17 @@ def exhaustive(a: _Asked, max_layer: int) -> dict[Pattern, float]:
     return {p: n for p, n in a.known.items() if not a.covered(p) and all(a.covered(q) for q in parents(p))}
 
 
-def find_mups(counter: PatternCounter, tau: float | dict[int, int], method: str = "priority", batch: int = 1, wp: float = 1.0, wc: float = 0.0, max_layer: int | None = None, early: bool = False) -> Result:
+def find_mups(counter: PatternCounter, tau: float | Share | dict[int, int], method: str = "priority", batch: int = 1, wp: float = 1.0, wc: float = 0.0, max_layer: int | None = None, early: bool = False) -> Result:
     """All maximal uncovered patterns (of at most ``max_layer`` bound slots).
     With ``early`` statuses are settled by :meth:`status_batch`, which stops a
     count that cannot reach the threshold; the answers are counted at the end.
 
-    ``tau`` may be one threshold or one per layer; the pruning searches refuse
+    ``tau`` may be one threshold, a share of the join's rows, or one per layer; the pruning searches refuse
     thresholds that fall with the layer, under which a covered pattern may have
     an uncovered parent.
     """
+    if isinstance(tau, Share):
+        tau = tau.of(int(counter.count_batch([counter.lattice.root])[counter.lattice.root]))
     if isinstance(tau, dict) and method != "exhaustive" and not monotone(tau):
         raise ValueError("thresholds that fall with depth break pruning: use method='exhaustive'")
     a = _Asked(counter, tau, early)
