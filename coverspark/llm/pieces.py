@@ -25,7 +25,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textkernels import arrow_chunks, slices, text_bytes, wide_characters
+from .textkernels import arrow_chunks, releasing, slices, text_bytes, wide_characters
 from .wordcache import Runs
 
 MARK = "▁"
@@ -241,6 +241,7 @@ def model(path: str) -> MergePieces:
 def encode(docs: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, ids array<int>) per row, the end id last; a null text has only that."""
 
+    @releasing
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = model(model_path)
         for b in batches:
@@ -257,6 +258,7 @@ def encode(docs: DataFrame, model_path: str, id_col: str = "doc_id", text_col: s
 def decode(encoded: DataFrame, model_path: str, id_col: str = "doc_id", ids_col: str = "ids") -> DataFrame:
     """(id, text) of rows of ids; null is decoded as no ids."""
 
+    @releasing
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = model(model_path)
         for b in batches:
@@ -274,6 +276,7 @@ def digests(docs: DataFrame, model_path: str, id_col: str = "doc_id", text_col:
     and the ids decoded again.  A null or empty text has the end id only;
     repeated rows come out each."""
 
+    @releasing
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = model(model_path)
         end = str(m.end).encode()

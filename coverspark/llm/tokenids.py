@@ -17,7 +17,7 @@ import regex
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .textkernels import arrow_chunks, slices, text_bytes, wide_characters
+from .textkernels import arrow_chunks, releasing, slices, text_bytes, wide_characters
 from .wordcache import Runs
 
 SCHEMA = "doc_id long, place long, n_tokens int, ids array<int>"
@@ -128,9 +128,10 @@ def write_ids(docs: DataFrame, out: str, tokenizer_path: str, id_col: str = "doc
     """Writes (doc_id, place, n_tokens, ids) to ORC files in ascending doc_id order.
 
     ``place`` numbers the rows of a file.  Files are ordered by their part number.  A null text is empty; rows of one
-    id are ordered by their text; rows without an id come first.
+    id are ordered by a hash of their text, so that they may fill several files; rows without an id come first.
     """
 
+    @releasing
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         e = encoder(tokenizer_path)
         place = 0
@@ -146,7 +147,8 @@ def write_ids(docs: DataFrame, out: str, tokenizer_path: str, id_col: str = "doc
                 place += z - a
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    ranged = rows.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
+    tie = F.xxhash64("text")
+    ranged = rows.withColumn("tie", tie).repartitionByRange("doc_id", "tie").sortWithinPartitions("doc_id", "tie", "text").drop("tie")
     options = {"orc.bloom.filter.columns": "doc_id", "orc.bloom.filter.fpp": "0.01", "orc.create.index": "true", "orc.row.index.stride": "2000", "orc.stripe.size": str(16 << 20), "compression": "zstd"}
     ranged.mapInArrow(run, SCHEMA).write.options(**options).orc(out)
 
@@ -158,8 +160,10 @@ def read_ids(spark: SparkSession, path: str, where: Column | None = None) -> Dat
 
 
 def ledger(spark: SparkSession, path: str) -> DataFrame:
-    """(doc_id, start, n_tokens, ids_crc32) of the files, in their order."""
+    """(doc_id, start, n_tokens, ids_crc32) of the files, in their order; a row
+    for each row written, repeated ids and null ids as they are, none of an empty table."""
 
+    @releasing
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             lists = b.column("ids")
