@@ -18,7 +18,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import hash_share, held_out
-from .textkernels import in_chunks
+from .textkernels import CHUNK_BYTES, in_chunks, release
 
 ORDER = 3
 UNKNOWN = "und"
@@ -38,7 +38,7 @@ class PpmModel:
         """(texts, languages): exact bits to code each whole text."""
         out = np.zeros((len(texts), len(self.languages)))
         c = self.symbols
-        for a, z in in_chunks(texts):
+        for a, z in in_chunks(texts, CHUNK_BYTES // 4):
             size = np.array([len(t) for t in texts[a:z]])
             if not size.sum():
                 continue
@@ -82,8 +82,8 @@ def _blend(counts: np.ndarray, lower: np.ndarray) -> np.ndarray:
 
 def fit(rows: Iterable[tuple[str, str]], max_contexts: int = 24_000) -> PpmModel:
     """Trees of (text, language) rows.  ``max_contexts`` bounds the model: the
-    most frequent three-byte contexts of all languages are tabulated, rarer
-    ones code by their two-byte suffix."""
+    three-byte contexts with the largest shares of their language's text are
+    tabulated, whatever the language's size; rarer ones code by their two-byte suffix."""
     by: dict[str, list[bytes]] = {}
     for text, lang in rows:
         by.setdefault(lang, []).append(_bytes(text))
@@ -102,7 +102,8 @@ def fit(rows: Iterable[tuple[str, str]], max_contexts: int = 24_000) -> PpmModel
         key = ((s[:-3] * c + s[1:-2]) * c + s[2:-1]) * c + s[3:]
         grams[lang] = np.unique(key[s[3:] > 0], return_counts=True)
     contexts, inverse = np.unique(np.concatenate([k // c for k, _ in grams.values()] or [np.zeros(0, np.int64)]), return_inverse=True)
-    weight = np.bincount(inverse, np.concatenate([n for _, n in grams.values()] or [np.zeros(0)]), len(contexts))
+    share = [n / n.sum() if len(n) else n for _, n in grams.values()]
+    weight = np.bincount(inverse, np.concatenate(share or [np.zeros(0)]), len(contexts))
     kept = np.sort(contexts[np.lexsort((contexts, -weight))[:max_contexts]])
     pairs = np.unique(contexts % (c * c))
     row = np.zeros((c, c, c), np.int32)
@@ -134,13 +135,19 @@ def fit(rows: Iterable[tuple[str, str]], max_contexts: int = 24_000) -> PpmModel
 
 def training_rows(docs: DataFrame, id_col: str, text_col: str, lang_col: str, per_language: int, max_bytes: int) -> list[tuple[str, str]]:
     """A bounded, repeatable sample: about ``per_language`` rows of each
-    language in the learning share, none over ``max_bytes`` bytes of text."""
-    usable = docs.filter(~held_out(id_col) & F.col(lang_col).isNotNull() & (F.octet_length(text_col) <= max_bytes))
-    counts = {r[0]: r[1] for r in usable.groupBy(lang_col).count().collect()}
+    language in the learning share, none over ``max_bytes`` bytes of text but
+    the shortest of a language that has no shorter one.  Rows repeated count once."""
+    known = docs.filter(~held_out(id_col) & F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
+    size = F.octet_length("text")
+    counts = known.groupBy("lang").agg(F.sum((size <= max_bytes).cast("int")).alias("n"), F.min(size).alias("least")).collect()
     if not counts:
         return []
-    rate = F.create_map(*[x for lang, n in counts.items() for x in (F.lit(lang), F.lit(min(1.0, per_language / n)))])
-    rows = usable.filter(hash_share(F.col(id_col)) < rate[F.col(lang_col)]).select(id_col, text_col, lang_col)
+    rate = F.create_map(*[x for lang, n, _ in counts for x in (F.lit(lang), F.lit(min(1.0, per_language / max(n, 1))))])
+    rows = known.filter((size <= max_bytes) & (hash_share(F.xxhash64("id", "text")) < rate[F.col("lang")])).distinct()
+    long = {lang: least for lang, n, least in counts if not n}
+    if long:
+        own = F.create_map(*[x for lang, least in long.items() for x in (F.lit(lang), F.lit(least))])
+        rows = rows.unionByName(known.filter(size == own[F.col("lang")]).groupBy("lang").agg(F.min(F.struct("id", "text")).alias("r")).select("r.id", "r.text", "lang"))
     return [(r[1], r[2]) for r in sorted(rows.collect(), key=lambda r: (str(r[0]), r[1]))]
 
 
@@ -160,6 +167,7 @@ def identified(docs: DataFrame, model: PpmModel, text_col: str = "text") -> Colu
         if not m.languages:
             return pd.DataFrame({"lang": [UNKNOWN] * len(texts), "score": np.zeros(len(texts))})
         lang, score = m.predict([t if isinstance(t, str) else None for t in texts])
+        release()
         return pd.DataFrame({"lang": lang, "score": score})
 
     lettered = F.coalesce(F.col(text_col).rlike(r"\p{L}"), F.lit(False))
@@ -174,6 +182,8 @@ def identify(docs: DataFrame, model: PpmModel, id_col: str = "doc_id", text_col:
 
 
 def accepted(docs: DataFrame, model: PpmModel, text_col: str = "text", min_score: float = 0.5) -> DataFrame:
-    """The rows whose language is known with at least ``min_score``."""
+    """The rows whose language is known with at least ``min_score``.  Null
+    texts and those without a letter go; repeated rows stay or go each; an
+    empty table stays empty; other columns may have any name."""
     got = identified(docs, model, text_col)
     return docs.filter((got.getField("lang") != UNKNOWN) & (got.getField("score") >= min_score))
