@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import hash_share, written
-from .components import components
+from .components import Forest, components
 
 
 @dataclass(frozen=True)
@@ -77,7 +77,8 @@ def codebook(x: np.ndarray, k: int, rounds: int = 8, seed: int = 5) -> np.ndarra
 def fit(sample: np.ndarray, rows: int, threshold: float, recall: float, per_cell: int = 8, max_codewords: int = 2048) -> MultiIndex:
     """Codebooks of about sqrt(rows / per_cell) codewords, and the visits that
     find ``recall`` of the sample's pairs at the threshold or over; with too
-    few such pairs, of made-up neighbours at exactly the threshold."""
+    few such pairs, of made-up neighbours at exactly the threshold.  Visits grow
+    until the recall is met, to all cells if need be; half as many again are made."""
     k = int(min(max_codewords, max(1, np.ceil(np.sqrt(rows / per_cell)))))
     cut = max(1, sample.shape[1] // 2)
     index = MultiIndex(codebook(sample[:, :cut], k), codebook(sample[:, cut:], k, seed=6), 1)
@@ -99,26 +100,36 @@ def fit(sample: np.ndarray, rows: int, threshold: float, recall: float, per_cell
         y = threshold * q + np.sqrt(1 - threshold**2) * side
     few = rng.choice(len(q), min(3000, len(q)), replace=False)
     q, y = q[few], y[few]
-    most = min(1024, len(index.left) * len(index.right))
-    rank = []
-    for a in range(0, len(q), 100):
-        own = index.visited(y[a : a + 100], 1)[0]
-        hit = index.visited(q[a : a + 100], most)[0] == own
-        rank.append(np.where(hit.any(axis=1), hit.argmax(axis=1) + 1, most))
-    need = int(np.quantile(np.concatenate(rank), recall, method="higher"))
-    return MultiIndex(index.left, index.right, int(min(most, max(2, need + need // 2))))
+    cells = len(index.left) * len(index.right)
+    own = np.concatenate([index.visited(y[a : a + 100], 1)[0][:, 0] for a in range(0, len(y), 100)])
+    rank, most = np.full(len(q), cells), min(1024, cells)
+    while True:
+        late = np.flatnonzero(rank == cells)  # not met so far
+        step = max(1, 100_000 // most)
+        for a in range(0, len(late), step):
+            some = late[a : a + step]
+            hit = index.visited(q[some], most)[0] == own[some, None]
+            rank[some] = np.where(hit.any(axis=1), hit.argmax(axis=1) + 1, cells)
+        need = int(np.quantile(rank, recall, method="higher"))
+        if need < cells or most == cells:
+            break
+        most = min(4 * most, cells)  # visiting all cells is exact
+    return MultiIndex(index.left, index.right, int(min(cells, max(2, need + need // 2))))
 
 
 def _units(vectors: pa.Array, dim: int) -> np.ndarray:
-    x = np.asarray(vectors.flatten(), np.float64).reshape(-1, dim)
+    return _normed(np.asarray(vectors.flatten(), np.float64).reshape(-1, dim))
+
+
+def _normed(x: np.ndarray) -> np.ndarray:
+    x = x / np.abs(x).max(axis=1, keepdims=True)  # no square overflows or vanishes
     return x / np.linalg.norm(x, axis=1, keepdims=True)
 
 
 def _valid(embedding: str):
     """No null, a finite length over zero, and no null or non-finite component."""
-    total = F.aggregate(F.col(embedding), F.lit(0.0), lambda s, x: s + x.cast("double") * x.cast("double"))
     sound = ~F.exists(F.col(embedding), lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf")))
-    return F.coalesce(F.col(embedding).isNotNull() & sound & (total > 0), F.lit(False))
+    return F.coalesce(F.col(embedding).isNotNull() & sound & F.exists(F.col(embedding), lambda x: x != 0), F.lit(False))
 
 
 def near_links(spark: SparkSession, nodes: DataFrame, dim: int, threshold: float, recall: float, sample_rows: int, block: int) -> tuple[DataFrame, DataFrame]:
@@ -127,10 +138,10 @@ def near_links(spark: SparkSession, nodes: DataFrame, dim: int, threshold: float
     rows = nodes.count()
     few = nodes.filter(hash_share(F.col("node")) < sample_rows / max(rows, 1)).select("node", "v").collect()
     few = sorted(few)
-    x = np.array([r["v"] for r in few] or np.eye(1, dim), np.float64)
-    index = fit(x / np.linalg.norm(x, axis=1, keepdims=True), rows, threshold, recall)
+    index = fit(_normed(np.array([r["v"] for r in few] or np.eye(1, dim), np.float64)), rows, threshold, recall)
     shared = spark.sparkContext.broadcast(index)
-    placed_schema = "node long, copies long, v array<float>, own int, far double, cells array<int>"
+    kind = nodes.schema["v"].dataType.simpleString()
+    placed_schema = f"node long, copies long, v {kind}, own int, far double, cells array<int>"
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
@@ -144,24 +155,24 @@ def near_links(spark: SparkSession, nodes: DataFrame, dim: int, threshold: float
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(own.astype(np.int32)), pa.array(far), pa.array(list(cells.astype(np.int32)), pa.list_(pa.int32()))], names=["node", "copies", "v", "own", "far", "cells"])
 
     placed = written(nodes.select("node", "copies", "v").mapInArrow(place, placed_schema), "placed")
-    blocks = placed.groupBy(F.col("own").alias("cell")).agg(F.ceil(F.count("*") / block).cast("int").alias("blocks")).filter("blocks > 1")
+    # a crowded cell is cut into blocks of vectors and blocks of queries, and each pair of blocks is dealt on its own;
+    # cells of over one block are fewer than rows times visits / block, and no more than the grid has cells
+    own = placed.groupBy(F.col("own").alias("cell")).agg(F.count("*").alias("n"))
+    visits = placed.select(F.explode("cells").alias("cell")).groupBy("cell").agg(F.count("*").alias("m"))
+    blocks = own.join(visits, "cell").select("cell", F.ceil(F.col("n") / block).cast("int").alias("blocks"), F.ceil(F.col("m") / block).cast("int").alias("parts"))
+    blocks = F.broadcast(blocks.filter("blocks > 1 OR parts > 1"))
     index_rows = placed.select(F.col("own").alias("cell"), F.lit(0).alias("asks"), "node", "copies", "v", "own", "far")
     query_rows = placed.select(F.explode("cells").alias("cell"), F.lit(1).alias("asks"), "node", "copies", "v", "own", "far")
     both = index_rows.unionByName(query_rows).join(blocks, "cell", "left")
-    n = F.coalesce("blocks", F.lit(1))
-    spot = F.when(F.col("asks") == 0, F.array(F.pmod(F.xxhash64("node"), n).cast("int"))).otherwise(F.sequence(F.lit(0), n - 1))
-    dealt = both.withColumn("block", F.explode(spot)).drop("blocks").repartition("cell", "block").sortWithinPartitions("cell", "block", "asks", "node")
+    n, m = F.coalesce("blocks", F.lit(1)), F.coalesce("parts", F.lit(1))
+    held = F.transform(F.sequence(F.lit(0), m - 1), lambda q: F.pmod(F.xxhash64("node"), n).cast("int") * m + q)
+    asked = F.transform(F.sequence(F.lit(0), n - 1), lambda i: i * m + F.pmod(F.xxhash64(F.lit(2), "node"), m).cast("int"))
+    dealt = both.withColumn("block", F.explode(F.when(F.col("asks") == 0, held).otherwise(asked))).drop("blocks", "parts")
+    dealt = dealt.repartition("cell", "block").sortWithinPartitions("cell", "block", "asks", "node")
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
-        parent: dict[int, int] = {}
-
-        def root(i: int) -> int:
-            while (p := parent.setdefault(i, i)) != i:
-                parent[i] = parent.setdefault(p, p)
-                i = p
-            return i
-
+        forest = Forest()
         now, held = None, []
         for b in batches:
             if not b.num_rows:
@@ -195,24 +206,20 @@ def near_links(spark: SparkSession, nodes: DataFrame, dim: int, threshold: float
                     back = ~m.reaches(yu[j], yf[j], own[a + i])  # those that will not ask for this link themselves
                     ids.append(yn[j[back]])
                     add.append(copies[a + i[back]])
-                    for p, q in np.unique(np.stack((node[a + i], yn[j]), axis=1), axis=0):
-                        p, q = root(int(p)), root(int(q))
-                        if p != q:
-                            parent[max(p, q)] = min(p, q)
+                    forest.add(map(tuple, np.unique(np.stack((node[a + i], yn[j]), axis=1), axis=0).tolist()))
                 if ids:
                     who, inv = np.unique(np.concatenate(ids), return_inverse=True)
                     total = np.bincount(inv, np.concatenate(add)).astype(np.int64)
                     yield pa.RecordBatch.from_arrays([pa.array(who), pa.array([None] * len(who), pa.int64()), pa.array(total)], names=["a", "b", "n"])
-        spanning = [(i, r) for i in list(parent) if (r := root(i)) != i]
-        if spanning:
-            a, b = zip(*spanning)
+        a, b = forest.links()
+        if a:
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array([0] * len(a), pa.int64())], names=["a", "b", "n"])
 
     met = written(dealt.mapInArrow(meet, "a long, b long, n long"), "met")
     return met.filter("b IS NULL").groupBy(F.col("a").alias("node")).agg(F.sum("n").alias("n")), met.filter("b IS NOT NULL").select("a", "b")
 
 
-def near_vectors(vectors: DataFrame, id_col: str = "vec_id", embedding_col: str = "embedding", threshold: float = 0.9, recall: float = 0.999, sample_rows: int = 12_000, block: int = 2048) -> DataFrame:
+def near_vectors(vectors: DataFrame, id_col: str = "vec_id", embedding_col: str = "embedding", threshold: float = 0.9, recall: float = 0.999, sample_rows: int = 12_000, block: int = 512) -> DataFrame:
     """(id, n_links, component_id, kept) per row.
 
     Vectors that are null, zero, or hold null or non-finite components, and
@@ -222,7 +229,8 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", embedding_col: str
     """
     spark = vectors.sparkSession
     ok = _valid("v") & F.col("id").isNotNull()
-    rows = vectors.select(F.col(id_col).cast("long").alias("id"), F.col(embedding_col).cast("array<float>").alias("v"))
+    kind = "float" if vectors.schema[embedding_col].dataType.simpleString() == "array<float>" else "double"  # floats are exact as they are
+    rows = vectors.select(F.col(id_col).cast("long").alias("id"), F.col(embedding_col).cast(f"array<{kind}>").alias("v"))
     rows = rows.select("id", F.when(ok, F.col("v")).alias("v"))
     keyed = rows.withColumns({"h1": F.xxhash64("v"), "h2": F.xxhash64(F.lit(1), "v"), "dim": F.size("v")})
     nodes = keyed.filter("v IS NOT NULL").groupBy("h1", "h2", "dim").agg(F.min("id").alias("node"), F.count("*").alias("copies"), F.first("v").alias("v"))
