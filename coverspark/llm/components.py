@@ -76,12 +76,29 @@ def _mark(edges: DataFrame) -> tuple:
     return tuple(edges.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
 
 
-def components(links: DataFrame, a: str, b: str, max_rounds: int = 60) -> DataFrame:
+def _by_one_task(edges: DataFrame) -> DataFrame:
+    """(node, component) of few links."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forest = Forest()
+        for batch in batches:
+            forest.add(zip(batch.column("a").to_pylist(), batch.column("b").to_pylist()))
+        nodes = [*forest.parent]
+        yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array([forest.root(i) for i in nodes], pa.int64())], names=["node", "component"])
+
+    return edges.coalesce(1).mapInArrow(run, "node long, component long")
+
+
+def components(links: DataFrame, a: str, b: str, max_rounds: int = 60, few: int = 100_000) -> DataFrame:
     """(node, component) for every node of a link; component is the smallest
     node that can be reached.  No links give an empty table; links from a node
-    to itself, reversed and repeated links change nothing; null ends are left out."""
+    to itself, reversed and repeated links change nothing; null ends are left out.
+    A table of at most ``few`` links, which is counted, is settled by one task;
+    both ways give the same rows."""
     edges = written(_fold(links.select(F.col(a).cast("long").alias("a"), F.col(b).cast("long").alias("b")).dropna()), "links")
     mark = _mark(edges)
+    if mark[0] <= few:
+        return _by_one_task(edges)
     for _ in range(max_rounds):
         if not mark[0]:
             break

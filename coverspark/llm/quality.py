@@ -163,13 +163,14 @@ def fit(x: np.ndarray, y: np.ndarray, trees: int = 80, depth: int = 4, rate: flo
 def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", max_rows: int = 12_000) -> Trees:
     """Fits to about ``max_rows`` labelled documents outside the held-out
     third, chosen by a hash of the id.  Null labels and ids are left out; of
-    several labels of one id the smallest counts."""
+    several labels of one id the smallest counts, and of several texts of one id one."""
     usable = labels.filter(F.col(label_col).isNotNull() & F.col(id_col).isNotNull() & ~held_out(id_col)).select(F.col(id_col).alias("id"), F.col(label_col).alias("label"))
     n = usable.count()
     if not n:
         return fit(np.zeros((0, len(FEATURES))), np.zeros(0))
     few = usable.filter(hash_share(F.col("id")) < max_rows / n).groupBy("id").agg(F.min("label").alias("label"))
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(F.broadcast(few), "id")  # about max_rows rows
+    rows = rows.groupBy("id", "label").agg(F.min_by("text", F.xxhash64("text")).alias("text"))  # one text an id
     got = rows.select("id", "label", _measured(F.col("text")).alias("x")).collect()
     got = sorted(got, key=lambda r: (r["id"], r["x"]))
     return fit(np.array([r["x"] for r in got], float).reshape(-1, len(FEATURES)), np.array([r["label"] for r in got], float))

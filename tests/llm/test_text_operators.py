@@ -66,25 +66,57 @@ def test_all_pairs_within_the_radius_are_found_once(spark):
                 x ^= 1 << k
             fps.add(x)
     fps |= {0, 1, 2**63, 2**64 - 1, (2**64 - 1) ^ (1 << 63)}
-    signed = [x - 2**64 if x >> 63 else x for x in fps]
-    got = [tuple(r) for r in simhash.near_links(spark.createDataFrame([(x,) for x in signed], "fp long")).collect()]
-    want = {(a, b) for a in signed for b in signed if a < b and bin((a ^ b) & (2**64 - 1)).count("1") <= 4}
+    got = [tuple(r) for r in simhash.near_links(spark.createDataFrame([(x,) for x in signed(fps)], "fp long")).collect()]
+    want = {(a, b) for a in signed(fps) for b in signed(fps) if a < b and bin((a ^ b) & (2**64 - 1)).count("1") <= 4}
     assert set(got) == want and len(got) == len(want)
 
 
-def test_keep_one(odd, empty):
-    kept = simhash.keep_one(odd)
-    assert kept.columns == odd.columns
-    comp = {r["component_id"] for r in simhash.near_duplicates(odd).collect()}
-    rows = kept.collect()
-    assert len(rows) == len(comp) and {r["doc_id"] for r in rows} == comp
-    assert simhash.keep_one(empty).count() == 0
+def signed(fps):
+    return [x - 2**64 if x >> 63 else x for x in fps]
+
+
+def test_links_through_points_connect_what_pairs_connect(spark):
+    rng = random.Random(4)
+    for radius in (2, 3, 4):
+        fps = {rng.getrandbits(64) for _ in range(12)}
+        for b in [*fps]:
+            for _ in range(12):
+                x = b
+                for k in rng.sample(range(10), rng.randrange(1, 7)):
+                    x ^= 1 << (6 * k)
+                fps.add(x)
+        frame = spark.createDataFrame([(x,) for x in signed(fps)], "fp long")
+        want = groups(sorted(signed(fps)), lambda a, b: bin((a ^ b) & (2**64 - 1)).count("1") <= radius)
+        for links in (simhash.links_through_points(frame, radius), simhash.spanning_links(frame, radius, 2), simhash.spanning_links(frame, radius)):
+            rows = links.collect()
+            pairs = {(min(r), max(r)) for r in rows}
+            assert groups(sorted(signed(fps)), lambda a, b: (a, b) in pairs) == want
+
+
+def test_a_crowd_of_near_copies_gives_few_links(spark):
+    rng = random.Random(5)
+    crowd = set()
+    while len(crowd) < 5000:
+        x = 0x0123456789ABCDEF
+        for k in rng.sample(range(64), 3):
+            x ^= 1 << k
+        crowd.add(x)
+    alone = {rng.getrandbits(64) for _ in range(300)}
+    frame = spark.createDataFrame([(x,) for x in signed(crowd | alone)], "fp long")
+    links = simhash.spanning_links(frame).cache()
+    assert links.count() < 40 * len(crowd)  # all pairs of this crowd within four bits are over a million
+    comp = {r[0]: r[1] for r in components.components(links, "a", "b").collect()}
+    assert {comp[x] for x in signed(crowd)} == {min(signed(crowd))} and not set(signed(alone)) & set(comp)
 
 
 def test_components(spark):
     rng = random.Random(3)
     links = [(rng.randrange(300), rng.randrange(300)) for _ in range(220)] + [(k, k + 1) for k in range(400, 470)] + [(5, 5), (None, 2)]
-    got = {r[0]: r[1] for r in components.components(spark.createDataFrame(links, "x long, y long"), "x", "y").collect()}
+    frame = spark.createDataFrame(links, "x long, y long")
+    got = {r[0]: r[1] for r in components.components(frame, "x", "y").collect()}
+    assert {r[0]: r[1] for r in components.components(frame, "x", "y", few=0).collect()} == got
+    hub = spark.range(1, 30_000).select(F.lit(0).cast("long").alias("x"), F.col("id").alias("y"))
+    assert components.components(hub, "x", "y", few=0).filter("component = 0").count() == 30_000
     pairs = {(min(p), max(p)) for p in links if None not in p and p[0] != p[1]}
     nodes = sorted({n for p in pairs for n in p})
     assert got == groups(nodes, lambda a, b: (a, b) in pairs)
@@ -226,6 +258,41 @@ def test_license_spans_with_a_word_put_in(spark):
     _, spans = licenses.scan(spark.createDataFrame([(1, text)], "doc_id long, text string"))
     r = spans.filter("label = 'mit-text'").first()
     assert r["start"] == 1 and r["words"] == 21 and 0.8 < r["score"] < 1
+    loops = ["all rights reserved rights reserved rights reserved rights reserved", "creative commons creative commons creative commons creative commons attribution", "all reserved rights"]
+    texts = spark.createDataFrame([*enumerate(loops)], "doc_id long, text string")
+    assert [r["labels"] for r in licenses.license_labels(texts).orderBy("doc_id").collect()] == ["all-rights-reserved", "cc-by", ""]
+
+
+def test_license_labels_against_a_plain_search(spark):
+    """Labels of templates with words put in, left out and repeated, held against a search by words instead of hashes."""
+    rng = random.Random(31)
+
+    def covered(words, template, shift=2, share=0.7):
+        t, best = template.split(), 0.0
+        spots = collections.defaultdict(set)
+        for i in range(len(words) - 1):
+            for k in range(len(t) - 1):
+                if words[i : i + 2] == t[k : k + 2]:
+                    spots[i - k].add(k)
+        for d in spots:
+            best = max(best, len(spots[d]) / (len(t) - 1), len(set().union(*[spots[e] for e in spots if d <= e <= d + 2 * shift])) / (len(t) - 1))
+        return best >= share
+
+    texts = []
+    for template in licenses.TEMPLATES:
+        for _ in range(12):
+            words = template.split()
+            for _ in range(rng.randrange(4)):
+                at = rng.randrange(len(words))
+                words[at:at] = [] if rng.random() < 0.4 else [rng.choice(["kindly", words[0], words[-1]])]
+                if rng.random() < 0.4:
+                    del words[rng.randrange(len(words))]
+            texts.append(" ".join(["before", *words, rng.choice(["after", *template.split()])]))
+    got = {r["doc_id"]: r["labels"] for r in licenses.license_labels(spark.createDataFrame([*enumerate(texts)], "doc_id long, text string")).collect()}
+    for k, t in enumerate(texts):
+        own = {lab for p, lab in licenses.TEMPLATES.items() if covered(t.split(), p)}
+        own |= {lab for p, lab in licenses.BASE.items() if f" {p} " in f" {t} "}
+        assert got[k] == ",".join(sorted(own)), t
 
 
 def test_embeddings_against_brute_force(spark):
@@ -276,10 +343,9 @@ def test_mixing(spark, odd, empty):
     for s in by.values():
         assert abs(sum(r["taken"] for r in s) - s[0]["target"]) <= 5 and s[0]["source_size"] == sum(r["size"] for r in s)
         assert all(0 <= p <= 1 for r in s for p in r["positions"])
-    # a flat schedule spends a source evenly, a falling one earlier
-    flat = [p for r in by["s1"] for p in r["positions"]]
-    early = [p for r in by["hot"] for p in r["positions"]]
-    assert 0.4 < np.mean(flat) < 0.6 and np.mean(early) < 0.47
+    # the schedules repeat over hot, s0, s1, ...: falling, flat, rising
+    early, flat, late = ([p for s in names for r in by[s] for p in r["positions"]] for names in (["hot", "s2", "s5"], ["s0", "s3", "s6"], ["s1", "s4"]))
+    assert np.mean(early) < 0.47 and 0.44 < np.mean(flat) < 0.56 and np.mean(late) > 0.53
     again = {r["id"]: r["positions"] for r in mixing.plan(df.repartition(5)).collect()}
     assert again == {r["id"]: r["positions"] for r in got}
     out = mixing.mixed(df)
@@ -297,7 +363,8 @@ def test_token_files(spark, odd, empty, tmp_path):
     plain = Tokenizer.from_file(path)
     tokenids.write_ids(odd, f"file://{tmp_path}/ids", path)
     got = [r.asDict() for r in tokenids.ledger(spark, f"file://{tmp_path}/ids").orderBy("start").collect()]
-    order = sorted(((r["doc_id"] is not None, r["doc_id"] or 0, r["text"] or "") for r in odd.collect()))
+    tied = odd.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).withColumn("tie", F.xxhash64("text")).collect()
+    order = [x[:2] + x[3:] for x in sorted((r["doc_id"] is not None, r["doc_id"] or 0, r["tie"], r["text"]) for r in tied)]
     at = 0
     for r, (has, i, t) in zip(got, order):
         ids = plain.encode(t, add_special_tokens=False).ids + [2]
@@ -415,18 +482,30 @@ def test_pipeline_on_a_small_corpus(spark, tmp_path):
     out = [r.asDict() for r in corpus_pipeline.run(spark, str(tmp_path)).collect()]
     ids = collections.Counter(r["doc_id"] for r in out)
     assert set(ids) <= set(range(120))  # copies, the null text and the text without letters are gone
-    docs = {r[0]: r for r in rows}
-    kept = {k: docs[k][1].split("\n")[0] for k in range(120)}
-    from coverspark.llm.pieces import MergePieces
+    import sentencepiece
 
-    m = MergePieces(tokenizer_path("piece_bpe_32k.model"))
+    library = sentencepiece.SentencePieceProcessor(model_file=tokenizer_path("piece_bpe_32k.model"))
     for r in out:
-        n, _, back = m.digest(kept[r["doc_id"]])
-        assert r["n_tokens"] == n and r["decoded_sha256"] == hashlib.sha256(back.encode()).hexdigest()
-    # the mix takes each source's target from what the stages before left
-    sizes = [sum(40 for k in range(120) if k % 3 == s) for s in range(3)]
-    for s, t in enumerate(mixing.fill(sizes, [5, 2, 1], 3)):
-        assert abs(sum(40 * n for k, n in ids.items() if k % 3 == s) - t) <= 40
+        text = rows[r["doc_id"]][1].split("\n")[0]  # the shared line is gone
+        tokens = [*library.encode(text), library.eos_id()]
+        assert r["n_tokens"] == len(tokens) and r["ids_sha256"] == hashlib.sha256(" ".join(map(str, tokens)).encode()).hexdigest()
+        assert r["decoded_sha256"] == hashlib.sha256(library.decode(tokens).encode()).hexdigest()
+    # 120 documents of 40 words, 40 of each source: 3,000 words for s0, 1,200 for s1 and 600 for s2, that is 75, 30 and 15 copies
+    assert collections.Counter({s: sum(n for k, n in ids.items() if k % 3 == s) for s in range(3)}) == {0: 75, 1: 30, 2: 15}
+    assert max(ids.values()) <= 3
+
+
+def test_pipeline_stages_on_odd_rows(spark, odd, empty):
+    """Each stage takes null ids, odd texts, repeated rows, clashing columns and no rows at all."""
+    import corpus_pipeline
+
+    for docs in (odd, empty):
+        for name, stage in corpus_pipeline.STAGES:
+            out = stage(spark, docs, "")
+            assert out.count() <= 3 * odd.count(), name
+            assert docs is odd or out.count() == 0, name
+            if name != corpus_pipeline.STAGES[-1][0]:
+                assert out.columns == docs.columns, name
 
 
 def test_near_copies_of_the_pipeline_stage(spark, odd, empty):
@@ -459,13 +538,32 @@ def test_near_copies_of_the_pipeline_stage(spark, odd, empty):
     assert stage(spark, empty, "").count() == 0
 
 
+def test_sketches_pass_pairs_at_the_threshold(spark):
+    rng = random.Random(43)
+    rows, like = [], []
+    for size in (12, 60, 200, 900):
+        for _ in range(60):
+            a = [f"w{rng.randrange(10**6)}" for _ in range(size)]
+            b = list(a)
+            for k in rng.sample(range(size), rng.randrange(0, max(2, size // 12))):
+                b[k] = "edited"
+            x, y = neardup.shingles(" ".join(a)), neardup.shingles(" ".join(b))
+            rows.append((len(rows), " ".join(a), " ".join(b)))
+            like.append(len(x & y) / len(x | y))
+    df = spark.createDataFrame(rows, "k int, a string, b string")
+    got = df.select("k", neardup.signature(F.col("a")).alias("s"), neardup.signature(F.col("b")).alias("t")).select("k", neardup.may_reach("s", "t", 0.8).alias("may"))
+    may = {r["k"]: r["may"] for r in got.collect()}
+    assert all(may[k] for k, j in enumerate(like) if j >= 0.8) and sum(j >= 0.8 for j in like) > 40
+    assert not any(may[k] for k, j in enumerate(like) if j < 0.45 and len(rows[k][1].split()) >= 200) and any(not m for m in may.values())
+
+
 def test_leaders_of_a_bucket_are_compared_in_turn(spark):
     # one bucket holds unlike texts and a copy of the last of them: later leaders find it
     texts = [" ".join(f"t{k}w{j}" for j in range(40)) for k in range(6)]
     texts.append(texts[5] + " end")
     docs = spark.createDataFrame([(k, k, t) for k, t in enumerate(texts)], "k1 long, k2 long, text string")
     f = F.struct(F.lit(False).alias("no_id"), F.col("k1").alias("id"), "k1", "k2").alias("f")
-    got = neardup.dropped_nodes(docs.select(f, F.array(F.lit(1), F.lit(2)).cast("array<long>").alias("bands")), docs, 0.8)
+    got = neardup.dropped_nodes(docs.select(f, F.array(F.lit(1), F.lit(2)).cast("array<long>").alias("bands"), F.array_repeat(F.lit(0).cast("long"), 8).alias("bits"), F.lit(256).alias("filled")), docs, 0.8)
     assert [r["f"]["id"] for r in got.collect()] == [6]
 
 
