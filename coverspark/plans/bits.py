@@ -12,7 +12,7 @@ from collections.abc import Callable, Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .joins import Dictionary
@@ -32,16 +32,27 @@ def first_values(words: Dictionary) -> dict[str, int]:
     return out
 
 
-def value_number(words: Dictionary, attr: Column, code: Column) -> Column:
-    table = F.create_map(*[x for n, k in first_values(words).items() for x in (F.lit(n), F.lit(k))])
-    return F.element_at(table, attr) + code
-
-
-def blocked(arrays: DataFrame, words: Dictionary) -> DataFrame:
-    """(bucket, blocks) of arrays in the form (attr, code, bucket, bits).  A row
-    holds at most one block of 4 KB for each value of the domains, which are bounded."""
-    one = F.struct(value_number(words, F.col("attr"), F.col("code")).cast("int").alias("v"), "bits")
-    return arrays.groupBy("bucket").agg(F.sort_array(F.collect_list(one)).alias("blocks"))
+def blocked_rows(rows: DataFrame, words: Dictionary) -> DataFrame:
+    """(bucket, blocks) of rows (rid, a code for each attribute that is there, null
+    or -1 for none).  Rows move once, to their bucket; a group is one bucket, so it
+    has 32,768 rows at most and its blocks are made in NumPy."""
+    first = [(n, k) for n, k in first_values(words).items() if n in rows.columns]
+
+    def build(t: pa.Table) -> pa.Table:
+        at = (t.column("rid").to_numpy() - 1) % ROWS
+        v, bits = [], []
+        for n, start in first:
+            code = t.column(n).fill_null(-1).to_numpy()
+            for c in np.unique(code[code >= 0]).tolist():
+                on = np.zeros(ROWS, np.uint8)
+                on[at[code == c]] = 1
+                v.append(start + c)
+                bits.append(np.packbits(on, bitorder="little").tobytes())
+        blocks = pa.StructArray.from_arrays([pa.array(v, pa.int32()), pa.array(bits, pa.binary())], names=["v", "bits"])
+        return pa.table({"bucket": t.column("bucket").slice(0, 1), "blocks": pa.ListArray.from_arrays(pa.array([0, len(v)], pa.int32()), blocks)})
+
+    keyed = rows.select(F.bitmap_bucket_number("rid").alias("bucket"), "rid", *[F.col(n).cast("int").alias(n) for n, _ in first])
+    return keyed.groupBy("bucket").applyInArrow(build, SCHEMA)
 
 
 def unblocked(blocks: DataFrame, words: Dictionary) -> DataFrame:

@@ -14,7 +14,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..storage import written
-from .bits import blocked, first_values, popcounts, positions
+from .bits import blocked_rows, first_values, popcounts, positions
 from .index import IndexSet
 from .joins import Dictionary, Tables, coded, dictionary, joined, leaf_rows
 from .lattice import Lattice, Pattern, layer
@@ -197,13 +197,12 @@ class LeafInvertedCounter(PatternCounter):
 
     def __init__(self, spark: SparkSession, words: Dictionary, leaves: DataFrame):
         super().__init__(spark, words)
-        from .index import assign_rids, one_hot
+        from .index import assign_rids
 
         cols = [f"c{k}" for k in range(len(words.names))]
         self.rows = written(assign_rids(leaves, cols), "leaf-rids")
-        items = F.array(*[F.struct(F.lit(n).alias("attr"), F.col(c).alias("code")) for n, c in zip(words.names, cols)])
-        values = self.rows.select("rid", F.explode(items).alias("v")).select("v.attr", "v.code", "rid").filter("code >= 0")
-        self.blocks, self.values = written(blocked(one_hot(values), words), "leaf-bits"), sum(map(len, words.values))
+        own = self.rows.select("rid", *[F.col(c).alias(n) for c, n in zip(cols, words.names)])
+        self.blocks, self.values = written(blocked_rows(own, words), "leaf-bits"), sum(map(len, words.values))
 
     def found(self, patterns: Sequence[Pattern]) -> DataFrame:
         asked = _numbered(self.words, [p for p in dict.fromkeys(patterns) if layer(p)])
@@ -400,11 +399,11 @@ class JoinBitmapCounter(UniversalCounter):
     """Conjunctive baseline on bit arrays of the materialized join's rows."""
 
     def __init__(self, spark: SparkSession, spec: CoverageSpec, tables: Tables, words: Dictionary):
-        from .index import assign_rids, one_hot, value_rows
+        from .index import assign_rids, coded_rows
 
         PatternCounter.__init__(self, spark, words)
         rows = assign_rids(joined(spec, tables), spec.names)
-        self._use(written(blocked(one_hot(value_rows(rows, words, "rid")), words), "join-bits"), rows.count())
+        self._use(written(blocked_rows(coded_rows(rows, words, "rid"), words), "join-bits"), rows.count())
 
 
 def choose_counter(spark: SparkSession, spec: CoverageSpec, tables: Tables, leaf_budget: int = 2_000_000) -> PatternCounter:

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..storage import table_bytes, written
-from .bits import blocked, unblocked
+from .bits import blocked_rows, unblocked
 from .joins import Dictionary, Tables, narrow
 from .spec import CoverageSpec
 
@@ -103,22 +103,31 @@ def rid_list_index(frame: DataFrame, words: Dictionary, rid: str) -> DataFrame:
     return v.groupBy("attr", "code", F.bitmap_bucket_number("rid").alias("bucket")).agg(F.sort_array(F.collect_list("rid")).alias("rids"))
 
 
-def universal_index(spec: CoverageSpec, rids: Rids, words: Dictionary, ji: DataFrame | None = None) -> DataFrame:
-    """Bit arrays of all attributes over the rows of the root table.
+def coded_rows(frame: DataFrame, words: Dictionary, rid: str) -> DataFrame:
+    """(rid, a code for each attribute of the frame)."""
+    return frame.select(F.col(f"`{rid}`").alias("rid"), *[words.code(n, F.col(n)).alias(n) for n in words.names if n in frame.columns])
+
+
+def universal_blocks(spec: CoverageSpec, rids: Rids, words: Dictionary, ji: DataFrame | None = None) -> DataFrame:
+    """Blocked bit arrays of all attributes over the rows of the root table.
 
     Arrays of a referenced table are stretched through the join index: a row of
     the root takes the bits of the rows it joins.  Needs many-to-one edges.
     """
     if any(e.many for e in spec.edges):
         raise ValueError("a many-to-many join has no universal index")
-    ji = build_join_index(spec, rids) if ji is None else ji
-    df = ji
+    df = build_join_index(spec, rids) if ji is None else ji
     for t in spec.tables:
         f = rids.frames[t]
         own = [c for c in f.columns if c in spec.names]
         if own:
-            df = df.join(f.select(F.col(f"`{t}.rid`").alias(f"rid_{t}"), *own), f"rid_{t}")
-    return one_hot(value_rows(df.withColumnRenamed(f"rid_{spec.root}", "rid"), words, "rid"))
+            df = df.join(f.select(F.col(f"`{t}.rid`").alias(f"rid_{t}"), *[words.code(c, F.col(c)).alias(c) for c in own]), f"rid_{t}")
+    return blocked_rows(df.select(F.col(f"rid_{spec.root}").alias("rid"), *spec.names), words)
+
+
+def universal_index(spec: CoverageSpec, rids: Rids, words: Dictionary, ji: DataFrame | None = None) -> DataFrame:
+    """The universal arrays one by one: (attr, code, bucket, bits)."""
+    return unblocked(universal_blocks(spec, rids, words, ji), words)
 
 
 def cardinalities(index: DataFrame) -> DataFrame:
@@ -161,7 +170,7 @@ class IndexSet:
     def own_blocks(self, table: str) -> DataFrame:
         """Bit arrays of a table's attributes over its own rows, made when first asked for."""
         if table not in self.per_table:
-            self.per_table[table] = written(blocked(one_hot_index(self.rids.frames[table], self.words, f"{table}.rid"), self.words), f"bits-{table}")
+            self.per_table[table] = written(blocked_rows(coded_rows(self.rids.frames[table], self.words, f"{table}.rid"), self.words), f"bits-{table}")
         return self.per_table[table]
 
     @property
@@ -185,7 +194,7 @@ class IndexSet:
         ji = written(build_join_index(spec, rids), "ji")
         t2 = time.perf_counter()
         star = not any(e.many for e in spec.edges)
-        universal = written(blocked(universal_index(spec, rids, words, ji), words), "universal") if star else None
+        universal = written(universal_blocks(spec, rids, words, ji), "universal") if star else None
         out = cls(spec, words, rids, ji, universal, {})
         if not star:
             _at_once(out.own_blocks, out.attributed)
