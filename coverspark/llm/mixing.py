@@ -110,7 +110,8 @@ def plan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source
     A document is taken once for every pass in which it ends within the target.
     What is then missing is met by one more copy of up to ``fillers``
     documents a source, each the one whose size is closest to what is still
-    missing, as long as that comes closer to the target.  Empty documents are
+    missing: once so that any may go over the target and once so that only the
+    last may, whichever comes closer in the end.  Empty documents are
     taken like others and count no words; an unsized source has target 0; a
     null source is a source; repeated rows are taken like different ones.
     An empty table gives an empty plan.
@@ -124,14 +125,22 @@ def plan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source
     gap = full.groupBy("sid").agg((F.first("target") - F.sum(F.col("full") * F.col("size"))).alias("gap"))
     gap = gap.withColumns({"x": F.array().cast("array<struct<k1:bigint,k2:bigint,offset:bigint>>")})
     spare = full.filter((F.col("full") < recipe.max_repeats) & (F.col("size") > 0)).select("sid", "size", F.struct("k1", "k2", "offset").alias("own"))
-    for _ in range(recipe.fillers):
-        gap = written(gap, "gaps")  # a row a source
-        off = F.abs(F.col("size") - F.col("gap"))
-        fit = spare.join(F.broadcast(gap), "sid").filter((off < F.col("gap")) & ~F.array_contains("x", F.col("own")))
-        best = fit.groupBy("sid").agg(F.min(F.struct(off.alias("off"), F.col("own"), F.col("size"))).alias("b"))
-        more = F.col("b").isNotNull()
-        gap = gap.join(best, "sid", "left").select("sid", (F.col("gap") - F.coalesce("b.size", F.lit(0))).alias("gap"), F.when(more, F.concat("x", F.array("b.own"))).otherwise(F.col("x")).alias("x"))
-    extra = written(gap.select("sid", "x"), "fillers")
+
+    def filled(over: list[bool], label: str) -> DataFrame:
+        """The gap left and the copies added when each filler may go over the target or not."""
+        rest = written(gap, label)  # a row a source
+        for may in over:
+            off = F.abs(F.col("size") - F.col("gap"))
+            within = off < F.col("gap") if may else F.col("size") <= F.col("gap")
+            fit = spare.join(F.broadcast(rest), "sid").filter(within & ~F.array_contains("x", F.col("own")))
+            best = fit.groupBy("sid").agg(F.min(F.struct(off.alias("off"), F.col("own"), F.col("size"))).alias("b"))
+            more = F.col("b").isNotNull()
+            rest = rest.join(best, "sid", "left").select("sid", (F.col("gap") - F.coalesce("b.size", F.lit(0))).alias("gap"), F.when(more, F.concat("x", F.array("b.own"))).otherwise(F.col("x")).alias("x"))
+            rest = written(rest, label)
+        return rest
+
+    ways = filled([True] * recipe.fillers, "closest").unionByName(filled([False] * (recipe.fillers - 1) + [True], "below"))
+    extra = written(ways.groupBy("sid").agg(F.min_by("x", F.struct(F.abs("gap"), "x")).alias("x")), "fillers")
     curve = sources.select("sid", "cum", "rate")
     got = full.join(F.broadcast(extra), ["sid"], "left").join(F.broadcast(curve), "sid")
     chosen = F.coalesce(F.array_contains("x", F.struct("k1", "k2", "offset")), F.lit(False))
