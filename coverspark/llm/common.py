@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import gc
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -26,6 +28,13 @@ def remove(df: DataFrame) -> None:
         p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
 
 
+def tidied(spark: SparkSession) -> None:
+    """Lets the driver's collectors run: generated classes, broadcast blocks and
+    shuffle files of plans that are done are only freed after that."""
+    gc.collect()
+    spark._jvm.System.gc()
+
+
 def held_out(id_col: str) -> Column:
     """True for the third of the documents that no model may learn from."""
     return F.coalesce(F.crc32(F.col(id_col).cast("string").cast("binary")) % 3 == 1, F.lit(False))

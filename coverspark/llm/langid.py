@@ -153,7 +153,9 @@ def training_rows(docs: DataFrame, id_col: str, text_col: str, lang_col: str, pe
 
 def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", per_language: int = 600, max_bytes: int = 1 << 16) -> PpmModel:
     """Learns from rows outside the held-out third whose language is not null."""
-    return fit(training_rows(docs, id_col, text_col, lang_col, per_language, max_bytes))
+    model = fit(training_rows(docs, id_col, text_col, lang_col, per_language, max_bytes))
+    release()
+    return model
 
 
 def identified(docs: DataFrame, model: PpmModel, text_col: str = "text") -> Column:

@@ -8,6 +8,7 @@ by ``CHUNK_BYTES`` of text at a time plus the longest single document.
 from __future__ import annotations
 
 import ctypes
+import gc
 from collections.abc import Callable, Iterator
 from functools import wraps
 
@@ -29,6 +30,7 @@ P1, P2, P3, P4, P5 = (
 def release() -> None:
     """Gives memory that is free back to the system: Python workers are kept
     between tasks, and what their allocators hold back counts against the executor."""
+    gc.collect(0)
     pa.default_memory_pool().release_unused()
     if hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
         libc.malloc_trim(0)
