@@ -10,7 +10,6 @@ from pyspark.sql import functions as F
 
 from .operators import aggregates, joins, ranking
 from .plans.bucketize import bucketize, bucketize_quantiles, bucketize_splits
-from .plans.joins import coded, dictionary, leaf_rows
 from .sources import formats
 from .storage import shared_path, written
 from .streaming import coverage as streams

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from . import measures, oracles
 from .plans import frames
-from .plans.counting import JoinIndexCounter, LeafCounter, PatternCounter, SummaryCounter, UniversalCounter
+from .plans.counting import JoinIndexCounter, SummaryCounter, UniversalCounter
 from .plans.index import Rids, append_rows, cardinalities, one_hot, value_rows
 from .plans.joins import coded, dictionary, joined, leaf_rows
 from .plans.lattice import layer
