@@ -13,7 +13,6 @@ large, is summed up in one task.
 
 from __future__ import annotations
 
-import math
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, Window
