@@ -7,10 +7,11 @@ import gc
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..storage import shared_dir, shared_path, written  # noqa: F401
+from ..storage import few_broadcasts, shared_dir, shared_path, written  # noqa: F401
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    few_broadcasts(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 

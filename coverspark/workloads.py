@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from .plans.spec import Attribute, CoverageSpec, Edge
+from .storage import few_broadcasts
 
 LO = Edge("lineitem", "orders", "l_orderkey", "o_orderkey")
 OC = Edge("orders", "customer", "o_custkey", "c_custkey")
@@ -90,6 +91,7 @@ CORE = ["w1", "w2", "w3", "w4", "w5", "w6", "w7", "w8"]
 
 
 def load(spark: SparkSession, sf_dir: str, spec: CoverageSpec) -> dict[str, DataFrame]:
+    few_broadcasts(spark)
     return {t: spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in spec.tables}
 
 

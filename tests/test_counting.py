@@ -142,3 +142,16 @@ def test_bad_specs_are_refused(spark, star):
     with pytest.raises(ValueError):
         CoverageSpec("x", "child", (Attribute("a", "child", "ct"),), (Edge("parent", "child", "id", "pid"),)).validate(star)
     STAR.validate(star)
+
+
+def test_joins_without_a_hint_are_broadcast_for_small_files_only(spark):
+    from coverspark.storage import few_broadcasts
+
+    old = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    try:
+        for given, want in (("10485760b", "262144"), ("10MB", "262144"), ("1000", "1000"), ("-1", "-1")):
+            spark.conf.set("spark.sql.autoBroadcastJoinThreshold", given)
+            few_broadcasts(spark)
+            assert spark.conf.get("spark.sql.autoBroadcastJoinThreshold") == want
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", old)
