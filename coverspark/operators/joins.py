@@ -56,14 +56,22 @@ def interval(left: DataFrame, right: DataFrame, on: str, left_ts: str, right_ts:
     return a.join(b, [on, "__bin"]).filter((d >= lower * 1_000_000) & (d <= upper * 1_000_000)).drop("__bin")
 
 
-def salted(left: DataFrame, right: DataFrame, key: str, salts: int = 16, how: str = "inner") -> DataFrame:
-    """An equi-join whose left rows of one key are spread over ``salts`` tasks;
-    the right side is repeated that often."""
+def salted(left: DataFrame, right: DataFrame, key: str, salts: int = 16, how: str = "inner", share: int = 10_000) -> DataFrame:
+    """An equi-join whose left rows of a hot key are spread over ``salts`` tasks;
+    the right side's rows of such keys are repeated that often.
+
+    Hot are keys with over 1/share of the left rows, which are fewer than
+    ``share`` whatever the data, so they are broadcast; all other rows move once.
+    """
     if how not in ("inner", "left"):
         raise ValueError("only inner and left joins can be salted on the left")
-    a = left.withColumn("__salt", F.pmod(F.xxhash64(*left.columns), F.lit(salts)).cast("int"))
-    b = right.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-    return a.join(b, [key, "__salt"], how).drop("__salt")
+    many = left.groupBy(key).agg(F.count("*").alias("__n"))
+    total = many.agg(F.coalesce(F.sum("__n"), F.lit(0))).first()[0]
+    hot = F.broadcast(many.filter(F.col("__n") > total / share).select(key, F.lit(salts).alias("__salts")))
+    own = F.pmod(F.xxhash64(*left.columns), F.coalesce("__salts", F.lit(1))).cast("int")
+    a = left.join(hot, key, "left").withColumn("__salt", own).drop("__salts")
+    b = right.join(hot, key, "left").withColumn("__salt", F.explode(F.sequence(F.lit(0), F.coalesce("__salts", F.lit(1)) - 1))).drop("__salts")
+    return a.join(b.hint("merge"), [key, "__salt"], how).drop("__salt")  # a broadcast would need no salt
 
 
 def anti_holes(domain: DataFrame, seen: DataFrame, key: str) -> DataFrame:

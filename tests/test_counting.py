@@ -155,3 +155,16 @@ def test_joins_without_a_hint_are_broadcast_for_small_files_only(spark):
             assert spark.conf.get("spark.sql.autoBroadcastJoinThreshold") == want
     finally:
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", old)
+
+
+def test_salted_join_repeats_hot_keys_only(spark):
+    from coverspark.operators.joins import salted
+
+    left = spark.range(40_000).select(F.when(F.col("id") < 10_000, 7).otherwise(F.col("id")).alias("k"), "id")
+    left = left.unionByName(spark.createDataFrame([(None, -1), (-5, -2)], "k long, id long"))
+    right = spark.range(40_000).select(F.col("id").alias("k"), (F.col("id") % 3).alias("v"))
+    for how in ("inner", "left"):
+        got = salted(left, right, "k", how=how)
+        assert sorted(map(str, got.select("k", "id", "v").collect())) == sorted(map(str, left.join(right, "k", how).select("k", "id", "v").collect()))
+        plan = got._jdf.queryExecution().optimizedPlan()
+        assert "strategy=merge" in plan.toString()
