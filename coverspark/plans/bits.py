@@ -115,6 +115,21 @@ def popcounts(blocks: DataFrame, asked: Asked, values: int) -> DataFrame:
     return _each(blocks, asked, values, use, "pattern_id long, n long").groupBy("pattern_id").agg(F.sum("n").alias("coverage"))
 
 
+def kept_rids(blocks: DataFrame, asked: Asked, values: int) -> DataFrame:
+    """(rid) of every row that some pattern matches, each once."""
+
+    def use(state, ids, bucket, a, acc):
+        if acc is None or not len(acc):
+            return
+        own = np.bitwise_or.reduce(acc, axis=0)
+        state["or"] = own if a == 0 else state["or"] | own
+        if a + len(acc) == len(ids):
+            at = np.flatnonzero(np.unpackbits(state["or"].view(np.uint8), bitorder="little"))
+            yield pa.RecordBatch.from_arrays([pa.array(((bucket - 1) * ROWS + at + 1).astype(np.int64))], names=["rid"])
+
+    return _each(blocks, asked, values, use, "rid long")
+
+
 def positions(blocks: DataFrame, asked: Asked, values: int) -> DataFrame:
     """(pattern_id, rid) of every row that a pattern matches."""
 

@@ -191,9 +191,11 @@ class IndexSet:
         t0 = time.perf_counter()
         rids = Rids.build(spec, tables)
         t1 = time.perf_counter()
-        ji = written(build_join_index(spec, rids), "ji")
-        t2 = time.perf_counter()
         star = not any(e.many for e in spec.edges)
+        ji = build_join_index(spec, rids)
+        if star:  # pairs of a many-to-many join are never written: the RIDs of both sides lie by join key
+            ji = written(ji, "ji")
+        t2 = time.perf_counter()
         universal = written(universal_blocks(spec, rids, words, ji), "universal") if star else None
         out = cls(spec, words, rids, ji, universal, {})
         if not star:
@@ -205,7 +207,8 @@ class IndexSet:
     def stats(self) -> DataFrame:
         """(structure, rows, bytes, build_ms)."""
         spark = self.ji.sparkSession
-        rows = [("join_index", self.ji.count(), table_bytes(self.ji), self.millis["join_index"])]
+        ji = written(self.ji, "ji") if self.universal_blocks is None else self.ji
+        rows = [("join_index", ji.count(), table_bytes(ji), self.millis["join_index"])]
         arrays = [self.own_blocks(t) for t in self.attributed] if self.universal_blocks is None else [self.universal_blocks]
         blocks = sum(a.agg(F.coalesce(F.sum(F.size("blocks")), F.lit(0))).first()[0] for a in arrays)
         rows.append(("bit_arrays", blocks, sum(table_bytes(a) for a in arrays), self.millis["bit_arrays"]))

@@ -92,19 +92,26 @@ def _counted(spec: CoverageSpec, df: DataFrame, key: str | None) -> DataFrame:
 def leaf_rows(spec: CoverageSpec, tables: Tables, weight: Column | None = None) -> DataFrame:
     """(attributes as text, n): rows of the join by value combination.
 
-    Tables joined by unique keys are joined row by row with map-side counting
-    after it; at a many-to-many edge both sides are counted by key and values
-    first.  With ``weight``, an expression over the root table, n sums weights.
+    With ``weight``, an expression over the root table, n sums weights.
     """
     start = [weight.alias("n")] if weight is not None else [F.lit(1).cast("long").alias("n")]
-    df = narrow(spec, tables, spec.root, start)
+    return counted_join(spec, {t: narrow(spec, tables, t, start if t == spec.root else ()) for t in spec.tables})
+
+
+def counted_join(spec: CoverageSpec, sides: Tables) -> DataFrame:
+    """(attributes, n) of the join of ``sides``, one a table with its join keys and
+    such attributes as are wanted, the root's with a column n.
+
+    Tables joined by unique keys are joined row by row with map-side counting
+    after it; at a many-to-many edge both sides are counted by key and values first.
+    """
     behind: dict[str, list[Edge]] = {}
     for e in spec.edges:
         behind.setdefault(e.left, []).append(e)
 
     def grown(df: DataFrame, table: str) -> DataFrame:
         for e in behind.get(table, []):
-            side = grown(narrow(spec, tables, e.right), e.right)
+            side = grown(sides[e.right], e.right)
             lk, rk = f"{e.left}.{e.left_key}", f"{e.right}.{e.right_key}"
             if e.many:
                 keep = [c for c in df.columns if c != "n"]
@@ -115,7 +122,8 @@ def leaf_rows(spec: CoverageSpec, tables: Tables, weight: Column | None = None)
                 df = df.join(side, F.col(f"`{lk}`") == F.col(f"`{rk}`")).drop(rk)
         return df
 
-    return grown(df, spec.root).groupBy(*spec.names).agg(F.sum("n").alias("n"))
+    got = grown(sides[spec.root], spec.root)
+    return got.groupBy(*[n for n in spec.names if n in got.columns]).agg(F.sum("n").alias("n"))
 
 
 def dictionary(spec: CoverageSpec, tables: Tables, leaves: DataFrame | None = None) -> Dictionary:

@@ -144,6 +144,25 @@ def test_bad_specs_are_refused(spark, star):
     STAR.validate(star)
 
 
+def test_many_to_many_pairs_are_never_made(spark, monkeypatch):
+    """60,000 x 60,000 rows of one key: 3.6 billion pairs, counted from both sides."""
+    left = spark.range(60_000).select(F.lit(1).alias("k"), F.when(F.col("id") % 3 == 0, "x").otherwise("y").alias("a"))
+    right = spark.range(60_000).select(F.lit(1).alias("k2"), F.when(F.col("id") % 4 == 0, "p").otherwise("q").alias("b"))
+    t = {"l": left, "r": right}
+    words = dictionary(MANY, t, leaf_rows(MANY, t))
+    seen = []
+    from coverspark.plans import counting, index
+
+    for m in (counting, index):
+        old = m.written
+        monkeypatch.setattr(m, "written", lambda df, label, *a, old=old: seen.append(old(df, label, *a)) or seen[-1])
+    ix = IndexSet.build(MANY, t, words)
+    for strategy in ("scan", "enter", "probe", "auto"):
+        got = _all(JoinIndexCounter(spark, ix, strategy))
+        assert got[(-1, -1)] == 3_600_000_000 and got[(0, 0)] == 300_000_000 and got[(0, 1)] == 900_000_000 and got[(-1, 0)] == 900_000_000
+    assert max(df.count() for df in seen) <= 60_000
+
+
 def test_joins_without_a_hint_are_broadcast_for_small_files_only(spark):
     from coverspark.storage import few_broadcasts
 
