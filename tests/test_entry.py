@@ -61,3 +61,14 @@ def test_plans_push_down_and_never_cross_join_data(spark):
     assert "GreaterThanOrEqual(l_quantity,49.0)" in plan and "ReadSchema: struct<l_orderkey:bigint,l_quantity:double,l_returnflag:string>" in plan
     leaf = registry.QUERIES["leaf_counts_w3"](spark, SF)._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in leaf and "l_comment" not in leaf
+
+
+def _lines(spark, folder):
+    rows = [("A", "F", 1, 10.0, 0.0, 0.08), ("N", "O", 5, 30.0, 0.06, 0.0), ("A", "O", 1, 10.0, 0.0, 0.08)]
+    spark.createDataFrame(rows, "l_returnflag string, l_linestatus string, l_linenumber long, l_quantity double, l_discount double, l_tax double").write.parquet(f"{folder}/lineitem.parquet")
+    return str(folder)
+
+
+def test_recursive_layers_follow_the_table(spark, tmp_path):
+    got = {tuple(r) for r in registry_ops.QUERIES["recursive_layers"](spark, _lines(spark, tmp_path)).collect()}
+    assert got == {(0, 1), (1, 8), (2, 24), (3, 32), (4, 16)}  # four slots of two values
