@@ -72,3 +72,9 @@ def _lines(spark, folder):
 def test_recursive_layers_follow_the_table(spark, tmp_path):
     got = {tuple(r) for r in registry_ops.QUERIES["recursive_layers"](spark, _lines(spark, tmp_path)).collect()}
     assert got == {(0, 1), (1, 8), (2, 24), (3, 32), (4, 16)}  # four slots of two values
+
+
+def test_neighbours_are_of_the_tables_patterns(spark, tmp_path):
+    got = sorted(map(tuple, registry_ops.QUERIES["udtf_neighbours"](spark, _lines(spark, tmp_path)).collect()))
+    want = [(p, "|".join(x if i == j else v for j, v in enumerate(p.split("|")))) for p in ("0|1|0", "1|1|0") for i in range(3) for x in "X"]
+    assert got == sorted(want + [("X|X|X", c) for c in ("0|X|X", "1|X|X", "X|0|X", "X|1|X", "X|X|0", "X|X|1", "X|X|2")])
