@@ -126,3 +126,21 @@ def test_wide_search_has_no_layer_bound(spark):
     got = registry.q_search(spec, tau, "topdown", spark, sf).collect()
     assert {tuple((n, r[n]) for n in names if r[n] != "X") for r in got} == want
     assert max(map(len, want)) >= 3 and "search_wide_w2x" in registry.QUERIES
+
+
+def test_search_on_more_leaves_than_the_process_holds(spark, monkeypatch):
+    import os
+
+    from coverspark import registry
+    from coverspark.plans import counting
+
+    sf = "/root/testdata/sf0.001"
+    if not os.path.isdir(sf):
+        pytest.skip("needs the given tables")
+    spec = registry.WORKLOADS["w6"]
+    want = sorted(map(tuple, registry.q_search(spec, 30, "topdown", spark, sf).collect()))
+    monkeypatch.setattr(counting, "MOST_LEAVES", 5)
+    for method in ("topdown", "priority", "dive"):
+        assert sorted(map(tuple, registry.q_search(spec, 30, method, spark, sf).collect())) == want
+    counter = registry.summary(spark, sf, spec)
+    assert counter.codes[0].dtype.itemsize <= 2 and isinstance(counter._mask(3), tuple)  # arrays, no dictionaries
