@@ -586,3 +586,18 @@ def test_added_tokens_are_cut_as_the_library_cuts_them(spark, tmp_path):
         ids = untouched.encode(t, add_special_tokens=False).ids + [2]
         assert (got[k]["start"], got[k]["n_tokens"], got[k]["ids_crc32"]) == (at, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes()))
         at += len(ids)
+
+
+def test_text_queries_and_stages_broadcast_small_files_only(spark, tmp_path, empty):
+    import corpus_pipeline
+    from coverspark.llm import common
+
+    empty.write.parquet(f"{tmp_path}/documents.parquet")
+    old = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    try:
+        for use in (lambda: common.table(spark, str(tmp_path), "documents"), lambda: corpus_pipeline.simhash_near_dedup(spark, empty, str(tmp_path)), lambda: corpus_pipeline.line_dedup(spark, empty, str(tmp_path))):
+            spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "10MB")
+            use()
+            assert spark.conf.get("spark.sql.autoBroadcastJoinThreshold") == "262144"
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", old)
