@@ -11,13 +11,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from coverspark.llm import langid, linededup, mixing, neardup, pieces
-from coverspark.llm.common import small_batches, table, written
+from coverspark.llm.common import few_broadcasts, small_batches, table, written
 from coverspark.llm.queries import tokenizer_path
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without a known language go; the language models are fitted to ``docs``.
     Null and empty texts and those without a letter have none and go; without labelled rows all go."""
+    few_broadcasts(spark)
     small_batches(spark)
     return langid.accepted(docs, langid.train(docs))
 
@@ -25,6 +26,7 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Lines found in ten documents or more go; no document goes.  A null text
     stays null, one that loses all its lines becomes empty, repeated rows are one document."""
+    few_broadcasts(spark)
     return linededup.without_shared_lines(docs)
 
 
@@ -32,6 +34,7 @@ def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
     """Documents that share 0.8 or more of their five-word shingles with an earlier one go:
     SimHash groups first, then MinHash bands for what its radius does not reach.
     Of rows with the same words the smallest id stays, null ids last; texts without words are copies of each other."""
+    few_broadcasts(spark)
     small_batches(spark)
     return neardup.keep_one(docs)
 
@@ -39,6 +42,7 @@ def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 def source_mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents as often as the mix takes them, in the order of training.  A
     null source is a source, empty texts count no words, repeated rows share their copies."""
+    few_broadcasts(spark)
     return mixing.mixed(docs)
 
 
