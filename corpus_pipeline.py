@@ -11,13 +11,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from coverspark.llm import langid, linededup, mixing, neardup, pieces
-from coverspark.llm.common import few_broadcasts, small_batches, table, written
+from coverspark.llm.common import few_broadcasts, small_batches, table, tidied, written
 from coverspark.llm.queries import tokenizer_path
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without a known language go; the language models are fitted to ``docs``.
     Null and empty texts and those without a letter have none and go; without labelled rows all go."""
+    tidied(spark)
     few_broadcasts(spark)
     small_batches(spark)
     return langid.accepted(docs, langid.train(docs))
@@ -26,6 +27,7 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Lines found in ten documents or more go; no document goes.  A null text
     stays null, one that loses all its lines becomes empty, repeated rows are one document."""
+    tidied(spark)
     few_broadcasts(spark)
     return linededup.without_shared_lines(docs)
 
@@ -42,6 +44,7 @@ def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 def source_mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents as often as the mix takes them, in the order of training.  A
     null source is a source, empty texts count no words, repeated rows share their copies."""
+    tidied(spark)
     few_broadcasts(spark)
     return mixing.mixed(docs)
 
@@ -49,6 +52,7 @@ def source_mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 def sentencepiece_coding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """(doc_id, n_tokens, ids_sha256, decoded_sha256) of each text of the mix, a
     row for each copy; a null or empty text has the end id only."""
+    tidied(spark)
     small_batches(spark)
     return pieces.digests(docs, tokenizer_path("piece_bpe_32k.model"))
 

@@ -27,10 +27,10 @@ P1, P2, P3, P4, P5 = (
 )
 
 
-def release() -> None:
+def release(generation: int = 0) -> None:
     """Gives memory that is free back to the system: Python workers are kept
     between tasks, and what their allocators hold back counts against the executor."""
-    gc.collect(0)
+    gc.collect(generation)
     pa.default_memory_pool().release_unused()
     if hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
         libc.malloc_trim(0)

@@ -601,3 +601,13 @@ def test_text_queries_and_stages_broadcast_small_files_only(spark, tmp_path, emp
             assert spark.conf.get("spark.sql.autoBroadcastJoinThreshold") == "262144"
     finally:
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", old)
+
+
+def test_tidied_gives_the_drivers_native_memory_back(spark, monkeypatch):
+    from coverspark.llm import common
+
+    asked = []
+    assert common.trimmed(spark)
+    monkeypatch.setattr(common, "trimmed", asked.append)
+    common.tidied(spark)
+    assert asked == [spark]
