@@ -163,6 +163,23 @@ def test_many_to_many_pairs_are_never_made(spark, monkeypatch):
     assert max(df.count() for df in seen) <= 60_000
 
 
+def test_bottom_up_search_on_the_join_index_makes_no_pairs(spark, monkeypatch):
+    """20,000 x 20,000 rows of one key: the search counts 400 million pairs and writes none."""
+    left = spark.range(20_000).select(F.lit(1).alias("k"), F.when(F.col("id") % 100 == 0, "x").otherwise("y").alias("a"))
+    right = spark.range(20_000).select(F.lit(1).alias("k2"), F.when(F.col("id") % 4 == 0, "p").otherwise("q").alias("b"))
+    t = {"l": left, "r": right}
+    words = dictionary(MANY, t, leaf_rows(MANY, t))
+    seen = []
+    from coverspark.plans import counting, index
+
+    for m in (counting, index):
+        old = m.written
+        monkeypatch.setattr(m, "written", lambda df, label, *a, old=old: seen.append(old(df, label, *a)) or seen[-1])
+    c = JoinIndexCounter(spark, IndexSet.build(MANY, t, words), "auto")
+    assert find_mups(c, 80_000_000, "bottomup", batch=512, early=True).mups == {(0, -1): 4_000_000}
+    assert max(df.count() for df in seen) <= 20_000
+
+
 def test_joins_without_a_hint_are_broadcast_for_small_files_only(spark):
     from coverspark.storage import few_broadcasts
 
