@@ -2,11 +2,10 @@
 
 from __future__ import annotations
 
-from py4j.protocol import Py4JError
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..storage import few_broadcasts, shared_dir, shared_path, written  # noqa: F401
+from ..storage import few_broadcasts, shared_dir, shared_path, trimmed, written  # noqa: F401
 from .textkernels import release
 
 
@@ -38,22 +37,6 @@ def tidied(spark: SparkSession) -> None:
     trimmed(spark)
 
 
-def trimmed(spark: SparkSession) -> bool:
-    """Gives the free native memory of the driver's Java machine back to the
-    system: the hundreds of threads of many small jobs leave it in as many
-    places.  False where the machine has no command for it."""
-    jvm = spark._jvm
-    try:
-        server = jvm.java.lang.Class.forName("javax.management.MBeanServer")  # the class behind it is not open to calls
-        invoke = next(m for m in server.getMethods() if m.getName() == "invoke")
-        args = spark.sparkContext._gateway.new_array(jvm.Object, 4)
-        args[0], args[1] = jvm.javax.management.ObjectName("com.sun.management:type=DiagnosticCommand"), "systemTrimNativeHeap"
-        invoke.invoke(jvm.java.lang.management.ManagementFactory.getPlatformMBeanServer(), args)
-    except Py4JError:
-        return False
-    return True
-
-
 def held_out(id_col: str) -> Column:
     """True for the third of the documents that no model may learn from."""
     return F.coalesce(F.crc32(F.col(id_col).cast("string").cast("binary")) % 3 == 1, F.lit(False))

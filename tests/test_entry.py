@@ -78,3 +78,22 @@ def test_neighbours_are_of_the_tables_patterns(spark, tmp_path):
     got = sorted(map(tuple, registry_ops.QUERIES["udtf_neighbours"](spark, _lines(spark, tmp_path)).collect()))
     want = [(p, "|".join(x if i == j else v for j, v in enumerate(p.split("|")))) for p in ("0|1|0", "1|1|0") for i in range(3) for x in "X"]
     assert got == sorted(want + [("X|X|X", c) for c in ("0|X|X", "1|X|X", "X|0|X", "X|1|X", "X|X|0", "X|X|1", "X|X|2")])
+
+
+def test_time_grid_holds_one_counter_at_a_time(spark, monkeypatch):
+    import weakref
+
+    if not os.path.isdir(SF):
+        pytest.skip("needs the given tables")
+    made, held, old = [], [], registry_study._counter
+
+    def build(*asked):
+        held.append(sum(c() is not None for c in made))
+        counter = old(*asked)
+        made.append(weakref.ref(counter))
+        return counter
+
+    monkeypatch.setattr(registry_study, "_counter", build)
+    got = registry_study.q_time_grid(registry_study.WORKLOADS["w1"], ("leaf", "joinbitmap"), (0.1,), spark, SF).collect()
+    assert len({r["mups"] for r in got}) == 1 and len(got) == 12
+    assert held == [0, 0]
