@@ -19,10 +19,10 @@ from itertools import combinations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..operators.joins import join_counted, without_counted
+from ..operators.joins import join_counted, with_counted, without_counted
 from .common import written
 from .components import components, thinned
 from .textkernels import CHUNK_BYTES, Words, in_chunks, release, squeezed, xxh64_slices
@@ -105,7 +105,8 @@ def near_links(fps: DataFrame, radius: int = 4) -> DataFrame:
 def _links_inside(v: DataFrame, radius: int) -> DataFrame:
     a, b = v.withColumnRenamed("fp", "a").alias("l"), v.withColumnRenamed("fp", "b").alias("r")
     near = F.expr(f"l.a < r.b AND bit_count(l.a ^ r.b) <= {radius}") & (F.col("l.bit") == _first_shared("(l.a ^ r.b)", radius))
-    return a.join(b, (F.col("l.bit") == F.col("r.bit")) & (F.col("l.rest") == F.col("r.rest")) & near).select("a", "b")
+    # Spark takes what an explode makes for as small as what it reads and would broadcast it
+    return a.join(b.hint("merge"), (F.col("l.bit") == F.col("r.bit")) & (F.col("l.rest") == F.col("r.rest")) & near).select("a", "b")
 
 
 def links_through_points(fps: DataFrame, radius: int = 4) -> DataFrame:
@@ -115,14 +116,15 @@ def links_through_points(fps: DataFrame, radius: int = 4) -> DataFrame:
     A pair within ``radius`` meets at a point within radius // 2 of one and the
     rest of the other.  A point links all around it to the least fingerprint of
     those within radius // 2, which is within ``radius`` of each.  A point has
-    as many fingerprints around it as there are points around a fingerprint at most.
+    as many fingerprints around it as there are points around a fingerprint at most,
+    so they are one small window, and points move once.
     """
     near, far = radius // 2, radius - radius // 2
     steps = [(_signed(sum(1 << k for k in bits)), n <= near) for n in range(far + 1) for bits in combinations(range(64), n)]
     masks = F.expr(f"array({','.join(_literal(m) for m, _ in steps)})")
     around = fps.select("fp", F.posexplode(masks).alias("k", "mask")).select(F.col("fp").bitwiseXOR(F.col("mask")).alias("point"), "fp", (F.col("k") < sum(inside for _, inside in steps)).alias("inside"))
-    hubs = around.groupBy("point").agg(F.min(F.when(F.col("inside"), F.col("fp"))).alias("hub"), F.count("*").alias("n")).filter("n > 1 AND hub IS NOT NULL")
-    pairs = around.select("point", "fp").join(hubs.select("point", "hub"), "point").filter("fp <> hub")
+    hub = F.min(F.when(F.col("inside"), F.col("fp"))).over(Window.partitionBy("point"))
+    pairs = around.select("fp", hub.alias("hub")).filter("fp <> hub")
     return pairs.select(F.least("fp", "hub").alias("a"), F.greatest("fp", "hub").alias("b"))
 
 
@@ -137,7 +139,7 @@ def spanning_links(fps: DataFrame, radius: int = 4, crowd: int = 2048) -> DataFr
     if large.isEmpty():
         return thinned(_links_inside(v, radius))
     links = _links_inside(without_counted(v, large, ["bit", "rest"], "n"), radius)
-    crowded = written(join_counted(v, large, ["bit", "rest"], "n").select("fp").distinct(), "crowded")
+    crowded = written(with_counted(v, large, ["bit", "rest"], "n").select("fp").distinct(), "crowded")
     return thinned(links.unionByName(links_through_points(crowded, radius)))
 
 

@@ -104,3 +104,11 @@ def without_counted(rows: DataFrame, table: DataFrame, keys: list[str], count: s
     total = table.agg(F.coalesce(F.sum(count), F.lit(0))).first()[0]
     heavy = F.broadcast(table.filter(F.col(count) > total / share).select(*keys))
     return rows.join(heavy, keys, "left_anti").join(table.filter(F.col(count) <= total / share).select(*keys), keys, "left_anti")
+
+
+def with_counted(rows: DataFrame, table: DataFrame, keys: list[str], count: str, share: int = 10_000) -> DataFrame:
+    """``rows`` whose key is in ``table``, otherwise as :func:`without_counted`; ``rows`` are never broadcast."""
+    total = table.agg(F.coalesce(F.sum(count), F.lit(0))).first()[0]
+    heavy = F.broadcast(table.filter(F.col(count) > total / share).select(*keys))
+    light = table.filter(F.col(count) <= total / share).select(*keys)
+    return rows.join(heavy, keys, "left_semi").unionByName(rows.join(light, keys, "left_semi"))

@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from conftest_llm import LOWER, SPACE, odd_texts
 from coverspark.llm import components, embeddings, fingerprints, langid, licenses, linededup, mixing, neardup, pieces, quality, simhash, textkernels, tokenids
 from coverspark.llm.queries import tokenizer_path
+from coverspark.operators import joins
 
 
 def brute_simhash(t):
@@ -109,6 +110,26 @@ def test_a_crowd_of_near_copies_gives_few_links(spark):
     assert {comp[x] for x in signed(crowd)} == {min(signed(crowd))} and not set(signed(alone)) & set(comp)
 
 
+def test_links_of_few_fingerprints_are_never_broadcast(spark):
+    from coverspark.llm import common
+
+    rng = random.Random(6)
+    crowd = {sum(1 << k for k in rng.sample(range(20), 5)) for _ in range(400)}
+    frame = spark.createDataFrame([(x,) for x in signed(crowd)], "fp long")
+    old = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    try:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "10MB")
+        fps = common.written(frame, "few")  # a small file, of which thousands of points a row are made
+        for links in (simhash.links_through_points(fps), simhash.near_links(fps)):
+            assert links.count() > 0 and "Broadcast" not in links._jdf.queryExecution().executedPlan().toString()
+        table = common.written(frame.groupBy("fp").agg(F.count("*").alias("n")).filter("fp % 2 = 0"), "even")
+        some = joins.with_counted(fps, table, ["fp"], "n", share=1)
+        assert sorted(r[0] for r in some.collect()) == sorted(x for x in signed(crowd) if x % 2 == 0)
+        assert sorted(map(tuple, joins.with_counted(fps, table, ["fp"], "n").collect())) == sorted(map(tuple, some.collect()))
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", old)
+
+
 def test_components(spark):
     rng = random.Random(3)
     links = [(rng.randrange(300), rng.randrange(300)) for _ in range(220)] + [(k, k + 1) for k in range(400, 470)] + [(5, 5), (None, 2)]
