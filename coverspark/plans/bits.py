@@ -55,6 +55,54 @@ def blocked_rows(rows: DataFrame, words: Dictionary) -> DataFrame:
     return keyed.groupBy("bucket").applyInArrow(build, SCHEMA)
 
 
+DIGITS = 63  # binary digits of a count
+
+
+def blocked_leaves(leaves: DataFrame, words: Dictionary) -> DataFrame:
+    """(bucket, blocks) of coded leaves (c0.., n) where they lie, n an integer.
+
+    After the values' numbers comes one of the block of all rows, then one for each
+    binary digit of n - 1.  Rows lie by falling n in their block, so that the
+    digits of a table whose n is mostly 1 end after a few words.
+    """
+    first, values = [first_values(words)[n] for n in words.names], sum(map(len, words.values))
+
+    def packed(on: np.ndarray) -> bytes:
+        return np.packbits(np.pad(on, (0, ROWS - len(on))), bitorder="little").tobytes()
+
+    def block(t: pa.Table) -> pa.RecordBatch:
+        n = t.column("n").to_numpy()
+        order = np.argsort(-n, kind="stable")
+        more = n[order] - 1
+        v, bits = [values], [packed(np.ones(len(n), bool))]
+        for k, start in enumerate(first):
+            code = t.column(f"c{k}").to_numpy()[order]
+            for c in np.unique(code[code >= 0]).tolist():
+                v.append(start + c)
+                bits.append(packed(code == c))
+        for d in range(int(more.max()).bit_length()):
+            v.append(values + 1 + d)
+            bits.append(packed((more >> d & 1).astype(bool)))
+        blocks = pa.StructArray.from_arrays([pa.array(v, pa.int32()), pa.array(bits, pa.binary())], names=["v", "bits"])
+        return pa.RecordBatch.from_arrays([pa.array([0], pa.int64()), pa.ListArray.from_arrays(pa.array([0, len(v)], pa.int32()), blocks)], names=["bucket", "blocks"])
+
+    def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        for b in batches:
+            held.append(b)
+            if sum(map(len, held)) >= ROWS:
+                t = pa.Table.from_batches(held)
+                whole = len(t) // ROWS * ROWS
+                for a in range(0, whole, ROWS):
+                    yield block(t.slice(a, ROWS))
+                held = t.slice(whole).to_batches()
+        if sum(map(len, held)):
+            yield block(pa.Table.from_batches(held))
+
+    cols = [F.col(f"c{k}").cast("int").alias(f"c{k}") for k in range(len(first))]
+    return leaves.filter("n > 0").select(*cols, F.col("n").cast("long").alias("n")).mapInArrow(build, SCHEMA)
+
+
 def unblocked(blocks: DataFrame, words: Dictionary) -> DataFrame:
     """(attr, code, bucket, bits) of blocked arrays."""
     rows = blocks.select("bucket", F.explode("blocks").alias("b"))
@@ -67,8 +115,8 @@ def unblocked(blocks: DataFrame, words: Dictionary) -> DataFrame:
 
 
 def _each(blocks: DataFrame, asked: Asked, values: int, use: Callable, schema: str) -> DataFrame:
-    """Runs ``use(bucket, first pattern, combined blocks)`` for all patterns of
-    each bucket.  The asked patterns go to the executors; callers bound their number."""
+    """Runs ``use(state, ids, bucket, first pattern, combined blocks, blocks)`` for all
+    patterns of each bucket.  The asked patterns go to the executors; callers bound their number."""
     width = max((len(v) for _, v in asked), default=0) or 1
     rows = np.full((len(asked), width), values + 1, np.int32)  # that block is all ones
     for k, (_, own) in enumerate(asked):
@@ -93,17 +141,18 @@ def _each(blocks: DataFrame, asked: Asked, values: int, use: Callable, schema: s
                     acc = table[some[:, 0]]
                     for c in range(1, some.shape[1]):
                         acc &= table[some[:, c]]
-                    yield from use(state, ids, bucket, a, acc)
-        yield from use(state, ids, None, 0, None)
+                    yield from use(state, ids, bucket, a, acc, table)
+        yield from use(state, ids, None, 0, None, table)
 
     return blocks.select("bucket", "blocks").mapInArrow(run, schema)
 
 
-def popcounts(blocks: DataFrame, asked: Asked, values: int) -> DataFrame:
+def popcounts(blocks: DataFrame, asked: Asked, values: int, digits: int = 0) -> DataFrame:
     """(pattern_id, coverage) of the patterns with a set bit; a pattern without
-    values is not asked for here.  A task emits one row a pattern at its end."""
+    values is not asked for here.  A task emits one row a pattern at its end.
+    With ``digits`` a row counts as often as those of :func:`blocked_leaves` say."""
 
-    def use(state, ids, bucket, a, acc):
+    def use(state, ids, bucket, a, acc, table):
         if acc is None:
             total = state.get("n")
             if total is not None and (some := total > 0).any():
@@ -111,14 +160,19 @@ def popcounts(blocks: DataFrame, asked: Asked, values: int) -> DataFrame:
             return
         total = state.setdefault("n", np.zeros(len(ids), np.int64))
         total[a : a + len(acc)] += np.bitwise_count(acc).sum(axis=1, dtype=np.int64)
+        for d in range(digits):
+            on = np.flatnonzero(digit := table[values + 1 + d])
+            if len(on):
+                upto = on[-1] + 1
+                total[a : a + len(acc)] += np.bitwise_count(acc[:, :upto] & digit[:upto]).sum(axis=1, dtype=np.int64) << d
 
-    return _each(blocks, asked, values, use, "pattern_id long, n long").groupBy("pattern_id").agg(F.sum("n").alias("coverage"))
+    return _each(blocks, asked, values + digits + bool(digits), use, "pattern_id long, n long").groupBy("pattern_id").agg(F.sum("n").alias("coverage"))
 
 
 def kept_rids(blocks: DataFrame, asked: Asked, values: int) -> DataFrame:
     """(rid) of every row that some pattern matches, each once."""
 
-    def use(state, ids, bucket, a, acc):
+    def use(state, ids, bucket, a, acc, table):
         if acc is None or not len(acc):
             return
         own = np.bitwise_or.reduce(acc, axis=0)
@@ -133,7 +187,7 @@ def kept_rids(blocks: DataFrame, asked: Asked, values: int) -> DataFrame:
 def positions(blocks: DataFrame, asked: Asked, values: int) -> DataFrame:
     """(pattern_id, rid) of every row that a pattern matches."""
 
-    def use(state, ids, bucket, a, acc):
+    def use(state, ids, bucket, a, acc, table):
         if acc is None:
             return
         for s in range(0, len(acc), 16):

@@ -107,7 +107,7 @@ def q_search(spec, tau, method, spark, sf_dir, **options):
         return find_mups(SummaryCounter(spark, words, codes), tau, method, **options).frame()
     if method in ("priority", "priority_incomplete", "dive"):
         options = {"batch": 512} | options  # a job for each single pattern would take hours
-    return find_mups(LeafCounter(spark, words, written(codes, "codes")), tau, method, **options).frame()
+    return find_mups(LeafCounter(spark, words, codes), tau, method, **options).frame()
 
 
 def q_job_search(spec, tau, method, batch, spark, sf_dir):

@@ -204,3 +204,27 @@ def test_salted_join_repeats_hot_keys_only(spark):
         assert sorted(map(str, got.select("k", "id", "v").collect())) == sorted(map(str, left.join(right, "k", how).select("k", "id", "v").collect()))
         plan = got._jdf.queryExecution().optimizedPlan()
         assert "strategy=merge" in plan.toString()
+
+
+def test_leaf_counter_asks_many_masks_in_one_job(spark):
+    """Rows over one block, nulls, counts from 1 to a billion, none and all slots bound; any number of masks is one round."""
+    import numpy as np
+
+    from coverspark.plans.joins import Dictionary
+
+    k, rows = 7, 70_000
+    rng = np.random.default_rng(5)
+    codes = rng.integers(-1, 3, (rows, k))
+    n = np.where(rng.random(rows) < 0.9, 1, rng.integers(1, 1_000_000_000, rows))
+    n[7] = 0
+    words = Dictionary(tuple("abcdefg"), (("x", "y", "z"),) * k)
+    df = spark.createDataFrame([(*map(int, r), int(m)) for r, m in zip(codes, n)], ", ".join(f"c{i} int" for i in range(k)) + ", n long").repartition(2)
+    counter = LeafCounter(spark, words, df)
+    asked = [p for p in counter.lattice.all_patterns() if max(p[3:]) < 1]  # of all 128 masks
+    assert len({counter.lattice.mask(p) for p in asked}) == 128 and len(counter._rounds(asked)) == 1
+    some = [(-1,) * k, (0,) * k, *[asked[i] for i in rng.integers(0, len(asked), 300)]]
+    want = {p: int(n[np.all([(v < 0) | (codes[:, i] == v) for i, v in enumerate(p)], axis=0)].sum()) for p in some}
+    assert counter.count_batch(some) == want
+    assert {r[0]: r[1] for r in counter.frame(some).collect()} == {counter.lattice.pattern_id(p): m for p, m in want.items()}
+    weights = LeafCounter(spark, words, df.limit(500).withColumn("n", F.lit(0.5)))
+    assert weights.count_batch([(-1,) * k]) == {(-1,) * k: 250.0} and len(weights._rounds(asked)) == 2
