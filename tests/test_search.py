@@ -144,3 +144,17 @@ def test_search_on_more_leaves_than_the_process_holds(spark, monkeypatch):
         assert sorted(map(tuple, registry.q_search(spec, 30, method, spark, sf).collect())) == want
     counter = registry.summary(spark, sf, spec)
     assert counter.codes[0].dtype.itemsize <= 2 and isinstance(counter._mask(3), tuple)  # arrays, no dictionaries
+
+
+def test_big_search_makes_its_arrays_once(spark, monkeypatch):
+    """Above the process's leaves a priority search writes bit arrays once, whatever the number of its rounds."""
+    from coverspark.plans import counting
+
+    rows = [(a, b, (a * b) % 3, 1 + a) for a in range(3) for b in range(3)]
+    words = Dictionary(("a", "b", "c"), (("x", "y", "z"),) * 3)
+    leaves = spark.createDataFrame(rows, "c0 int, c1 int, c2 int, n long")
+    labels, write = [], counting.written
+    monkeypatch.setattr(counting, "written", lambda df, label, *a: labels.append(label) or write(df, label, *a))
+    got = find_mups(counting.LeafCounter(spark, words, leaves), 4, "priority", batch=16)
+    assert got.stats.rounds > 1 and labels == ["leaf-bits"]
+    assert got.mups == find_mups(counting.SummaryCounter(spark, words, leaves), 4, "exhaustive").mups
