@@ -158,3 +158,13 @@ def test_big_search_makes_its_arrays_once(spark, monkeypatch):
     got = find_mups(counting.LeafCounter(spark, words, leaves), 4, "priority", batch=16)
     assert got.stats.rounds > 1 and labels == ["leaf-bits"]
     assert got.mups == find_mups(counting.SummaryCounter(spark, words, leaves), 4, "exhaustive").mups
+
+
+def test_level_of_twelve_attributes_is_one_round(spark):
+    """The 66 masks of two of twelve attributes."""
+    from coverspark.plans.counting import LeafCounter
+
+    words = Dictionary(tuple("abcdefghijkl"), (("x", "y"),) * 12)
+    leaves = spark.createDataFrame([(*[i % 2] * 6, *[0] * 6, 1) for i in range(3)], ", ".join(f"c{k} int" for k in range(12)) + ", n long")
+    level = [p for p in words.lattice.all_patterns() if sum(v >= 0 for v in p) == 2]
+    assert len(level) == 264 and len(LeafCounter(spark, words, leaves)._rounds(level)) == 1
